@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tuplerank.llm import langid, line_dedup, packing, quality, simhash
-from tuplerank.llm.common import cut, lookup_join, new_folder
+from tuplerank.llm.common import cut, new_folder, small_batches
 from tuplerank.llm.queries import vocabulary
 
 #: Columns of documents; further columns of the input pass through untouched.
@@ -23,6 +23,7 @@ def _with_text(docs: DataFrame, text: str) -> DataFrame:
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass, without the lines that failed; null and short texts go."""
+    small_batches(spark)
     judged = docs.withColumn("__q", quality.judge_column("text"))
     return _with_text(judged.where("__q.kept"), "__q.cleaned").select(*docs.columns)
 
@@ -33,6 +34,7 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     Rejected: no letter (``und``) and a posterior below ``MIN_LANGUAGE_SCORE``. With
     no labelled row to learn from nothing can be identified and all documents go.
     """
+    small_batches(spark)
     model = langid.train(docs.where(~langid.held_out()))
     found = docs.withColumn("__p", langid.predict_column(model, spark))
     kept = found.where((F.col("__p.lang_pred") != "und") & (F.col("__p.score") >= MIN_LANGUAGE_SCORE))
@@ -41,20 +43,27 @@ def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents without the lines that ten or more of them share."""
+    small_batches(spark)
     done = line_dedup.dedup_lines(docs, out="__l")
     return _with_text(done, "__l.kept").select(*docs.columns)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each group; of repeated rows one."""
+    """The document with the smallest id of each group; of repeated rows (id and text) one.
+
+    Documents without an id cannot be named and stay, one of each text.
+    """
+    small_batches(spark)
     groups = simhash.near_duplicates(docs)
-    best = groups.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
-    kept = docs.join(best, docs["doc_id"].eqNullSafe(best["doc_id"]), "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    best = groups.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
+    named = docs.join(best, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])  # one shuffle, by doc_id
+    unnamed = docs.where("doc_id is null").dropDuplicates(["text"])
+    return named.select(*docs.columns).unionByName(unnamed.select(*docs.columns))
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents and their places in sequences."""
+    small_batches(spark)
     pieces = packing.token_pieces(docs, vocabulary("word_bpe_49k.json"))
     return packing.pack(cut(pieces), room=4096)
 

@@ -141,7 +141,7 @@ def _segment_bits(model: PPMModel, data: np.ndarray, starts: np.ndarray) -> np.n
     return np.add.reduceat(cost, starts, axis=0, dtype=np.int64)
 
 
-def code_lengths(model: PPMModel, texts: list[bytes], chunk: int = 1 << 20) -> np.ndarray:
+def code_lengths(model: PPMModel, texts: list[bytes], chunk: int = 1 << 18) -> np.ndarray:
     """Bits (in units of 2**-16) of every text under every language, exactly.
 
     Texts of any length are cut into segments of at most ``chunk`` bytes that
@@ -248,7 +248,8 @@ def predict_column(model: PPMModel | None, spark, text: str = "text") -> Column:
         langs, scores = predict(held.value, [t if isinstance(t, str) else None for t in texts])
         return pd.DataFrame({"lang_pred": langs, "score": scores})
 
-    return ppm(F.col(text))
+    # not evaluated twice where a filter and a projection use it
+    return ppm.asNondeterministic()(F.col(text))
 
 
 def identify(

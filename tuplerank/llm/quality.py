@@ -150,7 +150,8 @@ def judge_column(text: str = "text", with_text: bool = True) -> Column:
         rows = [judge(t if isinstance(t, str) else None)[: len(names)] for t in texts]
         return pd.DataFrame(rows, columns=names)
 
-    return line_first(F.col(text))
+    # not evaluated twice where a filter and a projection use it
+    return line_first.asNondeterministic()(F.col(text))
 
 
 def clean(docs: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from tuplerank.llm import (
     bpe, langid, license_scan, line_dedup, packing, quality, simhash, threshold_search, token_count, warc,
 )
-from tuplerank.llm.common import new_folder
+from tuplerank.llm.common import new_folder, small_batches
 
 
 def vocabulary(name: str) -> str:
@@ -30,6 +30,7 @@ def pretoken_pattern() -> str:
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    small_batches(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -70,13 +71,11 @@ def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = vocabulary("byte_bpe_multi_50k.tiktoken")
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    coded = bpe.encode(docs, path, pretoken_pattern()).select("doc_id", "ids")
-    plain = coded.withColumn("data", bpe.decode_column(path))
-    return plain.select(
-        "doc_id",
-        F.size("ids").cast("long").alias("n_tokens"),
-        F.sha2(F.array_join(F.col("ids").cast("array<string>"), ","), 256).alias("ids_sha256"),
-        F.sha2("data", 256).alias("decoded_sha256"),
+    coded = bpe.encode(docs, path, pretoken_pattern(), out="d", finish=bpe.digests, kind="binary")
+    part = lambda a, n: F.lower(F.hex(F.substring("d", a, n)))
+    return coded.select(
+        "doc_id", F.conv(part(1, 8), 16, 10).cast("long").alias("n_tokens"),
+        part(9, 32).alias("ids_sha256"), part(41, 32).alias("decoded_sha256"),
     )
 
 

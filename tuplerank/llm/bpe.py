@@ -1,28 +1,35 @@
 """Byte-level BPE by a global shuffle of distinct words.
 
-Pre-tokens of all texts are reduced to distinct words before anything is shuffled,
-each distinct word is encoded once, anywhere in the cluster, and the ids are joined
-back to the positions of its pre-tokens. The most frequent words, up to a checked
-number of bytes, are joined by broadcast; pre-tokens of all other words are exploded
-with their positions and joined by a shuffle on the word. No hot word is left for
-that shuffle. Decoding joins ids to the token-byte table.
+Pre-tokens of all texts are reduced to distinct words before anything is shuffled and
+each word that two or more tasks have found is encoded once, anywhere in the cluster. The
+ids are joined back to the positions of the pre-tokens: by broadcast while the table of
+such words keeps within a checked number of bytes (some 40 a word), so that positions
+never leave their row, and a word that is not in the table, which can only be one that a
+single task has, is encoded where it stands. Beyond that size the frequent words stay broadcast and
+the pre-tokens of all others are exploded with their positions and joined by a shuffle
+on the word; no hot word is left for that shuffle. Decoding joins ids to the token-byte
+table.
 """
 
 from __future__ import annotations
 
 import base64
+import hashlib
 import heapq
 from collections import Counter
+from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import regex
+import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tuplerank.llm.common import cut
+from tuplerank.llm.common import blank_pieces, lookup_join, new_folder, runs, split_words, take_runs
 
-BROADCAST_BYTES = 48 << 20
+BROADCAST_BYTES = 128 << 20
 FLUSH_WORDS = 400_000
 
 
@@ -42,6 +49,18 @@ def merge_word(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     if word in ranks:
         return [ranks[word]]
     n = len(word)
+    if n <= 48:
+        parts = [word[i : i + 1] for i in range(n)]
+        while len(parts) > 1:
+            best, at = None, -1
+            for i in range(len(parts) - 1):
+                r = ranks.get(parts[i] + parts[i + 1])
+                if r is not None and (best is None or r < best):
+                    best, at = r, i
+            if best is None:
+                break
+            parts[at : at + 2] = [parts[at] + parts[at + 1]]
+        return [ranks[p] for p in parts]
     end = list(range(1, n + 1))  # piece at i covers word[i:end[i]]
     prev = list(range(-1, n - 1))
     alive = [True] * n
@@ -79,43 +98,175 @@ def _ranks(path: str) -> dict[bytes, int]:
     return _RANKS[path]
 
 
+class PreTokens:
+    """Pre-tokens of texts, found once for each distinct blank-separated piece.
+
+    No match of the pattern family crosses a blank that is followed by a character
+    other than white space, so a text may be cut before every such blank. Texts
+    with a blank before white space or at their end are matched whole.
+    """
+
+    def __init__(self, pattern: str):
+        self.find = regex.compile(pattern).findall
+        self.whole = regex.compile(r" (?:\s|$)").search
+
+    def parted(self, texts: list[str | None]) -> tuple[list[str | None], dict[int, str]]:
+        """The texts to be cut, with None in place of those (by number) to be matched whole."""
+        rest = {i: t for i, t in enumerate(texts) if t and self.whole(t)}
+        return [None if i in rest else t for i, t in enumerate(texts)] if rest else texts, rest
+
+
+def inner_and_first(n: int, index: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which of n pieces occur after a blank, and the number of each text's first piece."""
+    later = np.ones(len(index), bool)
+    later[offsets[:-1]] = False
+    inner = np.zeros(n, bool)
+    inner[index[later]] = True
+    return inner, index[offsets[:-1]]
+
+
 def distinct_words(docs: DataFrame, pattern: str, text: str = "text") -> DataFrame:
-    """(word, n): every distinct pre-token and how often it occurs, counted before the shuffle."""
-
-    def count(batches):
-        find = regex.compile(pattern).findall
-        many: Counter = Counter()
-        for pdf in batches:
-            for t in pdf["t"]:
-                if isinstance(t, str):
-                    many.update(find(t))
-                if len(many) > FLUSH_WORDS:
-                    yield pd.DataFrame({"word": list(many), "n": list(many.values())})
-                    many = Counter()
-        yield pd.DataFrame({"word": pd.Series(list(many), dtype=object), "n": pd.Series(list(many.values()), dtype="int64")})
+    """(word, n): every distinct pre-token, and in how many partial sets it was found.
+
+    Partial sets are what a task gathers before it hands its words on, so only distinct
+    words are shuffled.
+    """
+
+    def gather(batches):
+        tool, pieces, words = PreTokens(pattern), set(), set()
+
+        def flush():
+            # pieces after a blank stay independent when strung together
+            words.update(tool.find("".join([" " + p for p in pieces])))
+            out = pd.DataFrame({"word": pd.Series(list(words), dtype=object)})
+            pieces.clear()
+            words.clear()
+            return out
+
+        for run in runs(pdf["t"] for pdf in batches):
+            cut_up, whole = tool.parted(run)
+            unique, index, offsets = blank_pieces(cut_up)
+            inner, first = inner_and_first(len(unique), index, offsets)
+            pieces.update(unique.filter(pa.array(inner)).to_pylist())
+            for p in unique.take(pa.array(np.unique(first))).to_pylist():
+                words.update(tool.find(p))
+            for t in whole.values():
+                words.update(tool.find(t))
+            if len(pieces) + len(words) > FLUSH_WORDS:
+                yield flush()
+        yield flush()
 
     return (
         docs.select(F.col(text).alias("t"))
-        .mapInPandas(count, "word string, n long")
-        .groupBy("word").agg(F.sum("n").alias("n"))
+        .mapInPandas(gather, "word string")
+        .groupBy("word").agg(F.count("*").alias("n"))
     )
 
 
 def encode_words(words: DataFrame, path: str) -> DataFrame:
-    """Adds ids (array<int>) to a table of distinct words."""
+    """(word, h, ids) of a table of distinct words: 128-bit hash, and ids as packed 32-bit words."""
 
-    @F.pandas_udf("array<int>")
-    def bpe(ws: pd.Series) -> pd.Series:
-        ranks = _ranks(path)
-        return pd.Series([merge_word(w.encode("utf-8", "surrogatepass"), ranks) for w in ws])
+    @F.pandas_udf("h binary, ids binary")
+    def bpe(ws: pd.Series) -> pd.DataFrame:
+        ranks, data = _ranks(path), [w.encode("utf-8", "surrogatepass") for w in ws]
+        return pd.DataFrame({"h": [xxhash.xxh3_128_digest(w) for w in data], "ids": [_pack(merge_word(w, ranks)) for w in data]})
 
-    return words.withColumn("ids", bpe(F.col("word")))
+    return words.select("word", bpe(F.col("word")).alias("c")).select("word", "c.h", "c.ids")
 
 
 def _pack(ids) -> bytes:
     return np.asarray(ids, dtype="<i4").tobytes()
 
 
+class WordTable:
+    """Words' ids under 128-bit hashes, as sorted arrays and one run of packed ids."""
+
+    def __init__(self, hashes: list[bytes], packed: list[bytes]):
+        keys = np.frombuffer(b"".join(hashes), "<u8").reshape(-1, 2)
+        order = np.argsort(keys[:, 0], kind="stable")
+        # words that share half a hash (none, as good as always) are encoded where they stand
+        same = np.zeros(len(order), bool)
+        same[1:] = keys[order[1:], 0] == keys[order[:-1], 0]
+        same[:-1] |= same[1:]
+        order = order[~same]
+        self.keys, self.check = keys[order, 0].copy(), keys[order, 1].copy()
+        parts = [packed[i] for i in order]
+        self.size = np.fromiter(map(len, parts), np.int64, len(parts)) // 4
+        self.start = np.cumsum(self.size) - self.size
+        self.ids = np.frombuffer(b"".join(parts), "<u4")
+
+    def find(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Place of each word in the table, and whether it is there."""
+        if not len(self.keys) or not words:
+            return np.zeros(len(words), np.int64), np.zeros(len(words), bool)
+        h = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, words)), "<u8").reshape(-1, 2)
+        at = np.minimum(np.searchsorted(self.keys, h[:, 0]), len(self.keys) - 1)
+        return at, (self.keys[at] == h[:, 0]) & (self.check[at] == h[:, 1])
+
+
+class Encoder:
+    """Assembles runs of texts: texts of pieces, pieces of words, words' ids from the table."""
+
+    def __init__(self, table: WordTable, path: str, pattern: str):
+        self.table, self.ranks, self.tool = table, _ranks(path), PreTokens(pattern)
+
+    def missing(self, words: list[str]) -> set[str]:
+        """Words that the table does not have."""
+        _, hit = self.table.find([w.encode("utf-8", "surrogatepass") for w in words])
+        return {w for w, ok in zip(words, hit.tolist()) if not ok}
+
+    def word_ids(self, words: list[str], given: dict[str, bytes] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(ids, start, size) of distinct words; unknown ones from ``given`` or merged here."""
+        data, t = [w.encode("utf-8", "surrogatepass") for w in words], self.table
+        at, hit = t.find(data)
+        rest = np.flatnonzero(~hit).tolist()
+        own = [_pack(merge_word(data[i], self.ranks)) if given is None else given[words[i]] for i in rest]
+        start, size = (t.start[at], t.size[at]) if len(t.start) else (np.zeros_like(at), np.zeros_like(at))
+        fresh = np.fromiter(map(len, own), np.int64, len(own)) // 4
+        start[rest], size[rest] = len(t.ids) + np.cumsum(fresh) - fresh, fresh
+        extra = np.frombuffer(b"".join(own), "<u4")
+        ids, stop = take_runs(np.concatenate([t.ids, extra]) if len(extra) else t.ids, start, size, np.arange(len(words)))
+        return ids, stop - size, size
+
+    def texts(self, texts: list[str | None], given: dict[str, bytes] | None = None) -> list[bytes]:
+        """Packed ids of whole texts."""
+        cut_up, whole = self.tool.parted(texts)
+        unique, index, offsets = blank_pieces(cut_up)
+        inner, first = inner_and_first(len(unique), index, offsets)
+        find = self.tool.find
+        # strings: inner pieces after a blank, then first pieces, then whole texts
+        run = find("".join([" " + p for p in unique.filter(pa.array(inner)).to_pylist()]))
+        lone = [find(s) for s in [*unique.take(pa.array(first)).to_pylist(), *whole.values()]]
+        counts = np.concatenate([_words_a_piece(run), np.fromiter(map(len, lone), np.int64, len(lone))])
+        words = pa.array(run + [w for ws in lone for w in ws], pa.string()).dictionary_encode()
+        ids, start, size = self.word_ids(words.dictionary.to_pylist(), given)
+        data, stop = take_runs(ids, start, size, words.indices.to_numpy().astype(np.int64))
+        # ids of the strings, each a run of words
+        edge = np.concatenate([[0], stop])[np.concatenate([[0], np.cumsum(counts)])]
+        begin, length = edge[:-1], np.diff(edge)
+        number = np.cumsum(inner) - 1
+        n = int(inner.sum())
+        assert n + len(lone) == len(counts)
+        index = number[index]
+        index[offsets[:-1]] = n + np.arange(len(first))
+        out = split_words(*take_runs(data, begin, length, index), offsets)
+        for j, i in enumerate(whole):
+            k = n + len(first) + j
+            out[i] = data[begin[k] : begin[k] + length[k]].astype("<u4").tobytes()
+        return out
+
+
+def _words_a_piece(run: list[str]) -> np.ndarray:
+    """Number of words of each piece: the first word of every piece, and no other, begins with a blank."""
+    starts = np.flatnonzero(np.fromiter((w[0] == " " for w in run), bool, len(run)))
+    return np.diff(np.append(starts, len(run)))
+
+
+def as_array(packed: bytes, path: str):
+    """The ids themselves."""
+    return np.frombuffer(packed, "<i4")
+
+
 def encode(
     docs: DataFrame,
     path: str,
@@ -123,87 +274,113 @@ def encode(
     text: str = "text",
     out: str = "ids",
     broadcast_bytes: int = BROADCAST_BYTES,
+    finish=as_array,
+    kind: str = "array<int>",
 ) -> DataFrame:
     """``docs`` with the ids of every whole text in column ``out`` (array<int>).
 
+    ``finish(packed ids, path)`` may turn the ids into another value of type ``kind``
+    in the same worker, so that they need not travel.
+
     Null and empty texts have no ids. Repeated rows are encoded alike; columns of
     ``docs`` other than ``text`` pass through (names beginning with ``__bpe_`` are
-    reserved). ``broadcast_bytes`` bounds the words that are joined by broadcast.
+    reserved). ``broadcast_bytes`` bounds the table that is joined by broadcast.
     """
     spark = docs.sparkSession
-    table = cut(encode_words(distinct_words(docs, pattern, text), path))
-    cost = F.octet_length("word") + 4 * F.size("ids") + 120
-    size = table.agg(F.sum(cost)).first()[0] or 0
-    if size <= broadcast_bytes:
-        head, rest = table, None
-    else:
-        # the number of occurrences above which words fit: binary search over powers of two
-        levels = (
-            table.groupBy(F.floor(F.log2("n")).alias("e")).agg(F.sum(cost).alias("s"))
-            .orderBy(F.desc("e")).collect()
-        )
-        used, least = 0, None
-        for r in levels:  # at most 64 levels
-            used += r["s"]
-            if used > broadcast_bytes:
-                break
-            least = r["e"]
-        common = F.lit(False) if least is None else F.floor(F.log2("n")) >= least
-        head, rest = table.where(common), table.where(~common)
-    held = spark.sparkContext.broadcast({r["word"]: _pack(r["ids"]) for r in head.select("word", "ids").toLocalIterator()})
-
-    @F.pandas_udf("array<int>")
-    def assemble(texts: pd.Series) -> pd.Series:
-        find, known = regex.compile(pattern).findall, held.value
-        return pd.Series([
-            np.frombuffer(b"".join(map(known.__getitem__, find(t))) if isinstance(t, str) else b"", "<i4")
-            for t in texts
-        ])
-
-    if rest is None:
-        return docs.withColumn(out, assemble(F.col(text)))
-
+    folder = new_folder(spark, "words")
+    distinct_words(docs, pattern, text).write.parquet(folder)
+    words = spark.read.parquet(folder)
+    # bytes a word takes in the broadcast table, from above: hash, offset, at most an id per byte
+    cost = 24 + 4 * F.octet_length("word")
+    level = F.floor(F.log2("n"))
+    sizes = words.where("n > 1").groupBy(level.alias("e")).agg(F.sum(cost).alias("s")).orderBy(F.desc("e")).collect()
+    used, least = 0, None
+    for r in sizes:  # at most 64 levels
+        if used + r["s"] > broadcast_bytes:
+            break
+        used, least = used + r["s"], r["e"]
+    whole = least is not None and len(sizes) and least == sizes[-1]["e"] or not sizes
+    common = F.lit(False) if least is None else (level >= F.lit(least)) & (F.col("n") > 1)
+    head = encode_words(words.where(common), path).select("h", "ids").toArrow()
+    held = spark.sparkContext.broadcast(WordTable(head["h"].to_pylist(), head["ids"].to_pylist()))
+
+    if whole:
+
+        @F.pandas_udf(kind)
+        def assemble(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
+            tool = Encoder(held.value, path, pattern)
+            for run in runs(batches):
+                yield pd.Series([finish(x, path) for x in tool.texts(run)], dtype=object)
+
+        return docs.withColumn(out, assemble.asNondeterministic()(F.col(text)))
+
+    # More repeated words than may be broadcast: explode the others and join them by word.
     @F.pandas_udf("array<struct<pos:int,word:string>>")
     def others(texts: pd.Series) -> pd.Series:
-        find, known = regex.compile(pattern).findall, held.value
-        return pd.Series([
-            [{"pos": i, "word": w} for i, w in enumerate(find(t)) if w not in known] if isinstance(t, str) else []
-            for t in texts
-        ])
+        find, tool, done = regex.compile(pattern).findall, Encoder(held.value, path, pattern), []
+        for t in texts:
+            tokens = find(t) if isinstance(t, str) else []
+            rare = tool.missing(list(set(tokens)))
+            done.append([{"pos": i, "word": w} for i, w in enumerate(tokens) if w in rare])
+        return pd.Series(done)
 
-    tagged = docs.withColumn("__bpe_row", F.sha2(F.col(text), 256))
+    tagged = docs.withColumn("__bpe_row", F.xxhash64(F.sha2(F.col(text), 256), F.col(text)))
     spread = (
-        tagged.select("__bpe_row", text).groupBy("__bpe_row").agg(F.first(text).alias("t"))
-        .where("t is not null").select("__bpe_row", F.explode(others(F.col("t"))).alias("p"))
-        .select("__bpe_row", "p.pos", "p.word")
+        tagged.select("__bpe_row", F.explode(others(F.col(text))).alias("p"))
+        .select("__bpe_row", "p.pos", "p.word").distinct()  # copies of a text count once
     )
+    rare = encode_words(words.where(~common), path).select("word", "ids")
     back = (
-        spread.join(rest.select("word", "ids"), "word").groupBy("__bpe_row")
+        spread.join(rare, "word").groupBy("__bpe_row")
         .agg(F.sort_array(F.collect_list(F.struct("pos", "ids"))).alias("__bpe_rare"))
     )
 
-    @F.pandas_udf("array<int>")
-    def assemble_all(texts: pd.Series, rare: pd.Series) -> pd.Series:
-        find, known, done = regex.compile(pattern).findall, held.value, []
-        for t, more in zip(texts, rare):
-            own = iter(more if more is not None else [])
-            parts = [known[w] if w in known else _pack(next(own)["ids"]) for w in find(t)] if isinstance(t, str) else []
-            done.append(np.frombuffer(b"".join(parts), "<i4"))
-        return pd.Series(done)
-
-    joined = tagged.join(back, "__bpe_row", "left")
+    @F.pandas_udf(kind)
+    def assemble_all(texts: pd.Series, rare_ids: pd.Series) -> pd.Series:
+        find, tool, done = regex.compile(pattern).findall, Encoder(held.value, path, pattern), []
+        for t, more in zip(texts, rare_ids):
+            tokens = find(t) if isinstance(t, str) else []
+            given = {tokens[r["pos"]]: bytes(r["ids"]) for r in (more if more is not None else [])}
+            done.append(finish(tool.texts([t], given)[0] if tokens else b"", path))
+        return pd.Series(done, dtype=object)
+
+    counts = tagged.groupBy("__bpe_row").agg(F.count("*").alias("n"))
+    joined = lookup_join(tagged, back, "__bpe_row", counts, docs.count())
     return joined.withColumn(out, assemble_all(F.col(text), F.col("__bpe_rare"))).select(*docs.columns, out)
 
 
+def decode(packed: bytes, path: str) -> bytes:
+    """Bytes of packed ids: every id joined to the token-byte table; an unknown id fails."""
+    table = _token_bytes(path)
+    return b"".join(map(table.__getitem__, np.frombuffer(packed, "<i4").tolist()))
+
+
+def digests(packed: bytes, path: str) -> bytes:
+    """Packed: number of ids, SHA-256 of the decimal ids, SHA-256 of the decoded bytes."""
+    ids = np.frombuffer(packed, "<i4").tolist()
+    text = _decimals(path)
+    a = hashlib.sha256(b",".join(map(text.__getitem__, ids))).digest()
+    b = hashlib.sha256(decode(packed, path)).digest()
+    return len(ids).to_bytes(8, "big") + a + b
+
+
+_DECIMAL: dict[str, list[bytes]] = {}
+
+
+def _decimals(path: str) -> list[bytes]:
+    if path not in _DECIMAL:
+        _DECIMAL[path] = [b"%d" % i for i in range(max(_ranks(path).values()) + 1)]
+    return _DECIMAL[path]
+
+
 def decode_column(path: str, ids: str = "ids") -> Column:
-    """Bytes of an id array: every id joined to the token-byte table; an unknown id fails."""
+    """Bytes of a column of id arrays; null stays null."""
 
     @F.pandas_udf("binary")
-    def decode(rows: pd.Series) -> pd.Series:
-        table = _token_bytes(path)
-        return pd.Series([b"".join([table[i] for i in r.tolist()]) if r is not None else None for r in rows])
+    def decode_ids(rows: pd.Series) -> pd.Series:
+        return pd.Series([decode(_pack(r), path) if r is not None else None for r in rows])
 
-    return decode(F.col(ids))
+    return decode_ids(F.col(ids))
 
 
 _BYTES: dict[str, dict[int, bytes]] = {}

@@ -38,25 +38,25 @@ def line_keys(text: str | None) -> list[bytes]:
     return [x.strip() for x in lines]
 
 
-def slots(keys, n_segments: int) -> tuple[np.ndarray, np.ndarray]:
+def slots(keys, n_segments: int, segment_bits: int = SEGMENT_BITS) -> tuple[np.ndarray, np.ndarray]:
     """Segment of every key and its bit numbers inside the segment."""
     keys = list(keys)
     h = np.fromiter((xxhash.xxh3_64_intdigest(k) for k in keys), np.uint64, len(keys))
     segment = (h % np.uint64(n_segments)).astype(np.int64)
     a, b = h >> np.uint64(20), (h >> np.uint64(37)) | np.uint64(1)
-    bits = [((a + np.uint64(i) * b) % np.uint64(SEGMENT_BITS)).astype(np.int64) for i in range(PROBES)]
+    bits = [((a + np.uint64(i) * b) % np.uint64(segment_bits)).astype(np.int64) for i in range(PROBES)]
     return segment, np.stack(bits, axis=1)
 
 
 class TwiceFilter:
     """The merged filter of keys that two or more documents may have."""
 
-    def __init__(self, n_segments: int, parts: dict[int, bytes]):
-        self.n = n_segments
+    def __init__(self, n_segments: int, parts: dict[int, bytes], segment_bits: int = SEGMENT_BITS):
+        self.n, self.bits = n_segments, segment_bits
         self.parts = {k: np.unpackbits(np.frombuffer(zlib.decompress(v), np.uint8)) for k, v in parts.items()}
 
     def passes(self, keys: list[bytes]) -> np.ndarray:
-        segment, bits = slots(keys, self.n)
+        segment, bits = slots(keys, self.n, self.bits)
         ok = np.zeros(len(keys), dtype=bool)
         order = np.argsort(segment, kind="stable")
         for s, rows in zip(*_groups(segment, order)):
@@ -72,7 +72,7 @@ def _groups(values: np.ndarray, order: np.ndarray):
     return at[edge], np.split(order, edge[1:]) if len(at) else []
 
 
-def twice_filter(docs: DataFrame, text: str, min_chars: int, n_segments: int) -> dict[int, bytes]:
+def twice_filter(docs: DataFrame, text: str, n_segments: int, segment_bits: int = SEGMENT_BITS) -> dict[int, bytes]:
     """Merged "seen twice" segments; their number bounds what reaches the driver."""
 
     def build(batches):
@@ -84,11 +84,11 @@ def twice_filter(docs: DataFrame, text: str, min_chars: int, n_segments: int) ->
             if not many:
                 continue
             keys = list(many)
-            segment, bits = slots(keys, n_segments)
+            segment, bits = slots(keys, n_segments, segment_bits)
             double = np.fromiter((many[k] > 1 for k in keys), bool, len(keys))
             for s, rows in zip(*_groups(segment, np.argsort(segment, kind="stable"))):
-                new1 = np.zeros(SEGMENT_BITS, np.uint8)
-                new2 = np.zeros(SEGMENT_BITS, np.uint8)
+                new1 = np.zeros(segment_bits, np.uint8)
+                new2 = np.zeros(segment_bits, np.uint8)
                 new1[bits[rows].ravel()] = 1
                 new2[bits[rows[double[rows]]].ravel()] = 1
                 new1, new2 = np.packbits(new1), np.packbits(new2)
@@ -133,6 +133,7 @@ def repeated_lines(
     min_docs: int = 10,
     min_chars: int = 1,
     n_segments: int = 256,
+    segment_bits: int = SEGMENT_BITS,
 ) -> DataFrame:
     """Exact table (line_key, n_docs, first_id) of keys in at least ``min_docs`` rows.
 
@@ -141,7 +142,7 @@ def repeated_lines(
     """
     spark = docs.sparkSession
     held = spark.sparkContext.broadcast(
-        (n_segments, twice_filter(docs, text, min_chars, n_segments))
+        (n_segments, twice_filter(docs, text, n_segments, segment_bits), segment_bits)
     )
     id_type = docs.schema[key].dataType.simpleString()
 
@@ -201,6 +202,7 @@ def dedup_lines(
     min_chars: int = 1,
     keep_first: bool = False,
     n_segments: int = 256,
+    segment_bits: int = SEGMENT_BITS,
     broadcast_bytes: int = BROADCAST_BYTES,
 ) -> DataFrame:
     """``docs`` with a struct column ``out``: n_lines, n_dropped, kept (the text left).
@@ -211,7 +213,7 @@ def dedup_lines(
     alike. All other columns pass through unread.
     """
     spark = docs.sparkSession
-    hot = repeated_lines(docs, text, key, min_docs, min_chars, n_segments)
+    hot = repeated_lines(docs, text, key, min_docs, min_chars, n_segments, segment_bits)
     size = hot.agg(F.sum(F.octet_length("line_key") + 64)).first()[0] or 0
     kind = "n_lines long, n_dropped long, kept string"
     names = [x.split()[0] for x in kind.split(", ")]
@@ -234,7 +236,7 @@ def dedup_lines(
         return docs.withColumn(out, drop(F.col(text), F.col(key)))
 
     # More confirmed keys than may be broadcast: join each document's suspects.
-    held_filter = spark.sparkContext.broadcast((n_segments, twice_filter(docs, text, min_chars, n_segments)))
+    held_filter = spark.sparkContext.broadcast((n_segments, twice_filter(docs, text, n_segments, segment_bits), segment_bits))
 
     @F.pandas_udf("array<string>")
     def suspect_keys(texts: pd.Series) -> pd.Series:

@@ -49,6 +49,12 @@ def time_retrieval(fn: Callable[[], object], runs: int = 5) -> dict:
     return {"mean": float(np.mean(took)), "std": float(np.std(took)), "runs": took}
 
 
+def repeat(fn: Callable[[int], float], seeds: list[int]) -> dict:
+    """Mean and spread of a measure over seeds."""
+    got = [fn(s) for s in seeds]
+    return {"mean": float(np.mean(got)), "std": float(np.std(got)), "values": got}
+
+
 def speedup(baseline_seconds: float, seconds: float) -> float:
     return baseline_seconds / seconds if seconds else math.inf
 
@@ -162,6 +168,6 @@ def subsample_modes(space: TensorSpace, shares: list[float]) -> TensorSpace:
 
 __all__ = [
     "agreement", "audit_admissibility", "bucket10", "entity_frequency", "explain_topk", "fit_decay", "interaction_profile",
-    "mode_vectors", "precision_at_k", "reduction_factor", "scored_cells", "signal_exponent", "space_model", "speedup",
+    "mode_vectors", "precision_at_k", "reduction_factor", "repeat", "scored_cells", "signal_exponent", "space_model", "speedup",
     "subsample_modes", "survivor_bound", "time_retrieval",
 ]

@@ -610,6 +610,52 @@ def props_json(spark, d):
     return rows.groupBy("k").agg(F.count("*").alias("n"))
 
 
+_TYPES = ["click", "error", "purchase", "signup", "view"]
+
+
+@query("SELECT CAST(hour(ts) AS INT) AS hour, " + ", ".join(f"COUNT(*) FILTER (WHERE event_type = '{t}') AS {t}" for t in _TYPES) + " FROM events GROUP BY 1")
+def frequency_pivot(spark, d):
+    """Events by hour of day, one column per type."""
+    ev = load(spark, d, "events", ["ts", "event_type"])
+    return ev.groupBy(F.hour("ts").alias("hour")).pivot("event_type", _TYPES).count().fillna(0)
+
+
+@query(O.base("cbm")[1] + ", g AS (SELECT " + ", ".join(f"CAST(SUM(v{r} * v{s}) AS BIGINT) AS g{r}_{s}" for r in range(R) for s in range(r, R)) + " FROM f2) SELECT * FROM g")
+def gram_matrix(spark, d):
+    """Second moments of the brand factors, as the rotating inner-product method needs them."""
+    f = count_factors(T.t_cbm(spark, d), 3, R)[1]
+    return f.agg(*[F.sum(F.col("vec")[r] * F.col("vec")[s]).alias(f"g{r}_{s}") for r in range(R) for s in range(r, R)])
+
+
+@query(O.base("cbm")[1] + f", q AS (SELECT {O.sq('f1')} AS g FROM f1) SELECT CAST(floor(log2(g)) AS BIGINT) AS level, COUNT(*) AS n, MIN(g) AS low, MAX(g) AS high FROM q WHERE g > 0 GROUP BY 1")
+def potential_histogram(spark, d):
+    """Customers by the binary logarithm of their squared potential."""
+    rows = _squares(spark, d, 0).where("g > 0")
+    return rows.groupBy(F.floor(F.log2("g")).alias("level")).agg(F.count("*").alias("n"), F.min("g").alias("low"), F.max("g").alias("high"))
+
+
+@query("SELECT c_nationkey AS nation, max_by(c_custkey, (c_acctbal, -c_custkey)) AS best, COUNT(*) FILTER (WHERE c_acctbal < 0) AS below FROM customer GROUP BY 1")
+def best_entity_per_group(spark, d):
+    rows = load(spark, d, "customer", ["c_custkey", "c_nationkey", "c_acctbal"])
+    order = F.struct("c_acctbal", -F.col("c_custkey"))
+    return rows.groupBy(F.col("c_nationkey").alias("nation")).agg(F.max_by("c_custkey", order).alias("best"), F.count_if(F.col("c_acctbal") < 0).alias("below"))
+
+
+@query("SELECT e.user_id AS i1, s.quality, COUNT(*) AS n FROM events e LEFT JOIN (SELECT doc_id, quality FROM labels) s ON s.doc_id = e.user_id GROUP BY ALL")
+def outer_attributes(spark, d):
+    """Left join of entities with attributes that only some have."""
+    ev, lab = load(spark, d, "events", ["user_id"]), load(spark, d, "labels", ["doc_id", "quality"])
+    return ev.join(lab, F.col("user_id") == F.col("doc_id"), "left").groupBy(F.col("user_id").alias("i1"), "quality").agg(F.count("*").alias("n"))
+
+
+@query(f"WITH t AS ({O.topk('nbm')}), u AS ({_TRAINED}) SELECT COALESCE(t.i1, u.i1) AS i1, COALESCE(t.i2, u.i2) AS i2, COALESCE(t.i3, u.i3) AS i3, t.rank AS rank_all, u.rank AS rank_train FROM t FULL JOIN u ON t.i1 = u.i1 AND t.i2 = u.i2 AND t.i3 = u.i3")
+def lists_side_by_side(spark, d):
+    """Two lists by full outer join: all observed tuples masked, and the training part only."""
+    a = topk_exact_lattice(spark, d).select("i1", "i2", "i3", F.col("rank").alias("rank_all"))
+    b = topk_masked_train_only(spark, d).select("i1", "i2", "i3", F.col("rank").alias("rank_train"))
+    return a.join(b, tuple_columns(3), "full")
+
+
 # -- rows only: networks, training, anytime, streams -----------------------------------------
 
 

@@ -53,6 +53,11 @@ def bound_column(potentials: list[str]) -> Column:
     return reduce(lambda a, b: a * b, (F.col(p) for p in potentials))
 
 
+def prune(cells: DataFrame, tau: float, bound: str = "bound") -> DataFrame:
+    """Rows whose bound still reaches tau."""
+    return cells.where(F.col(bound) * F.lit(SLACK) >= F.lit(tau))
+
+
 def interaction(score: np.ndarray, bound: np.ndarray) -> np.ndarray:
     """score / bound, 0 where the bound is 0."""
     out = np.zeros_like(score, dtype=np.float64)

@@ -9,14 +9,19 @@ are dealt anew to fewer groups and packed again, until nothing is gained.
 
 from __future__ import annotations
 
+import re
 import zlib
+from collections.abc import Iterator
+from operator import itemgetter
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tuplerank.llm.common import cut
+from tuplerank.llm.common import blank_pieces, cut, runs, split_words, take_runs
 
 PIECES = "piece int, start long, length long, ids_crc32 long"
 
@@ -140,35 +145,82 @@ def pack(
     return done
 
 
-class TokenBytes:
-    """Token ids of texts as little-endian 32-bit words, one dictionary look-up a word.
+#: Words in one call of the tokenizer; longer calls gain nothing.
+CALL_WORDS = 8192
+
 
-    The vocabulary's normaliser and pre-tokeniser never join what white space
-    parts, so a text's ids are those of its white-space-separated words in turn.
+class TokenBytes:
+    """Token ids of texts as little-endian 32-bit words; a run of texts encodes a word once.
+
+    The vocabulary's normaliser and pre-tokeniser never join what white space parts, so a
+    text's ids are those of its words in turn. The distinct words of a run, joined by line
+    ends, are encoded in long calls, and a token's character offset tells its word. Words of
+    printable ASCII take a shorter way to the same ids: there the normaliser only
+    lower-cases, so they are cut by the vocabulary's pattern here and each distinct part meets
+    the merges once.
     """
 
-    def __init__(self, path: str, limit: int = 500_000):
-        from tokenizers import Tokenizer
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tool = Tokenizer.from_file(path)
         self.tool.encode_special_tokens = True
-        self.limit = limit
-        self.known: dict[bytes, bytes] = {}
-
-    def word(self, word: bytes) -> bytes:
-        ids = self.tool.encode(word.decode("utf-8", "replace"), add_special_tokens=False).ids
-        data = np.array(ids, dtype="<u4").tobytes()
-        if len(word) <= 64:
-            if len(self.known) >= self.limit:  # a bounded cache: start afresh
-                self.known.clear()
-            self.known[word] = data
-        return data
-
-    def encode(self, text: str | None) -> bytes:
-        if not text:
-            return b""
-        known, word = self.known, self.word
-        return b"".join([known.get(w) or word(w) for w in text.encode("utf-8", "surrogatepass").split()])
+        self.merges = Tokenizer(self.tool.model)
+        self.merges.pre_tokenizer = pre_tokenizers.CharDelimiterSplit("\n")
+
+    @staticmethod
+    def _encode(tool, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(ids, start, size) of words without white space."""
+        sizes = pc.utf8_length(words).to_numpy().astype(np.int64) + 1
+        parts, ends, n = [np.empty(0, np.uint32)], [np.empty(0, np.int64)], 0
+        for a in range(0, len(words), CALL_WORDS):
+            done = tool.encode("\n".join(words[a : a + CALL_WORDS].to_pylist()), add_special_tokens=False)
+            at = np.fromiter(map(itemgetter(0), done.offsets), np.int64)
+            parts.append(np.array(done.ids, dtype=np.uint32))
+            ends.append(n + np.searchsorted(at, np.cumsum(sizes[a : a + CALL_WORDS])))
+            n += len(at)
+        end = np.concatenate(ends)
+        start = np.concatenate([[0], end])[:-1].astype(np.int64)
+        return np.concatenate(parts), start, end - start
+
+    def _plain(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """As ``_encode`` for words of printable ASCII."""
+        found = _PARTS("\n".join(words.to_pylist()).lower())
+        coded = pa.array(found, pa.string()).dictionary_encode()
+        kinds = coded.dictionary
+        ids, start, size = self._encode(self.merges, kinds)
+        size[pc.equal(kinds, "\n").to_numpy(zero_copy_only=False)] = 0  # the line ends between words
+        index = coded.indices.to_numpy().astype(np.int64)
+        data, stop = take_runs(ids, start, size, index)
+        last = np.append(np.flatnonzero(pc.equal(coded, "\n").to_numpy(zero_copy_only=False)), len(index)) - 1
+        end = stop[last] if len(stop) else np.zeros(0, np.int64)
+        begin = np.concatenate([[0], end])[:-1].astype(np.int64)
+        return data, begin, end - begin
+
+    def encode(self, texts: list[str | None]) -> list[bytes]:
+        """Packed ids of whole texts; null texts have none."""
+        words, index, offsets = blank_pieces([blanks(t) if t else None for t in texts])
+        plain = pc.match_substring_regex(words, r"^[\x21-\x7e]+$").to_numpy(zero_copy_only=False)
+        start, size = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64)
+        data = np.empty(0, np.uint32)
+        for rows, way in ((plain, self._plain), (~plain, lambda w: self._encode(self.tool, w))):
+            if rows.any():
+                ids, a, n = way(words.filter(pa.array(rows)))
+                start[rows], size[rows] = a + len(data), n
+                data = np.concatenate([data, ids])
+        return split_words(*take_runs(data, start, size, index), offsets)
+
+
+#: The vocabulary's own pattern as it reads lower-case ASCII, and the line end.
+_PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+|\n").findall
+
+
+def blanks(text: str) -> str:
+    """The text with a blank for each white-space character that always parts words."""
+    for c in "\n\t\r\x0b\x0c":
+        if c in text:
+            text = text.replace(c, " ")
+    return text
 
 
 def token_pieces(
@@ -181,17 +233,19 @@ def token_pieces(
     """
 
     @F.pandas_udf(f"array<struct<{PIECES.replace(' ', ':').replace(',:', ',')}>>")
-    def cut_ids(texts: pd.Series) -> pd.Series:
+    def cut_ids(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
         tool = _tool(vocabulary)
-        tail, out = np.array([end_id], dtype="<u4").tobytes(), []
-        for t in texts:
-            data = tool.encode(t if isinstance(t, str) else None) + tail
-            out.append([
-                {"piece": i, "start": at // 4, "length": len(part) // 4, "ids_crc32": zlib.crc32(part)}
-                for i, at in enumerate(range(0, len(data), 4 * room))
-                for part in (data[at : at + 4 * room],)
-            ])
-        return pd.Series(out)
+        tail = np.array([end_id], dtype="<u4").tobytes()
+        for run in runs(batches):
+            out = []
+            for data in tool.encode(run):
+                data += tail
+                out.append([
+                    {"piece": i, "start": at // 4, "length": len(part) // 4, "ids_crc32": zlib.crc32(part)}
+                    for i, at in enumerate(range(0, len(data), 4 * room))
+                    for part in (data[at : at + 4 * room],)
+                ])
+            yield pd.Series(out)
 
     return docs.select(F.col(key), F.explode(cut_ids(F.col(text))).alias("p")).select(key, "p.*")
 

@@ -125,7 +125,7 @@ def test_streams_equal_batch(spark, sf, tmp_path):
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, batch.collect()))
     once = run(deduplicated(stream, "60 days"), "once", "append")
     assert once.count() == events.count()
-    s = run(session_baskets(stream), "sessions")
+    s = run(session_baskets(stream, late="60 days"), "sessions")
     assert s.agg(F.sum("n")).first()[0] == events.count() + 50
     seen = run(slot_state(stream), "slots", "update").groupBy("user_id").agg(F.max("seen").alias("seen"))
     want = tuples(events).distinct().groupBy("i1").count()

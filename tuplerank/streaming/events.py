@@ -44,9 +44,9 @@ def sliding_counts(events: DataFrame, length: str = "7 days", step: str = "1 day
     return timed(events).groupBy(w.alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "event_type", "n")
 
 
-def session_baskets(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
+def session_baskets(events: DataFrame, gap: str = "30 minutes", late: str = "1 day") -> DataFrame:
     """(user_id, start, end, n, slots): one row per user session, its slots as a hyperedge."""
-    rows = timed(events).withColumn("slot", weekly_slot("ts"))
+    rows = timed(events, late).withColumn("slot", weekly_slot("ts"))
     s = F.session_window("at", gap)
     return (
         rows.groupBy("user_id", s.alias("s")).agg(F.count("*").alias("n"), F.sort_array(F.collect_set("slot")).alias("slots"))
@@ -76,8 +76,12 @@ def view_to_purchase(events: DataFrame, within: str = "1 hour") -> DataFrame:
     return v.join(p, near).select("user_id", "view_id", "purchase_id")
 
 
-def slot_state(events: DataFrame, ttl_ms: int = 86_400_000) -> DataFrame:
-    """(user_id, seen): running number of distinct (type, slot) pairs of each user."""
+def slot_state(events: DataFrame, ttl_ms: int | None = None) -> DataFrame:
+    """(user_id, seen): running number of distinct (type, slot) pairs of each user.
+
+    With ``ttl_ms`` a user's state goes after that time without events; a query with
+    time-outs never ends by itself.
+    """
     rows = events.select("user_id", event_code().alias("code"), weekly_slot("ts").alias("slot"))
 
     def update(key, batches, state: GroupState):
@@ -88,9 +92,11 @@ def slot_state(events: DataFrame, ttl_ms: int = 86_400_000) -> DataFrame:
         for pdf in batches:
             bits |= {int(c) * 10_000 + int(s) for c, s in zip(pdf["code"], pdf["slot"])}
         state.update((sorted(bits),))
-        state.setTimeoutDuration(ttl_ms)
+        if ttl_ms:
+            state.setTimeoutDuration(ttl_ms)
         yield pd.DataFrame({"user_id": [key[0]], "seen": [len(bits)]})
 
     return rows.groupBy("user_id").applyInPandasWithState(
-        update, "user_id long, seen long", "bits array<long>", "update", GroupStateTimeout.ProcessingTimeTimeout
+        update, "user_id long, seen long", "bits array<long>", "update",
+        GroupStateTimeout.ProcessingTimeTimeout if ttl_ms else GroupStateTimeout.NoTimeout,
     )

@@ -178,7 +178,7 @@ def sample_negatives(train: DataFrame, modes: list[DataFrame], columns: list[str
         pairs = pairs.join(numbered[k], f"r_{c}").withColumn(f"n_{c}", F.when(new, F.col(f"e_{c}")).otherwise(F.col(c)))
     seen = train.select(*[F.col(c).alias(f"n_{c}") for c in columns])
     names = [f"n_{c}" for c in columns]
-    return pairs.select(*columns, *names).join(seen, names, "left_anti")
+    return pairs.join(seen, names, "left_anti").select(*columns, *names)
 
 
 def train_bpr(

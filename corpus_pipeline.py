@@ -55,10 +55,13 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """
     small_batches(spark)
     groups = simhash.near_duplicates(docs)
-    best = groups.where(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    named = docs.join(best, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])  # one shuffle, by doc_id
+    best = cut(groups.where(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").agg(F.count("*").alias("__rows")))
+    named = docs.join(best, "doc_id")  # best has each id once
+    single = named.where(F.col("__rows") == 1)
+    repeated = named.where(F.col("__rows") > 1).dropDuplicates(["doc_id", "text"])  # only these texts are compared
     unnamed = docs.where("doc_id is null").dropDuplicates(["text"])
-    return named.select(*docs.columns).unionByName(unnamed.select(*docs.columns))
+    out = single.select(*docs.columns).unionByName(repeated.select(*docs.columns))
+    return out.unionByName(unnamed.select(*docs.columns))
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -89,6 +89,8 @@ def linked(prints: DataFrame) -> DataFrame:
     ``prints`` has one column fp of distinct longs.
     """
     masks = [0] + [1 << j for j in range(16)]
+    # a small table makes 72 keys a row: spread it before it grows
+    prints = prints.repartition(int(prints.sparkSession.conf.get("spark.sql.shuffle.partitions")), "fp")
 
     def keyed(variants: bool) -> DataFrame:
         starts = []

@@ -15,6 +15,7 @@ interaction seen and c counts the combinations taken.
 from __future__ import annotations
 
 import time
+from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field, replace
 
 import numpy as np
@@ -23,7 +24,7 @@ from pyspark.sql import functions as F
 
 from tuplerank.operators.evaluate import Task, best_rows, wave_function, wave_schema
 from tuplerank.operators.frontier import BlockFrontier
-from tuplerank.operators.ranking import block_maxima, cut_blocks, pack_blocks, rank_mode
+from tuplerank.operators.ranking import cut_blocks, pack_blocks, rank_mode
 from tuplerank.scorers.base import SLACK, Scorer
 from tuplerank.space import TensorSpace
 from tuplerank.storage import cut
@@ -85,14 +86,21 @@ class _State:
 
 def rank_modes(space: TensorSpace, scorer: Scorer, b: int, shared: bool = False) -> list[DataFrame]:
     """Ranked and cut tables of all modes; one table for all where they share entities."""
-    out = []
-    for n, mode in enumerate(space.modes):
-        if shared and out:
-            out.append(out[0])
-            continue
-        pots = scorer.potentials(n).join(mode.select("idx"), "idx", "left_semi")
-        out.append(cut(cut_blocks(rank_mode(pots), b)))
-    return out
+
+
+    def one(n: int) -> DataFrame:
+        pots = scorer.potentials(n).join(space.modes[n].select("idx"), "idx", "left_semi")
+        return cut_blocks(rank_mode(pots), b)
+
+    if shared:
+        return [one(0)] * space.arity
+    return _side_by_side(one, range(space.arity))
+
+
+def _side_by_side(fn, items) -> list:
+    """Independent chains of small jobs, submitted together so that their latencies overlap."""
+    with ThreadPoolExecutor(max_workers=8) as pool:
+        return list(pool.map(fn, items))
 
 
 def mask_by_combination(space: TensorSpace, ranked: list[DataFrame]) -> DataFrame:
@@ -117,20 +125,21 @@ def _symmetric_mask(space: TensorSpace, ranked: DataFrame) -> DataFrame:
 
 def _prepare(space: TensorSpace, scorer: Scorer, k: int, b: int, lazy: bool, symmetric: bool) -> _State:
     ranked = rank_modes(space, scorer, b, shared=symmetric)
-    maxima = []
-    for n, r in enumerate(ranked):
-        if symmetric and n:
-            maxima.append(maxima[0])
-            continue
-        rows = block_maxima(r).collect()  # one row per block
-        maxima.append([x["g_max"] for x in sorted(rows, key=lambda x: x["block"])])
-    packed = []
-    for n in range(space.arity):
+
+    def pack(n: int) -> tuple[DataFrame, list[float]]:
         p = pack_blocks(ranked[n], n + 1)
         if symmetric:
             p = p.withColumn(f"start{n + 1}", F.col(f"j{n + 1}").cast("long") * b)
-        packed.append(cut(p))
-    masked = _symmetric_mask(space, ranked[0]) if symmetric else mask_by_combination(space, ranked)
+        p = cut(p)
+        # the first row of a block has its largest potential; one row per block
+        tops = p.select(f"j{n + 1}", F.col(f"g{n + 1}")[0].alias("g")).collect()
+        return p, [x["g"] for x in sorted(tops, key=lambda x: x[0])]
+
+    def mask(_: int) -> DataFrame:
+        return _symmetric_mask(space, ranked[0]) if symmetric else mask_by_combination(space, ranked)
+
+    steps = _side_by_side(lambda n: mask(n) if n < 0 else pack(n), [*range(space.arity), -1])
+    packed, maxima, masked = [s[0] for s in steps[:-1]], [s[1] for s in steps[:-1]], steps[-1]
     plan = _Plan(space, scorer, k, b, packed, masked, maxima, symmetric)
     frontier = BlockFrontier(maxima, lazy, symmetric)
     report = Report(m_b=frontier.combinations, certificate=scorer.certificate)

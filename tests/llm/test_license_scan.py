@@ -67,3 +67,45 @@ def test_pages(spark, sf):
     assert len(got) == len(pages)
     for r in got:
         assert (r["license"] if r["origin"] == "own" else None) == want[r["page_id"]][1]
+
+
+def true_cosines(texts):
+    """Best template per text with the document frequency of every term."""
+    words = lambda t: re.findall(ls.WORD, re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
+    df = Counter(w for t in texts for w in set(words(t)))
+    vec = lambda t: {w: c * (math.log((1 + len(texts)) / (1 + df[w])) + 1) for w, c in Counter(words(t)).items()}
+    size = lambda v: math.sqrt(sum(x * x for x in v.values()))
+    out = []
+    for t in texts:
+        found = []
+        for line in re.sub("<[^>]*>", "\n", t or "").split("\n"):
+            if re.search(ls.TRIGGER, line.lower()):
+                v = vec(line)
+                for name, body in ls.TEMPLATES.items():
+                    u = vec(body)
+                    found.append((-round(sum(x * u.get(w, 0) for w, x in v.items()) / (size(v) * size(u)), 9), name))
+        best = min(found, default=(0, None))
+        out.append((best[1], -best[0]) if best[0] <= -0.8 else (None, None))
+    return out
+
+
+def test_frequencies_of_all_terms(spark):
+    """Words that every file has weigh little, however many files there are."""
+    texts = ["Article body released under the MIT License.", "This article is licensed under CC BY-NC 4.0.\nbody"]
+    texts += [f"article body this is text {i}" for i in range(400)] + ["Article body"] * 3 + [None, ""]
+    rows = [(i, f"https://h.org/d{i}/a.html", t) for i, t in enumerate(texts)]
+    got = {r["page_id"]: r for r in ls.scan(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    want = true_cosines(texts)
+    assert want[0][0] == "MIT" and want[1][0] == "CC-BY-NC-4.0"
+    for i, (name, cos) in enumerate(want):
+        assert got[i]["license"] == name and (name is None or abs(got[i]["cosine"] - cos) < 1e-6)
+
+
+def test_pages_with_true_frequencies(spark, sf):
+    from tuplerank.llm.queries import op10_license_scan
+
+    pages = spark.read.parquet(f"{sf}/pages.parquet").orderBy("page_id").collect()
+    want = dict(zip([p["page_id"] for p in pages], true_cosines([p["html"] for p in pages])))
+    for r in op10_license_scan(spark, sf).collect():
+        name, cos = want[r["page_id"]]
+        assert (r["license"] if r["origin"] == "own" else None) == name and (name is None or abs(r["cosine"] - cos) < 1e-6)

@@ -2,8 +2,8 @@
 
 A file's notices are its lines (tags become line ends) that name a licence; of a
 licence file also the whole text. Term weights are tf * idf with
-idf = ln((1 + N) / (1 + df)) + 1, df over all files for terms of the templates and 0 for
-all other terms. A notice takes the template of the highest cosine if that reaches the
+idf = ln((1 + N) / (1 + df)) + 1, df over all files for every term of a notice or a
+template. A notice takes the template of the highest cosine if that reaches the
 threshold. Files without a notice inherit from the nearest directory above them that
 has a licence file (or a directory page with a notice).
 """
@@ -50,37 +50,38 @@ def folder_of(path: Column) -> Column:
     return F.regexp_extract(path, r"^(.*)/[^/]*$", 1)
 
 
+def inverse_frequencies(files: DataFrame, terms: DataFrame) -> DataFrame:
+    """(term, idf) of each of the distinct ``terms``, counted over all ``files`` (t).
+
+    Tasks count their own files before terms meet, so a term of every file is one row a task.
+    """
+    n = files.count()
+    df = files.select(F.explode(F.array_distinct(words(F.col("t")))).alias("term")).groupBy("term").agg(F.count("*").alias("df"))
+    return terms.join(df, "term", "left").select(
+        "term", (F.log((1.0 + n) / (1.0 + F.coalesce("df", F.lit(0)))) + 1.0).alias("idf")
+    )
+
+
 def notices(files: DataFrame, threshold: float) -> DataFrame:
     """(row, license, cosine): best template of each row of ``files`` (row, path, t)."""
     spark = files.sparkSession
     model = spark.createDataFrame(list(TEMPLATES.items()), "license string, t string")
     terms = model.select("license", F.explode(words(F.col("t"))).alias("term")).groupBy("license", "term").agg(F.count("*").alias("tf"))
-    known = sorted({r["term"] for r in terms.collect()})
-    listed = F.array(*[F.lit(t) for t in known])
-    df = (
-        files.select(F.explode(F.array_intersect(words(F.col("t")), listed)).alias("term"))
-        .groupBy("term").agg(F.count("*").alias("df"))
-    )
-    n = files.count()
-    seen = {r["term"]: r["df"] for r in df.collect()}  # at most the terms of the templates
-    idf = spark.createDataFrame([(t, seen.get(t, 0)) for t in known], "term string, df long").select(
-        "term", (F.log((1.0 + n) / (1.0 + F.col("df"))) + 1.0).alias("idf")
-    )
-    rest = F.log(F.lit(1.0 + n)) + 1.0
-    weights = terms.join(F.broadcast(idf), "term").withColumn("w", F.col("tf") * F.col("idf"))
-    norms = weights.groupBy("license").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("tnorm"))
-    templates = weights.join(norms, "license").select("term", "license", (F.col("w") / F.col("tnorm")).alias("tw"))
-
     lines = F.split(F.regexp_replace(F.col("t"), "<[^>]*>", "\n"), "\n")
     named = F.filter(lines, lambda x: F.lower(x).rlike(TRIGGER))
     whole = F.when(F.element_at(F.split("path", "/"), -1).rlike(LICENCE_FILE), F.array("t")).otherwise(F.array().cast("array<string>"))
     passages = files.select("row", F.posexplode(F.concat(named, F.coalesce(whole, F.array().cast("array<string>")))).alias("no", "p"))
-    tf = (
+    tf = cut(
         passages.select("row", "no", F.explode(words(F.col("p"))).alias("term"))
         .groupBy("row", "no", "term").agg(F.count("*").alias("tf"))
-        .join(F.broadcast(idf), "term", "left")
-        .withColumn("w", F.col("tf") * F.coalesce("idf", rest))
     )
+    uses = cut(tf.groupBy("term").agg(F.count("*").alias("n")))
+    idf = cut(inverse_frequencies(files, uses.select("term").union(terms.select("term")).distinct()))
+    weights = terms.join(idf, "term").withColumn("w", F.col("tf") * F.col("idf"))
+    norms = weights.groupBy("license").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("tnorm"))
+    templates = weights.join(norms, "license").select("term", "license", (F.col("w") / F.col("tnorm")).alias("tw"))
+    total = uses.agg(F.sum("n")).first()[0] or 0
+    tf = cut(lookup_join(tf, idf, "term", uses, total).withColumn("w", F.col("tf") * F.col("idf")))
     size = tf.groupBy("row", "no").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("pnorm"))
     dots = (
         tf.join(F.broadcast(templates), "term").groupBy("row", "no", "license")

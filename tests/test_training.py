@@ -1,3 +1,6 @@
+from collections import Counter
+from itertools import product
+
 import numpy as np
 import pytest
 
@@ -24,6 +27,24 @@ def test_negatives_are_unobserved_and_repeatable(space):
     assert len(every) > len(a)
 
 
+@pytest.mark.parametrize("corrupt", ["one_mode", "all_modes"])
+def test_every_positive_keeps_its_negatives(spark, corrupt):
+    """Nine tenths of the cells are observed, and two slices in full."""
+    sizes, ratio = (5, 6, 4), 3
+    arrays, seen = random_case(3, sizes, share=0.9)
+    seen |= {t for t in product(*map(range, sizes)) if t[0] == 1 or t[1] == 2}
+    dense = space_for(spark, tables(spark, arrays), seen)
+    pairs = [tuple(r) for r in sample_negatives(dense.observed, dense.modes, dense.columns, corrupt, ratio, 5).collect()]
+    kept = Counter(p[:3] for p in pairs)
+    free = {t for t in product(*map(range, sizes)) if t not in seen}
+    near = {t for t in seen if any(sum(x != y for x, y in zip(t, f)) == 1 for f in free)}
+    assert 0 < len(near) < len(seen)
+    assert kept == {t: ratio for t in (near if corrupt == "one_mode" else seen)}
+    for p in pairs:
+        assert p[3:] in free and (corrupt == "all_modes" or sum(x != y for x, y in zip(p[:3], p[3:])) == 1)
+    assert {p[3:] for p in pairs} == free
+
+
 @pytest.mark.parametrize("kind", ["cp", "tucker", "mlp", "conv", "additive"])
 def test_loss_falls(space, kind):
     m = train_bpr(space, space.observed, kind, rank=4, epochs=4, batch=32, seed=1)

@@ -12,12 +12,14 @@ sequential Adam. Parameters travel by broadcast, so their size is checked.
 
 from __future__ import annotations
 
+import math
 import pickle
 from dataclasses import dataclass, field
+from functools import reduce
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from tuplerank.scorers import AdditiveNetScorer, ConvScorer, CPScorer, DeepTuckerScorer, MaxPoolScorer, MLPScorer, TuckerScorer
@@ -27,6 +29,8 @@ from tuplerank.storage import cut
 from tuplerank.training import autograd as ag
 
 MAX_PARAMETER_BYTES = 512 << 20
+#: Draws of a negative before it is chosen among the unobserved.
+ROUNDS = 4
 NETS = {c.kind: c for c in (MLPScorer, ConvScorer, AdditiveNetScorer, MaxPoolScorer)}
 KINDS = ("cp", "tucker", "deep_tucker", *NETS)
 
@@ -154,31 +158,108 @@ def sample_negatives(train: DataFrame, modes: list[DataFrame], columns: list[str
     """Pairs (i.., n..): each positive with ``ratio`` unobserved corruptions.
 
     The corrupted mode and the new entity come from md5 of tuple, seed and draw, so a
-    repeated run draws the same; draws that hit an observed tuple are dropped.
+    repeated run draws the same. Draws that hit an observed tuple are drawn anew, ``ROUNDS``
+    times in all; what is still open then chooses among its unobserved corruptions, with the
+    odds that drawing on would have. Only positives without such a corruption have no pair.
     """
+    from tuplerank.operators.ranking import rank_mode
+
     n = len(columns)
+    names = [f"n_{c}" for c in columns]
     numbered = []
     for c, m in zip(columns, modes):
-        from tuplerank.operators.ranking import rank_mode
-
         r = rank_mode(m.select("idx", F.lit(0.0).alias("g")))
         numbered.append(r.select(F.col("idx").alias(f"e_{c}"), (F.col("rank") - 1).alias(f"r_{c}")))
     sizes = [m.count() for m in modes]
+    seen = cut(train.select(*columns).distinct())
+    hit = seen.select(*[F.col(c).alias(f"n_{c}") for c in columns], F.lit(True).alias("hit"))
+
+    def draw(tag: str, again: int, digits: int = 8):
+        mark = f"{seed}:{tag}:{again}" if again else f"{seed}:{tag}"
+        text = F.concat_ws(":", *[F.col(c).cast("string") for c in columns], F.col("draw").cast("string"), F.lit(mark))
+        return F.conv(F.substring(F.md5(text), 1, digits), 16, 10).cast("long")
+
+    left = train.select(*columns).withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(ratio))))
+    found = []
+    for again in range(ROUNDS):
+        pairs = left.withColumn("which", draw("mode", again) % n)
+        for k, c in enumerate(columns):
+            pairs = pairs.withColumn(f"r_{c}", draw(c, again) % F.lit(sizes[k]))
+        for k, c in enumerate(columns):
+            new = F.lit(True) if corrupt == "all_modes" else F.col("which") == k
+            pairs = pairs.join(numbered[k], f"r_{c}").withColumn(f"n_{c}", F.when(new, F.col(f"e_{c}")).otherwise(F.col(c)))
+        pairs = cut(pairs.join(hit, names, "left").select(*columns, "draw", *names, "hit"))
+        found.append(pairs.where("hit is null").select(*columns, *names))
+        left = pairs.where("hit").select(*columns, "draw")
+        if left.isEmpty():
+            break
+    else:
+        choose = _free_cells if corrupt == "all_modes" else _free_entities
+        found += [x.select(*columns, *names) for x in choose(left, seen, numbered, sizes, columns, draw)]
+    return reduce(DataFrame.unionByName, found)
+
+
+def _free_entities(left: DataFrame, seen: DataFrame, numbered: list[DataFrame], sizes: list[int], columns: list[str], draw) -> list[DataFrame]:
+    """One unobserved tuple that differs in one mode for each row of ``left`` that has any.
+
+    A mode has the odds of its share of unobserved entities. The j-th of them (from 0) has the
+    number j plus that of the observed entities o_0 < o_1 < .. with o_i - i <= j, which a
+    running count over the merged rows of a fibre gives; a fibre is no longer than its mode.
+    """
+    n, used = len(columns), []
+    for k, c in enumerate(columns):
+        rest = [x for x in columns if x != c]
+        used.append(seen.join(numbered[k], F.col(c) == F.col(f"e_{c}")).select(*rest, f"r_{c}"))
+        left = left.join(used[k].groupBy(*rest).agg(F.count("*").alias(f"u_{c}")), rest, "left")
+        left = left.withColumn(f"f_{c}", F.lit(sizes[k]) - F.coalesce(f"u_{c}", F.lit(0)))
+    share = [F.col(f"f_{c}") / F.lit(float(sizes[k])) for k, c in enumerate(columns)]
+    upto = [reduce(lambda a, b: a + b, share[: k + 1]) for k in range(n)]
+    at = draw("mode", ROUNDS) / F.lit(2.0**32) * upto[-1]
+    has = [F.col(f"f_{c}") > 0 for c in columns]
+    last = F.coalesce(*[F.when(has[k], F.lit(k)) for k in reversed(range(n))])
+    which = F.coalesce(*[F.when(has[k] & (upto[k] > at), F.lit(k)) for k in range(n)], last)
+    left = cut(left.withColumn("which", which).where("which is not null"))
+    out = []
+    for k, c in enumerate(columns):
+        rest = [x for x in columns if x != c]
+        mine = left.where(F.col("which") == k).withColumn("v", draw(c, ROUNDS) % F.col(f"f_{c}"))
+        gap = F.col(f"r_{c}") - F.row_number().over(Window.partitionBy(*rest).orderBy(f"r_{c}")) + 1
+        taken = used[k].join(mine.select(*rest).distinct(), rest, "left_semi").select(*rest, gap.alias("v"), F.lit(0).alias("p"))
+        rows = mine.select(*columns, "v", F.lit(1).alias("p")).unionByName(taken, allowMissingColumns=True)
+        order = Window.partitionBy(*rest).orderBy("v", "p").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+        rows = rows.withColumn(f"r_{c}", F.col("v") + F.sum(1 - F.col("p")).over(order)).where("p = 1").join(numbered[k], f"r_{c}")
+        out.append(rows.select(*columns, *[F.col(f"e_{x}" if x == c else x).alias(f"n_{x}") for x in columns]))
+    return out
+
 
-    def draw(tag: str):
-        text = F.concat_ws(":", *[F.col(c).cast("string") for c in columns], F.col("draw").cast("string"), F.lit(f"{seed}:{tag}"))
-        return F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long")
+def _free_cells(left: DataFrame, seen: DataFrame, numbered: list[DataFrame], sizes: list[int], columns: list[str], draw) -> list[DataFrame]:
+    """One unobserved cell of the whole space for each row of ``left``, if there is any.
 
-    pairs = train.select(*columns).withColumn("draw", F.explode(F.sequence(F.lit(1), F.lit(ratio))))
-    pairs = pairs.withColumn("which", draw("mode") % n)
+    As in ``_free_entities``, with cells numbered row by row; places come from range partitions.
+    """
+    from tuplerank.operators.ranking import rank_mode
+
+    stride = [math.prod(sizes[k + 1 :]) for k in range(len(sizes))]
+    cells, taken = math.prod(sizes), seen
+    if cells >= 1 << 60:
+        raise ValueError(f"{cells} cells are beyond the numbers of a long")
     for k, c in enumerate(columns):
-        pairs = pairs.withColumn(f"r_{c}", draw(c) % F.lit(sizes[k]))
+        taken = taken.join(numbered[k], F.col(c) == F.col(f"e_{c}"))
+    code = reduce(lambda a, b: a + b, [F.col(f"r_{c}") * F.lit(stride[k]) for k, c in enumerate(columns)])
+    zero = F.lit(0.0).alias("g")
+    taken = rank_mode(taken.select(code.alias("idx"), zero)).select((2 * (F.col("idx") - F.col("rank") + 1)).alias("idx"), zero)
+    free = cells - taken.count()
+    if not free:
+        return []
+    left = cut(left.withColumn("v", draw("cell", ROUNDS, 15) % F.lit(free)))
+    asked = left.select((2 * F.col("v") + 1).alias("idx"), zero).distinct()
+    alone = rank_mode(asked).select("idx", F.col("rank").alias("own"))
+    both = rank_mode(asked.unionByName(taken)).where("idx % 2 = 1").join(alone, "idx")
+    place = both.select(F.expr("idx div 2").alias("v"), (F.expr("idx div 2") + F.col("rank") - F.col("own")).alias("code"))
+    rows = left.join(place, "v")
     for k, c in enumerate(columns):
-        new = F.lit(True) if corrupt == "all_modes" else F.col("which") == k
-        pairs = pairs.join(numbered[k], f"r_{c}").withColumn(f"n_{c}", F.when(new, F.col(f"e_{c}")).otherwise(F.col(c)))
-    seen = train.select(*[F.col(c).alias(f"n_{c}") for c in columns])
-    names = [f"n_{c}" for c in columns]
-    return pairs.join(seen, names, "left_anti").select(*columns, *names)
+        rows = rows.withColumn(f"r_{c}", F.expr(f"(code div {stride[k]}) % {sizes[k]}")).join(numbered[k], f"r_{c}").withColumnRenamed(f"e_{c}", f"n_{c}")
+    return [rows]
 
 
 def train_bpr(

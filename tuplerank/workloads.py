@@ -80,7 +80,7 @@ def _copy(m):
 
 
 def w03(spark, d, k=1000):
-    """Engine against inner-product systems on the large tensors: seconds and precision."""
+    """Engine against inner-product systems on T_spm, CP only: seconds and recall of the exact list."""
     out = []
     for name in ("T_spm",):
         space, scorer = _counted(spark, d, name)

@@ -61,3 +61,17 @@ def test_stops_before_the_end():
     assert scored < 1000 and depth < 4000
     want = np.lexsort((np.arange(4000), -(data @ [3, 2, 1])))[:5]
     assert ids.tolist() == want.tolist()
+
+
+def test_large_components(spark, monkeypatch):
+    """Rows with large finite components stay, as queries and as candidates."""
+    monkeypatch.setattr(ts, "ROW_BLOCK", 16)
+    big = [1e6, -1e6, 2.5e8, 1e12, -3e14, 1e25, -1e38, 3e38]
+    rows = corpus(60) + [(300 + n, [x if d == n % 6 else 0.25 * d - 0.5 for d in range(6)]) for n, x in enumerate(map(float, np.float32(big)))]
+    rows += [(310, [262145.0] * 6), (311, [-262145.0] * 6), (312, [1e6, 0.5])]
+    df = table(spark, rows).repartition(3)
+    asked = [i for i, _ in rows if i % 20 == 0 or i >= 300]
+    got = sorted(tuple(r) for r in ts.top_k(df, df.where(df.vec_id.isin(asked)), 20).collect())
+    fits = lambda s: s if -(2**63) <= s < 2**63 else None
+    want = [(q, r, i, fits(s)) for q, r, i, s in naive(rows, asked, 20)]
+    assert got == want and any(x[3] is None for x in want)

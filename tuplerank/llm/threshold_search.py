@@ -21,19 +21,24 @@ from pyspark.sql import functions as F
 
 QUERY_BLOCK = 4096
 ROW_BLOCK = 4096
-#: Larger components could overflow a 64-bit score.
-LIMIT = 1 << 26
+#: Blocks hold components of up to one of these sizes; what is larger is scored in Python's integers.
+TIERS = (1 << 26, 1 << 53)
+#: A product sum below this bound fits a long.
+ROOM = 1 << 62
+#: Order of scores beyond a long: shifted to be positive, as many bytes as any sum of doubles' products needs.
+SHIFT, BYTES = 1 << 4000, 504
 
 
 def integer_vector(vector: str, scale: int = 256) -> Column:
-    """floor(scale * x) of every component; null where the vector takes no part.
+    """floor(scale * x) of every component, as doubles; null where the vector takes no part.
 
-    That is: null vectors, null or non-finite components, and components beyond
-    ``LIMIT`` after scaling, whose products would not fit a long.
+    That is: null vectors and null or non-finite components (after scaling). A double holds
+    every such value exactly.
     """
-    x = F.col(vector)
-    bad = F.exists(x, lambda v: v.isNull() | F.isnan(v) | (F.abs(F.floor(v.cast("double") * scale)) > LIMIT) | (F.abs(v.cast("double")) > LIMIT))
-    return F.when(x.isNotNull() & ~F.coalesce(bad, F.lit(True)), F.transform(x, lambda v: F.floor(v.cast("double") * scale)))
+    x = F.transform(F.col(vector), lambda v: v.cast("double") * scale)
+    bad = F.exists(x, lambda v: v.isNull() | F.isnan(v) | (F.abs(v) == float("inf")))
+    whole = F.transform(x, lambda v: F.when(F.abs(v) < float(1 << 53), F.floor(v).cast("double")).otherwise(v))
+    return F.when(x.isNotNull() & ~F.coalesce(bad, F.lit(True)), whole)
 
 
 def stack(rows, width: int) -> np.ndarray:
@@ -103,6 +108,26 @@ def _best(score, ids, new, who, k):
     return score[order], ids[order]
 
 
+def peak(v) -> float:
+    return float(np.abs(v).max(initial=0))
+
+
+def exact_best(best: list, ids, rows: list[list[int]], qid, q: list[int], k: int) -> list:
+    """Best k (-score, id) of ``best`` and the rows, in Python's integers; shorter vectors end in zeros."""
+    return sorted(best + [(-sum(a * b for a, b in zip(r, q)), int(i)) for i, r in zip(ids, rows) if i != qid])[:k]
+
+
+def tiers(ids: np.ndarray, rows: list, width: int):
+    """(ids, rows, block) by size of the largest component; no block beyond the last tier."""
+    top, low = np.array([peak(v) for v in rows]), -1.0
+    for high in (*TIERS, float("inf")):
+        at = np.flatnonzero((top > low) & (top <= high))
+        low = high
+        if len(at):
+            mine = [rows[j] for j in at]
+            yield ids[at], mine, Block(ids[at], stack(mine, width)) if high in TIERS else None
+
+
 def top_k(
     candidates: DataFrame,
     queries: DataFrame,
@@ -114,7 +139,8 @@ def top_k(
 ) -> DataFrame:
     """(query_id, rank, key, score): the k best other rows of every query.
 
-    Scores are inner products of the floored vectors; ties go to the smaller id.
+    Scores are inner products of the floored vectors; ties go to the smaller id. A
+    score that no long can hold is null, and its row has the rank of its exact score.
     Rows with a null id, and vectors null or holding null or non-finite components,
     take no part. Rows of unequal length are padded with zeros. A query finds fewer
     than k rows only if there are fewer; rows sharing its id are its own.
@@ -135,23 +161,36 @@ def top_k(
             if not names:
                 return
             none = (np.empty(0, np.int64), np.empty(0, np.int64))
-            best = [none] * len(names)
+            best, wide = [none] * len(names), [[] for _ in names]
+            tops = [peak(v) for v in vectors]
+            longest = max(map(len, vectors))
             for pdf in batches:
                 for at in range(0, len(pdf), ROW_BLOCK):
                     part = pdf.iloc[at : at + ROW_BLOCK]
-                    width = max(max(map(len, part["v"])), max(map(len, vectors)))
-                    block = Block(part["i"].to_numpy(np.int64), stack(part["v"].tolist(), width))
-                    asked = stack(vectors, width)
-                    for j, qid in enumerate(names):
-                        best[j] = block.search(qid, asked[j], k, best[j])[:2]
+                    width = max(max(map(len, part["v"])), longest)
+                    asked = stack([v if top <= TIERS[-1] else [] for v, top in zip(vectors, tops)], width)
+                    for ids, mine, block in tiers(part["i"].to_numpy(np.int64), part["v"].tolist(), width):
+                        exact = None
+                        for j, qid in enumerate(names):
+                            if block is not None and tops[j] <= TIERS[-1] and block.top * tops[j] * width < ROOM:
+                                best[j] = block.search(qid, asked[j], k, best[j])[:2]
+                            else:
+                                exact = exact or [[int(x) for x in v] for v in mine]
+                                wide[j] = exact_best(wide[j], ids, exact, qid, [int(x) for x in vectors[j]], k)
             for j, qid in enumerate(names):
                 score, ids = best[j]
                 if len(ids):
-                    yield pd.DataFrame({"query_id": qid, "i": ids, "score": score})
-
-        got = rows.mapInPandas(search, "query_id long, i long, score long")
+                    yield pd.DataFrame({"query_id": qid, "i": ids, "score": score, "beyond": 0, "place": None})
+                for minus, i in wide[j]:
+                    beyond = int(-minus >= 1 << 63) - int(-minus < -(1 << 63))
+                    yield pd.DataFrame({
+                        "query_id": [qid], "i": [i], "score": pd.Series([None if beyond else -minus], dtype="Int64"),
+                        "beyond": [beyond], "place": [(SHIFT - minus).to_bytes(BYTES) if beyond else None],
+                    })
+
+        got = rows.mapInPandas(search, "query_id long, i long, score long, beyond int, place binary")
         found = got if found is None else found.unionByName(got)
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), F.asc("i"))
+    order = Window.partitionBy("query_id").orderBy(F.desc("beyond"), F.desc("score"), F.desc("place"), F.asc("i"))
     return (
         found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k)
         .select("query_id", "rank", F.col("i").alias(key), "score")

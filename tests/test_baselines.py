@@ -27,6 +27,14 @@ def test_quantised_recall(case):
     assert len(got & {r[1:4] for r in brute(arrays, cp, seen, 15)}) >= 12
 
 
+def test_registered_quantised_recall(spark, sf):
+    """Settings of the registered query, against the flat list of the same table."""
+    from tuplerank.queries import mips_flat, mips_quantised
+
+    got, want = ({tuple(r)[1:4] for r in q(spark, sf).collect()} for q in (mips_quantised, mips_flat))
+    assert len(want) == 100 and len(got & want) >= 95
+
+
 def test_kronecker_coupling(spark):
     arrays, seen = random_case(5, (6, 5, 4), rank=2)
     core = np.arange(8).reshape(2, 2, 2) - 4

@@ -31,13 +31,14 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents of a learned language; lang becomes the prediction.
 
-    Rejected: no letter (``und``) and a posterior below ``MIN_LANGUAGE_SCORE``. With
-    no labelled row to learn from nothing can be identified and all documents go.
+    Rejected: no letter (``und``), a posterior below ``MIN_LANGUAGE_SCORE``, and more bits
+    per byte than ``langid.fit_bounds`` allows the best language's texts. With no labelled row to learn from nothing can be identified and all documents go.
     """
     small_batches(spark)
-    model = langid.train(docs.where(~langid.held_out()))
-    found = docs.withColumn("__p", langid.predict_column(model, spark))
-    kept = found.where((F.col("__p.lang_pred") != "und") & (F.col("__p.score") >= MIN_LANGUAGE_SCORE))
+    learned = docs.where(~langid.held_out())
+    model = langid.train(learned)
+    found = docs.withColumn("__p", langid.predict_column(model, spark, bounds=langid.fit_bounds(learned, model)))
+    kept = found.where((F.col("__p.lang_pred") != "und") & (F.col("__p.score") >= MIN_LANGUAGE_SCORE) & F.col("__p.known"))
     return kept.withColumn("lang", F.col("__p.lang_pred")).select(*docs.columns)
 
 

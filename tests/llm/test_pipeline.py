@@ -67,3 +67,21 @@ def test_odd_tables(spark, sf):
 
 def test_fingerprint_type():
     assert isinstance(simhash.fingerprint("a b c"), int) and np.uint64(simhash.fingerprint("a b c")) >= 0
+
+
+def test_language_stage_rejects_what_no_tree_has_learned(spark, sf):
+    import base64
+    import random
+
+    import corpus_pipeline as cp
+
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    docs = cp.quality_rules(spark, docs, sf).select("doc_id", "text", "lang").persist()
+    rng = random.Random(4)
+    odd = ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz ", k=n)) for n in (60, 500, 5000)]
+    odd += [base64.b64encode(rng.randbytes(400)).decode(), "".join(rng.choices("абвгдежзиклмн ", k=300)), "".join(chr(rng.randint(0x4E00, 0x9FFF)) for _ in range(200))]
+    extra = spark.createDataFrame([(10**9 + i, t, None) for i, t in enumerate(odd)], docs.select("doc_id", "text", "lang").schema)
+    kept = cp.language_id(spark, docs.unionByName(extra), sf)
+    ids = {r["doc_id"] for r in kept.select("doc_id").collect()}
+    assert not {i for i in ids if i >= 10**9}
+    assert len(ids) == docs.where("text rlike '[A-Za-z]'").select("doc_id").distinct().count()

@@ -26,6 +26,8 @@ from pyspark.sql import functions as F
 
 UNIT = 65536
 PAD = 10  # a text starts as a new line does
+#: Bounds of ``fit_bounds``, in bits per byte, and what a text of any length may need besides.
+SPREAD, LEAST_BITS, START_BITS = 2.5, 5.0, 64
 LETTER = regex.compile(r"\p{L}")
 
 
@@ -178,19 +180,67 @@ def code_lengths(model: PPMModel, texts: list[bytes], chunk: int = 1 << 18) -> n
 
 def predict(model: PPMModel | None, texts: list[str | None]) -> tuple[list[str], list[float]]:
     """``und`` and 0 for null, for a text with no letter and without any model."""
-    langs, scores = ["und"] * len(texts), [0.0] * len(texts)
+    return judge(model, texts)[:2]
+
+
+def judge(model: PPMModel | None, texts: list[str | None], bounds: dict[str, float] | None = None) -> tuple[list[str], list[float], list[bool]]:
+    """As ``predict``; and whether the text is coded as texts of its language are (see ``fit_bounds``)."""
+    langs, scores, known = ["und"] * len(texts), [0.0] * len(texts), [False] * len(texts)
     if model is None or not model.langs:
-        return langs, scores
+        return langs, scores, known
     live = [i for i, t in enumerate(texts) if t is not None and LETTER.search(t)]
     if not live:
-        return langs, scores
-    bits = code_lengths(model, [texts[i].encode("utf-8", "surrogatepass") for i in live])
+        return langs, scores, known
+    data = [texts[i].encode("utf-8", "surrogatepass") for i in live]
+    bits = code_lengths(model, data)
     best = bits.argmin(axis=1)  # ties: the first language in order of name
-    gap = (bits - bits.min(axis=1, keepdims=True)) / UNIT
+    least = bits.min(axis=1)
+    gap = (bits - least[:, None]) / UNIT
     share = 1.0 / np.exp2(-np.minimum(gap, 1000.0)).sum(axis=1)
     for row, i in enumerate(live):
         langs[i], scores[i] = model.langs[best[row]], float(share[row])
-    return langs, scores
+        known[i] = bool(least[row] / UNIT <= (bounds or {}).get(langs[i], 8.0) * len(data[row]) + START_BITS)
+    return langs, scores, known
+
+
+def fit_bounds(
+    docs: DataFrame, model: PPMModel | None, text: str = "text", lang: str = "lang", key: str = "doc_id", max_docs_per_lang: int = 2000
+) -> dict[str, float]:
+    """Most bits per byte of a text of each language, from the sample that ``train`` learns from.
+
+    The bound is ``SPREAD`` times the bits per byte of the language's training texts, and no
+    less than ``LEAST_BITS``, as the trees of a small sample code its own texts too well.
+    Texts that no tree has learned need about 8 bits and the escapes above that.
+    """
+    sample = labelled_sample(docs, text, lang, key, max_docs_per_lang)
+    if model is None or sample is None:
+        return {}
+    held = docs.sparkSession.sparkContext.broadcast(model)
+
+    def weigh(batches):
+        for pdf in batches:
+            data = [t.encode("utf-8", "surrogatepass") for t in pdf["t"]]
+            bits = code_lengths(held.value, data)
+            own = np.searchsorted(held.value.langs, pdf["l"].tolist())
+            yield pd.DataFrame({"l": pdf["l"], "bits": bits[np.arange(len(data)), own], "size": [len(t) for t in data]})
+
+    sums = sample.mapInPandas(weigh, "l string, bits long, size long").groupBy("l").agg(F.sum("bits").alias("b"), F.sum("size").alias("n"))
+    return {r["l"]: max(LEAST_BITS, SPREAD * r["b"] / UNIT / max(1, r["n"])) for r in sums.collect()}
+
+
+def labelled_sample(docs: DataFrame, text: str, lang: str, key: str, max_docs_per_lang: int) -> DataFrame | None:
+    """(l, t) of the rows that training learns from; None without a labelled row."""
+    rows = docs.select(
+        F.col(key).alias("k"), F.col(text).alias("t"), F.col(lang).alias("l")
+    ).where(F.col("l").isNotNull() & F.col("t").isNotNull())
+    sizes = {r["l"]: r["n"] for r in rows.groupBy("l").agg(F.count("*").alias("n")).collect()}
+    if not sizes:
+        return None
+    cut_at = F.create_map(
+        *[F.lit(x) for pair in ((k, min(1.0, max_docs_per_lang / n)) for k, n in sizes.items()) for x in pair]
+    )
+    draw = F.pmod(F.xxhash64(F.coalesce(F.col("k").cast("string"), F.lit("")), F.lit(7)), F.lit(1 << 20))
+    return rows.where(draw < cut_at[F.col("l")] * F.lit(1 << 20)).select("l", "t")
 
 
 def train(
@@ -209,17 +259,9 @@ def train(
     distributed; what reaches the driver is the bounded table of distinct
     windows of the sample.
     """
-    rows = docs.select(
-        F.col(key).alias("k"), F.col(text).alias("t"), F.col(lang).alias("l")
-    ).where(F.col("l").isNotNull() & F.col("t").isNotNull())
-    sizes = {r["l"]: r["n"] for r in rows.groupBy("l").agg(F.count("*").alias("n")).collect()}
-    if not sizes:
+    sample = labelled_sample(docs, text, lang, key, max_docs_per_lang)
+    if sample is None:
         return None
-    cut_at = F.create_map(
-        *[F.lit(x) for pair in ((k, min(1.0, max_docs_per_lang / n)) for k, n in sizes.items()) for x in pair]
-    )
-    draw = F.pmod(F.xxhash64(F.coalesce(F.col("k").cast("string"), F.lit("")), F.lit(7)), F.lit(1 << 20))
-    sample = rows.where(draw < cut_at[F.col("l")] * F.lit(1 << 20)).select("l", "t")
     width = max_order + 1
 
     def count(batches):
@@ -239,14 +281,15 @@ def train(
     return build_model(counts, max_order) if counts else None
 
 
-def predict_column(model: PPMModel | None, spark, text: str = "text") -> Column:
-    """Column expression: struct (lang_pred string, score double) for a text column."""
-    held = spark.sparkContext.broadcast(model)
+def predict_column(model: PPMModel | None, spark, text: str = "text", bounds: dict[str, float] | None = None) -> Column:
+    """Column expression: struct (lang_pred string, score double, known boolean) for a text column."""
+    held = spark.sparkContext.broadcast((model, bounds))
 
-    @F.pandas_udf("lang_pred string, score double")
+    @F.pandas_udf("lang_pred string, score double, known boolean")
     def ppm(texts: pd.Series) -> pd.DataFrame:
-        langs, scores = predict(held.value, [t if isinstance(t, str) else None for t in texts])
-        return pd.DataFrame({"lang_pred": langs, "score": scores})
+        own, limits = held.value
+        langs, scores, known = judge(own, [t if isinstance(t, str) else None for t in texts], limits)
+        return pd.DataFrame({"lang_pred": langs, "score": scores, "known": known})
 
     # not evaluated twice where a filter and a projection use it
     return ppm.asNondeterministic()(F.col(text))

@@ -1,14 +1,19 @@
 """Byte-level BPE by a global shuffle of distinct words.
 
-Pre-tokens of all texts are reduced to distinct words before anything is shuffled and
-each word that two or more tasks have found is encoded once, anywhere in the cluster. The
-ids are joined back to the positions of the pre-tokens: by broadcast while the table of
-such words keeps within a checked number of bytes (some 40 a word), so that positions
-never leave their row, and a word that is not in the table, which can only be one that a
-single task has, is encoded where it stands. Beyond that size the frequent words stay broadcast and
-the pre-tokens of all others are exploded with their positions and joined by a shuffle
-on the word; no hot word is left for that shuffle. Decoding joins ids to the token-byte
-table.
+One path, whatever the size of the table:
+
+1. Tasks explode their texts into pre-tokens with positions, a run of about
+   ``RUN_CHARS`` characters at a time. A run keeps its distinct words once, numbered by
+   how often it has them, and each text as the numbers in order of position. Words are
+   dealt to ``parts`` parts by a hash; what leaves the run is one packed block of words for
+   each part, and one packed block of positions.
+2. A part meets the blocks of all runs, so every distinct word is in one part only and is
+   encoded once. It answers each block with the ids of its words.
+3. The ids are joined back to their run by its name, each position takes the ids of its
+   word, and texts are cut out again. Decoding joins ids to the token-byte table.
+
+Nothing is broadcast but the vocabulary, and no word is hot: a run sends a word once, so a
+part's rows are one block a run. All shuffled blocks are compressed.
 """
 
 from __future__ import annotations
@@ -16,21 +21,28 @@ from __future__ import annotations
 import base64
 import hashlib
 import heapq
-from collections import Counter
-from collections.abc import Iterator
+import uuid
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 import xxhash
+import zstandard
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructField, StructType
 
-from tuplerank.llm.common import blank_pieces, lookup_join, new_folder, runs, split_words, take_runs
+from tuplerank.llm.common import blank_pieces, cut, split_words, take_runs
 
-BROADCAST_BYTES = 128 << 20
-FLUSH_WORDS = 400_000
+#: Characters of a run; a longer text is a run of its own.
+RUN_CHARS = 1 << 24
+#: Patterns of which no match crosses a blank that is followed by another character than white space.
+BLANK_LED = (
+    r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+",
+    r"'(?:[sdmt]|ll|ve|re)| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+",
+)
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -101,14 +113,17 @@ def _ranks(path: str) -> dict[bytes, int]:
 class PreTokens:
     """Pre-tokens of texts, found once for each distinct blank-separated piece.
 
-    No match of the pattern family crosses a blank that is followed by a character
-    other than white space, so a text may be cut before every such blank. Texts
-    with a blank before white space or at their end are matched whole.
+    With a pattern of ``BLANK_LED`` a text may be cut before every blank that is followed by
+    a character other than white space. Texts with a blank before white space or at their
+    end are matched whole, and so is every text under any other pattern.
     """
 
     def __init__(self, pattern: str):
-        self.find = regex.compile(pattern).findall
-        self.whole = regex.compile(r" (?:\s|$)").search
+        self.find = regex.compile(pattern).findall if not regex.compile(pattern).groups else None
+        if self.find is None:
+            found = regex.compile(pattern).finditer
+            self.find = lambda text: [m.group() for m in found(text)]
+        self.whole = regex.compile(r" (?:\s|$)").search if pattern in BLANK_LED else bool
 
     def parted(self, texts: list[str | None]) -> tuple[list[str | None], dict[int, str]]:
         """The texts to be cut, with None in place of those (by number) to be matched whole."""
@@ -125,228 +140,231 @@ def inner_and_first(n: int, index: np.ndarray, offsets: np.ndarray) -> tuple[np.
     return inner, index[offsets[:-1]]
 
 
-def distinct_words(docs: DataFrame, pattern: str, text: str = "text") -> DataFrame:
-    """(word, n): every distinct pre-token, and in how many partial sets it was found.
-
-    Partial sets are what a task gathers before it hands its words on, so only distinct
-    words are shuffled.
-    """
-
-    def gather(batches):
-        tool, pieces, words = PreTokens(pattern), set(), set()
-
-        def flush():
-            # pieces after a blank stay independent when strung together
-            words.update(tool.find("".join([" " + p for p in pieces])))
-            out = pd.DataFrame({"word": pd.Series(list(words), dtype=object)})
-            pieces.clear()
-            words.clear()
-            return out
-
-        for run in runs(pdf["t"] for pdf in batches):
-            cut_up, whole = tool.parted(run)
-            unique, index, offsets = blank_pieces(cut_up)
-            inner, first = inner_and_first(len(unique), index, offsets)
-            pieces.update(unique.filter(pa.array(inner)).to_pylist())
-            for p in unique.take(pa.array(np.unique(first))).to_pylist():
-                words.update(tool.find(p))
-            for t in whole.values():
-                words.update(tool.find(t))
-            if len(pieces) + len(words) > FLUSH_WORDS:
-                yield flush()
-        yield flush()
-
-    return (
-        docs.select(F.col(text).alias("t"))
-        .mapInPandas(gather, "word string")
-        .groupBy("word").agg(F.count("*").alias("n"))
-    )
-
+def _words_a_piece(run: list[str]) -> np.ndarray:
+    """Number of words of each piece: the first word of every piece, and no other, begins with a blank."""
+    starts = np.flatnonzero(np.fromiter((w[0] == " " for w in run), bool, len(run)))
+    return np.diff(np.append(starts, len(run)))
 
-def encode_words(words: DataFrame, path: str) -> DataFrame:
-    """(word, h, ids) of a table of distinct words: 128-bit hash, and ids as packed 32-bit words."""
 
-    @F.pandas_udf("h binary, ids binary")
-    def bpe(ws: pd.Series) -> pd.DataFrame:
-        ranks, data = _ranks(path), [w.encode("utf-8", "surrogatepass") for w in ws]
-        return pd.DataFrame({"h": [xxhash.xxh3_128_digest(w) for w in data], "ids": [_pack(merge_word(w, ranks)) for w in data]})
+def number_words(texts: list[str | None], tool: PreTokens) -> tuple[pa.Array, np.ndarray, np.ndarray]:
+    """(distinct words, word number of every position of all texts, positions of each text).
 
-    return words.select("word", bpe(F.col("word")).alias("c")).select("word", "c.h", "c.ids")
+    Numbers fall with frequency; null and empty texts have no position.
+    """
+    cut_up, whole = tool.parted(texts)
+    unique, index, offsets = blank_pieces(cut_up)
+    inner, first = inner_and_first(len(unique), index, offsets)
+    # strings: inner pieces after a blank, then first pieces, then whole texts
+    run = tool.find("".join([" " + p for p in unique.filter(pa.array(inner)).to_pylist()]))
+    lone = [tool.find(s) for s in [*unique.take(pa.array(first)).to_pylist(), *whole.values()]]
+    counts = np.concatenate([_words_a_piece(run), np.fromiter(map(len, lone), np.int64, len(lone))])
+    words = pa.array(run + [w for ws in lone for w in ws], pa.string()).dictionary_encode()
+    n = int(inner.sum())
+    assert n + len(lone) == len(counts)
+    index = (np.cumsum(inner) - 1)[index]
+    index[offsets[:-1]] = n + np.arange(len(first))
+    index[offsets[list(whole)]] = n + len(first) + np.arange(len(whole))
+    codes = words.indices.to_numpy().astype(np.int32)
+    at, stop = take_runs(codes, np.cumsum(counts) - counts, counts, index)
+    often = np.bincount(at, minlength=len(words.dictionary))
+    order = np.argsort(-often, kind="stable")
+    order = order[: int((often > 0).sum())]
+    number = np.zeros(len(often), np.int32)
+    number[order] = np.arange(len(order), dtype=np.int32)
+    edge = np.concatenate([[0], stop])[offsets]
+    return words.dictionary.take(pa.array(order)), number[at], np.diff(edge)
+
+
+def squeeze(*arrays: np.ndarray | bytes) -> bytes:
+    """Arrays of unsigned numbers (as byte planes) and bytes in one compressed block."""
+    parts = []
+    for a in arrays:
+        if isinstance(a, np.ndarray):
+            planes = np.ascontiguousarray(a.astype("<u4").view(np.uint8).reshape(-1, 4).T)
+            a = planes.tobytes()
+        parts += [len(a).to_bytes(8, "little"), a]
+    return zstandard.ZstdCompressor(level=3).compress(b"".join(parts))
+
+
+def unsqueeze(block: bytes, kinds: str) -> list:
+    """What ``squeeze`` was given: ``n`` for numbers, ``b`` for bytes."""
+    data, at, out = memoryview(zstandard.ZstdDecompressor().decompress(block)), 0, []
+    for kind in kinds:
+        size = int.from_bytes(data[at : at + 8], "little")
+        part = data[at + 8 : at + 8 + size]
+        at += 8 + size
+        if kind == "n":
+            part = np.ascontiguousarray(np.frombuffer(part, np.uint8).reshape(4, -1).T).view("<u4").ravel().astype(np.int64)
+        out.append(part)
+    return out
+
+
+def _run_rows(table: pa.Table, tool: PreTokens, parts: int) -> pa.RecordBatch:
+    """Blocks of one run: words by part (kind: the part), positions (-1), rows in order (-2)."""
+    name = uuid.uuid4().hex
+    words, at, sizes = number_words(table.column("t").to_pylist(), tool)
+    words = words.cast(pa.binary())
+    part = np.fromiter((xxhash.xxh3_64_intdigest(w) % parts for w in words.to_pylist()), np.int64, len(words))
+    order = np.argsort(part, kind="stable")
+    words, used = words.take(pa.array(order)), np.unique(part)
+    edge = np.append(np.searchsorted(part[order], used), len(order))
+    start = np.frombuffer(words.buffers()[1], "<i4", len(words) + 1, 4 * words.offset) if len(words) else np.zeros(1, "<i4")
+    text = words.buffers()[2].to_pybytes() if len(words) and words.buffers()[2] else b""
+    blocks = [squeeze(np.diff(start[a : b + 1]), text[start[a] : start[b]]) for a, b in zip(edge, edge[1:])]
+    n, rows = len(blocks) + 1, len(table)
+    payload = table.drop_columns(["t"])
+    columns = [
+        pa.array([name] * (n + rows), pa.string()),
+        pa.array([*used.tolist(), -1, *[-2] * rows], pa.int32()),
+        pa.array([0] * n + list(range(rows)), pa.int64()),
+        pa.array([*blocks, squeeze(part, at, sizes), *[None] * rows], pa.binary()),
+    ]
+    for c in payload.columns:
+        columns.append(pa.concat_arrays([pa.nulls(n, c.type), *c.chunks]))
+    return pa.RecordBatch.from_arrays(columns, ["run", "kind", "ord", "data", *payload.column_names])
+
+
+def _blocks(rows: DataFrame, pattern: str, parts: int) -> DataFrame:
+    """(run, kind, ord, data, payload columns) of ``rows`` (t, payload columns)."""
+
+    def explode(batches):
+        tool, held, chars = PreTokens(pattern), [], 0
+        for batch in batches:
+            held.append(batch)
+            chars += pc.sum(pc.utf8_length(batch.column("t"))).as_py() or 0
+            if chars >= RUN_CHARS:
+                yield _run_rows(pa.Table.from_batches(held), tool, parts)
+                held, chars = [], 0
+        if any(map(len, held)):
+            yield _run_rows(pa.Table.from_batches(held), tool, parts)
+
+    payload = [StructField(f.name, f.dataType, True) for f in rows.schema if f.name != "t"]
+    head = StructType.fromDDL("run string, kind int, ord long, data binary")
+    return rows.mapInArrow(explode, StructType([*head.fields, *payload]))
+
+
+def _encode_part(path: str):
+    """Function of one part's blocks: every distinct word meets the merges once."""
+
+    def encode_blocks(pdf: pd.DataFrame) -> pd.DataFrame:
+        ranks, known, out = _ranks(path), {}, []
+        for block in pdf["data"]:
+            size, text = unsqueeze(block, "nb")
+            edge = np.concatenate([[0], np.cumsum(size)]).tolist()
+            found = []
+            for a, b in zip(edge, edge[1:]):
+                w = bytes(text[a:b])
+                ids = known.get(w)
+                if ids is None:
+                    ids = known[w] = _pack(merge_word(w, ranks))
+                found.append(ids)
+            length = np.fromiter(map(len, found), np.int64, len(found)) // 4
+            out.append(squeeze(length, np.frombuffer(b"".join(found), "<u4")))
+        return pd.DataFrame({"run": pdf["run"], "kind": pdf["kind"], "ord": 0, "data": out})
+
+    return encode_blocks
+
+
+def _assemble(path: str, finish, value: pa.DataType):
+    """Function of one run's rows: ids of words to positions, positions to texts."""
+
+    def assemble(table: pa.Table) -> pa.Table:
+        kind = table.column("kind").to_numpy()
+        data = table.column("data")
+        (shape,) = np.flatnonzero(kind == -1)
+        part, at, sizes = unsqueeze(data[int(shape)].as_py(), "nnn")
+        size, start = np.zeros(len(part), np.int64), np.zeros(len(part), np.int64)
+        ids, base, seen = [], 0, 0
+        for row in np.flatnonzero(kind >= 0).tolist():
+            length, block = unsqueeze(data[row].as_py(), "nn")
+            mine = np.flatnonzero(part == kind[row])
+            assert len(mine) == len(length)
+            size[mine], start[mine] = length, base + np.cumsum(length) - length
+            ids.append(block.astype("<u4"))
+            base, seen = base + len(block), seen + len(mine)
+        if seen != len(part):
+            raise ValueError("a block of words of this run is missing")
+        whole = np.concatenate(ids) if ids else np.empty(0, "<u4")
+        texts = split_words(*take_runs(whole, start, size, at), np.concatenate([[0], np.cumsum(sizes)]))
+        rows = np.flatnonzero(kind == -2)
+        order = table.column("ord").to_numpy()[rows]
+        done = pa.array([finish(texts[i], path) for i in order.tolist()], value)
+        payload = table.drop_columns(["run", "kind", "ord", "data"]).take(pa.array(rows))
+        return payload.append_column("out", done)
+
+    return assemble
 
 
 def _pack(ids) -> bytes:
     return np.asarray(ids, dtype="<i4").tobytes()
 
 
-class WordTable:
-    """Words' ids under 128-bit hashes, as sorted arrays and one run of packed ids."""
-
-    def __init__(self, hashes: list[bytes], packed: list[bytes]):
-        keys = np.frombuffer(b"".join(hashes), "<u8").reshape(-1, 2)
-        order = np.argsort(keys[:, 0], kind="stable")
-        # words that share half a hash (none, as good as always) are encoded where they stand
-        same = np.zeros(len(order), bool)
-        same[1:] = keys[order[1:], 0] == keys[order[:-1], 0]
-        same[:-1] |= same[1:]
-        order = order[~same]
-        self.keys, self.check = keys[order, 0].copy(), keys[order, 1].copy()
-        parts = [packed[i] for i in order]
-        self.size = np.fromiter(map(len, parts), np.int64, len(parts)) // 4
-        self.start = np.cumsum(self.size) - self.size
-        self.ids = np.frombuffer(b"".join(parts), "<u4")
-
-    def find(self, words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Place of each word in the table, and whether it is there."""
-        if not len(self.keys) or not words:
-            return np.zeros(len(words), np.int64), np.zeros(len(words), bool)
-        h = np.frombuffer(b"".join(map(xxhash.xxh3_128_digest, words)), "<u8").reshape(-1, 2)
-        at = np.minimum(np.searchsorted(self.keys, h[:, 0]), len(self.keys) - 1)
-        return at, (self.keys[at] == h[:, 0]) & (self.check[at] == h[:, 1])
-
-
-class Encoder:
-    """Assembles runs of texts: texts of pieces, pieces of words, words' ids from the table."""
-
-    def __init__(self, table: WordTable, path: str, pattern: str):
-        self.table, self.ranks, self.tool = table, _ranks(path), PreTokens(pattern)
-
-    def missing(self, words: list[str]) -> set[str]:
-        """Words that the table does not have."""
-        _, hit = self.table.find([w.encode("utf-8", "surrogatepass") for w in words])
-        return {w for w, ok in zip(words, hit.tolist()) if not ok}
-
-    def word_ids(self, words: list[str], given: dict[str, bytes] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """(ids, start, size) of distinct words; unknown ones from ``given`` or merged here."""
-        data, t = [w.encode("utf-8", "surrogatepass") for w in words], self.table
-        at, hit = t.find(data)
-        rest = np.flatnonzero(~hit).tolist()
-        own = [_pack(merge_word(data[i], self.ranks)) if given is None else given[words[i]] for i in rest]
-        start, size = (t.start[at], t.size[at]) if len(t.start) else (np.zeros_like(at), np.zeros_like(at))
-        fresh = np.fromiter(map(len, own), np.int64, len(own)) // 4
-        start[rest], size[rest] = len(t.ids) + np.cumsum(fresh) - fresh, fresh
-        extra = np.frombuffer(b"".join(own), "<u4")
-        ids, stop = take_runs(np.concatenate([t.ids, extra]) if len(extra) else t.ids, start, size, np.arange(len(words)))
-        return ids, stop - size, size
-
-    def texts(self, texts: list[str | None], given: dict[str, bytes] | None = None) -> list[bytes]:
-        """Packed ids of whole texts."""
-        cut_up, whole = self.tool.parted(texts)
-        unique, index, offsets = blank_pieces(cut_up)
-        inner, first = inner_and_first(len(unique), index, offsets)
-        find = self.tool.find
-        # strings: inner pieces after a blank, then first pieces, then whole texts
-        run = find("".join([" " + p for p in unique.filter(pa.array(inner)).to_pylist()]))
-        lone = [find(s) for s in [*unique.take(pa.array(first)).to_pylist(), *whole.values()]]
-        counts = np.concatenate([_words_a_piece(run), np.fromiter(map(len, lone), np.int64, len(lone))])
-        words = pa.array(run + [w for ws in lone for w in ws], pa.string()).dictionary_encode()
-        ids, start, size = self.word_ids(words.dictionary.to_pylist(), given)
-        data, stop = take_runs(ids, start, size, words.indices.to_numpy().astype(np.int64))
-        # ids of the strings, each a run of words
-        edge = np.concatenate([[0], stop])[np.concatenate([[0], np.cumsum(counts)])]
-        begin, length = edge[:-1], np.diff(edge)
-        number = np.cumsum(inner) - 1
-        n = int(inner.sum())
-        assert n + len(lone) == len(counts)
-        index = number[index]
-        index[offsets[:-1]] = n + np.arange(len(first))
-        out = split_words(*take_runs(data, begin, length, index), offsets)
-        for j, i in enumerate(whole):
-            k = n + len(first) + j
-            out[i] = data[begin[k] : begin[k] + length[k]].astype("<u4").tobytes()
-        return out
-
-
-def _words_a_piece(run: list[str]) -> np.ndarray:
-    """Number of words of each piece: the first word of every piece, and no other, begins with a blank."""
-    starts = np.flatnonzero(np.fromiter((w[0] == " " for w in run), bool, len(run)))
-    return np.diff(np.append(starts, len(run)))
-
-
 def as_array(packed: bytes, path: str):
     """The ids themselves."""
     return np.frombuffer(packed, "<i4")
 
 
+#: Arrow types of what ``finish`` may return, by Spark's name.
+VALUES = {"array<int>": pa.list_(pa.int32()), "binary": pa.binary(), "long": pa.int64(), "string": pa.string()}
+
+
 def encode(
     docs: DataFrame,
     path: str,
     pattern: str,
     text: str = "text",
     out: str = "ids",
-    broadcast_bytes: int = BROADCAST_BYTES,
+    keep: list[str] | None = None,
+    parts: int | None = None,
     finish=as_array,
     kind: str = "array<int>",
 ) -> DataFrame:
-    """``docs`` with the ids of every whole text in column ``out`` (array<int>).
+    """Columns ``keep`` of ``docs`` (default: all) with the ids of every whole text in ``out``.
 
     ``finish(packed ids, path)`` may turn the ids into another value of type ``kind``
-    in the same worker, so that they need not travel.
+    in the same worker, so that they need not travel. ``parts`` is the number of parts
+    that words are dealt to (default: the session's shuffle partitions); a part's words
+    must fit a worker.
 
-    Null and empty texts have no ids. Repeated rows are encoded alike; columns of
-    ``docs`` other than ``text`` pass through (names beginning with ``__bpe_`` are
-    reserved). ``broadcast_bytes`` bounds the table that is joined by broadcast.
+    Null and empty texts have no ids. Repeated rows are encoded alike and all returned.
+    Kept columns travel under names of their own, so no name can clash; a column named
+    ``out`` is replaced. An empty table stays empty.
     """
     spark = docs.sparkSession
-    folder = new_folder(spark, "words")
-    distinct_words(docs, pattern, text).write.parquet(folder)
-    words = spark.read.parquet(folder)
-    # bytes a word takes in the broadcast table, from above: hash, offset, at most an id per byte
-    cost = 24 + 4 * F.octet_length("word")
-    level = F.floor(F.log2("n"))
-    sizes = words.where("n > 1").groupBy(level.alias("e")).agg(F.sum(cost).alias("s")).orderBy(F.desc("e")).collect()
-    used, least = 0, None
-    for r in sizes:  # at most 64 levels
-        if used + r["s"] > broadcast_bytes:
-            break
-        used, least = used + r["s"], r["e"]
-    whole = least is not None and len(sizes) and least == sizes[-1]["e"] or not sizes
-    common = F.lit(False) if least is None else (level >= F.lit(least)) & (F.col("n") > 1)
-    head = encode_words(words.where(common), path).select("h", "ids").toArrow()
-    held = spark.sparkContext.broadcast(WordTable(head["h"].to_pylist(), head["ids"].to_pylist()))
-
-    if whole:
-
-        @F.pandas_udf(kind)
-        def assemble(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
-            tool = Encoder(held.value, path, pattern)
-            for run in runs(batches):
-                yield pd.Series([finish(x, path) for x in tool.texts(run)], dtype=object)
-
-        return docs.withColumn(out, assemble.asNondeterministic()(F.col(text)))
-
-    # More repeated words than may be broadcast: explode the others and join them by word.
-    @F.pandas_udf("array<struct<pos:int,word:string>>")
-    def others(texts: pd.Series) -> pd.Series:
-        find, tool, done = regex.compile(pattern).findall, Encoder(held.value, path, pattern), []
-        for t in texts:
-            tokens = find(t) if isinstance(t, str) else []
-            rare = tool.missing(list(set(tokens)))
-            done.append([{"pos": i, "word": w} for i, w in enumerate(tokens) if w in rare])
-        return pd.Series(done)
-
-    tagged = docs.withColumn("__bpe_row", F.xxhash64(F.sha2(F.col(text), 256), F.col(text)))
-    spread = (
-        tagged.select("__bpe_row", F.explode(others(F.col(text))).alias("p"))
-        .select("__bpe_row", "p.pos", "p.word").distinct()  # copies of a text count once
+    keep = [c for c in (docs.columns if keep is None else keep) if c != out]
+    parts = parts or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    rows = docs.select(docs[f"`{text}`"].alias("t"), *[docs[f"`{c}`"].alias(f"c{i}") for i, c in enumerate(keep)])
+    blocks = cut(_blocks(rows, pattern, parts))
+    payload = [F.lit(None).cast(f.dataType).alias(f.name) for f in blocks.schema.fields[4:]]
+    coded = (
+        blocks.where("kind >= 0").select("run", "kind", "data").groupBy("kind")
+        .applyInPandas(_encode_part(path), "run string, kind int, ord long, data binary")
+        .select("*", *payload)
     )
-    rare = encode_words(words.where(~common), path).select("word", "ids")
-    back = (
-        spread.join(rare, "word").groupBy("__bpe_row")
-        .agg(F.sort_array(F.collect_list(F.struct("pos", "ids"))).alias("__bpe_rare"))
+    schema = StructType([*blocks.schema.fields[4:], *StructType.fromDDL(f"out {kind}").fields])
+    done = (
+        blocks.where("kind < 0").unionByName(coded).groupBy("run")
+        .applyInArrow(_assemble(path, finish, VALUES[kind]), schema)
     )
+    return done.toDF(*keep, out)
+
 
-    @F.pandas_udf(kind)
-    def assemble_all(texts: pd.Series, rare_ids: pd.Series) -> pd.Series:
-        find, tool, done = regex.compile(pattern).findall, Encoder(held.value, path, pattern), []
-        for t, more in zip(texts, rare_ids):
-            tokens = find(t) if isinstance(t, str) else []
-            given = {tokens[r["pos"]]: bytes(r["ids"]) for r in (more if more is not None else [])}
-            done.append(finish(tool.texts([t], given)[0] if tokens else b"", path))
-        return pd.Series(done, dtype=object)
-
-    counts = tagged.groupBy("__bpe_row").agg(F.count("*").alias("n"))
-    joined = lookup_join(tagged, back, "__bpe_row", counts, docs.count())
-    return joined.withColumn(out, assemble_all(F.col(text), F.col("__bpe_rare"))).select(*docs.columns, out)
+def decode_table(coded: DataFrame, path: str, key: str, ids: str = "ids", out: str = "decoded") -> DataFrame:
+    """(key, bytes) of a table of id arrays (unique ``key``): ids exploded with positions, joined to
+    the token-byte table, put together again by position.
+
+    The vocabulary is the bounded side and is broadcast. Rows without ids have empty bytes
+    (null ids: null); an id that the vocabulary lacks makes the row null.
+    """
+    table = coded.sparkSession.createDataFrame([(n, t) for t, n in _ranks(path).items()], "id int, b binary")
+    flat = coded.select(F.col(key).alias("k"), F.posexplode_outer(ids).alias("pos", "id"), F.col(ids).isNull().alias("none"))
+    met = flat.join(F.broadcast(table), "id", "left")
+    bad = F.max(F.col("none") | (F.col("id").isNotNull() & F.col("b").isNull()))
+    parts = F.sort_array(F.collect_list(F.when(F.col("pos").isNotNull(), F.struct("pos", F.hex("b").alias("h")))))
+    whole = F.unhex(F.array_join(F.transform(parts, lambda x: x["h"]), ""))
+    return met.groupBy("k").agg(whole.alias("w"), bad.alias("bad")).select(
+        F.col("k").alias(key), F.when(~F.col("bad"), F.col("w")).alias(out)
+    )
 
 
 def decode(packed: bytes, path: str) -> bytes:

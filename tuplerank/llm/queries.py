@@ -71,7 +71,7 @@ def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     path = vocabulary("byte_bpe_multi_50k.tiktoken")
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    coded = bpe.encode(docs, path, pretoken_pattern(), out="d", finish=bpe.digests, kind="binary")
+    coded = bpe.encode(docs, path, pretoken_pattern(), out="d", keep=["doc_id"], finish=bpe.digests, kind="binary")
     part = lambda a, n: F.lower(F.hex(F.substring("d", a, n)))
     return coded.select(
         "doc_id", F.conv(part(1, 8), 16, 10).cast("long").alias("n_tokens"),

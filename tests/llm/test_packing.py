@@ -16,7 +16,6 @@ tokenizers = pytest.importorskip("tokenizers")
 @cache
 def reference():
     tool = tokenizers.Tokenizer.from_file(vocabulary("word_bpe_49k.json"))
-    tool.encode_special_tokens = True
     return tool
 
 
@@ -39,6 +38,24 @@ def test_words_are_independent():
     assert tool.encode([None, ""]) == [b"", b""] and tool.encode([]) == []
 
 
+def test_added_tokens():
+    text = "hello <|endoftext|> world"
+    own = tokenizers.Tokenizer.from_file(vocabulary("word_bpe_49k.json"))
+    assert np.frombuffer(TOOL.encode([text])[0], "<u4").tolist() == [3306, 49407, 1002]
+    own.encode_special_tokens = True
+    tool = packing.TokenBytes(vocabulary("word_bpe_49k.json"), special_as_text=True)
+    assert np.frombuffer(tool.encode([text])[0], "<u4").tolist() == own.encode(text, add_special_tokens=False).ids
+
+
+def test_other_vocabularies_are_encoded_whole():
+    path = vocabulary("byte_bpe_50k.json")
+    own = tokenizers.Tokenizer.from_file(path)
+    tool = packing.TokenBytes(path)
+    assert not tool.wordwise and TOOL.wordwise
+    got = [np.frombuffer(x, "<u4").tolist() for x in tool.encode(TEXTS)]
+    assert got == [own.encode(t, add_special_tokens=False).ids for t in TEXTS]
+
+
 def optimum(sizes, room):
     """Least number of bins by exhaustive search."""
     best = len(sizes)
@@ -114,6 +131,25 @@ def test_exchange_rounds(spark):
     assert used <= 1.08 * packing.lower_bound(np.array([x for _, x in rows]), 100)
 
 
+def test_equal_rows_do_not_share_a_group(spark):
+    from pyspark.sql import functions as F
+
+    df = spark.range(18000, numPartitions=4).select(F.when(F.col("id") < 9000, 7).otherwise(F.col("id")).alias("k"), F.lit(30).cast("long").alias("length"))
+    got = packing.pack(df, room=100, per_group=4000)
+    sizes = got.groupBy("group_id").count().collect()
+    assert max(r["count"] for r in sizes) < 5000
+    assert got.count() == 18000 and check(got.collect(), 100) <= 6010
+
+
+def test_certificates_and_clashing_names(spark):
+    rows = [(i, 60, "a", "b", 1, 2, 3) for i in range(10)] + [(i, 40, "a", "b", 1, 2, 3) for i in range(10)]
+    df = spark.createDataFrame(rows, "k long, length int, g string, bin string, fill int, gap int, offset int")
+    got = packing.pack(df, room=100)
+    assert got.columns == ["k", "length", "g", "bin", "fill", "gap", "sequence_id", "offset", "group_id", "bound_gap"]
+    got = got.collect()
+    assert check(got, 100) == 10 and {r["bound_gap"] for r in got} == {0} and {r["g"] for r in got} == {"a"}
+
+
 def test_empty(spark):
     docs = spark.createDataFrame([], "doc_id long, text string")
     pieces = packing.token_pieces(docs, vocabulary("word_bpe_49k.json"))

@@ -9,6 +9,7 @@ are dealt anew to fewer groups and packed again, until nothing is gained.
 
 from __future__ import annotations
 
+import json
 import re
 import zlib
 from collections.abc import Iterator
@@ -20,6 +21,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from tuplerank.llm.common import blank_pieces, cut, runs, split_words, take_runs
 
@@ -82,7 +84,10 @@ def best_fit_decreasing(sizes: np.ndarray, room: int) -> tuple[np.ndarray, np.nd
 
 
 def pack_groups(pieces: DataFrame, room: int) -> DataFrame:
-    """Pack every group of ``pieces`` (columns g, length, ...): adds bin, offset, certified."""
+    """Pack every group of ``pieces`` (g, length, further columns): adds bin, offset, fill, gap.
+
+    ``gap`` is the number of bins above the group's lower bound; 0 certifies the group.
+    """
 
     def pack(pdf: pd.DataFrame) -> pd.DataFrame:
         sizes = pdf["length"].to_numpy()
@@ -91,19 +96,8 @@ def pack_groups(pieces: DataFrame, room: int) -> DataFrame:
         short = len(fill) - lower_bound(sizes, room)
         return pdf.assign(bin=bins, offset=offsets, fill=fill[bins], gap=short)
 
-    schema = pieces.schema.simpleString()[7:-1] + ",bin:bigint,offset:bigint,fill:bigint,gap:bigint"
-    return pieces.groupBy("g").applyInPandas(pack, ", ".join(c.replace(":", " ", 1) for c in _split(schema)))
-
-
-def _split(text: str) -> list[str]:
-    """Top-level commas of a simple schema string."""
-    out, depth, at = [], 0, 0
-    for i, c in enumerate(text):
-        depth += (c in "<(") - (c in ">)")
-        if c == "," and not depth:
-            out.append(text[at:i])
-            at = i + 1
-    return [*out, text[at:]]
+    extra = StructType.fromDDL("bin long, offset long, fill long, gap long")
+    return pieces.groupBy("g").applyInPandas(pack, StructType([*pieces.schema.fields, *extra.fields]))
 
 
 def pack(
@@ -113,36 +107,48 @@ def pack(
     per_group: int = 4000,
     rounds: int = 4,
 ) -> DataFrame:
-    """Every row of ``pieces`` with sequence_id and offset, sequences gapless from 0.
+    """Every row of ``pieces`` with sequence_id, offset, group_id and bound_gap.
+
+    Offsets are gapless from 0 in each sequence. ``bound_gap`` tells how many sequences
+    the row's group of its last round has above the least number that any packing of
+    that group needs; 0 is a certificate.
 
     Lengths must be 1 to ``room``. An empty table stays empty. Repeated rows are
-    pieces of their own. Groups hold about ``per_group`` pieces whatever the size
-    of the table, so no task grows with it. A round re-deals the bins with free room
-    of groups whose bound is not met (and bins at most half full of the others); it
-    stops when the total length proves that nothing more can be gained.
+    pieces of their own and are dealt like any other: rows go to groups by their number in
+    the materialised table, so groups hold about ``per_group`` pieces whatever the size
+    of the table or the number of equal rows. Ties (equal lengths) are taken in the
+    group's row order. Columns of ``pieces`` travel under names of their own, so none can
+    clash; columns named as the four new ones are replaced. A round re-deals the
+    bins with free room of groups whose bound is not met (and bins at most half full
+    of the others); it stops when the total length proves that nothing more can be
+    gained.
     """
-    total = pieces.count()
-    groups = max(1, -(-total // per_group))
-    order = [c for c in pieces.columns]
-    deal = F.pmod(F.xxhash64(*[F.col(c) for c in order]), F.lit(groups))
-    todo = pieces.withColumn("g", deal)
+    added = ["sequence_id", "offset", "group_id", "bound_gap"]
+    names = [c for c in pieces.columns if c not in added]
+    own = [f"c{i}" for i in range(len(names))]
+    rows = cut(pieces.select(F.col(f"`{length}`").cast("long").alias("length"), *[F.col(f"`{c}`").alias(n) for c, n in zip(names, own)]))
+    total = rows.count()
+
+    def dealt(df: DataFrame, at: int, groups: int) -> DataFrame:
+        return df.select("length", *own, F.pmod(F.xxhash64(F.lit(at), F.monotonically_increasing_id()), F.lit(groups)).alias("g"))
+
+    todo = dealt(rows, -1, max(1, -(-total // per_group)))
     done: DataFrame | None = None
     for at in range(rounds):
         packed = cut(pack_groups(todo, room))
         # of a certified group only a bin that is at most half full may still find company
         again = (F.col("fill") < room) & ((F.col("gap") > 0) | (2 * F.col("fill") <= room))
         stats = packed.where(again).agg(F.count("*"), F.sum("length"), F.count_distinct("g", "bin"), F.count_distinct("g")).first()
-        rows, mass, bins, met = stats[0], stats[1] or 0, stats[2], stats[3]
-        last = at == rounds - 1 or rows == 0 or met <= 1 or -(-mass // room) >= bins
-        tagged = packed.withColumn("sequence_id", F.lit(at << 58) + F.col("g") * (1 << 24) + F.col("bin"))
-        keep = tagged if last else tagged.where(~again)
-        keep = keep.select(*order, "sequence_id", "offset")
-        done = keep if done is None else done.unionByName(keep)
+        left, mass, bins, met = stats[0], stats[1] or 0, stats[2], stats[3]
+        last = at == rounds - 1 or left == 0 or met <= 1 or -(-mass // room) >= bins
+        group = F.lit(at << 58) + F.col("g") * (1 << 24)
+        kept = packed if last else packed.where(~again)
+        kept = kept.select(*own, (group + F.col("bin")).alias("sequence_id"), "offset", group.alias("group_id"), F.col("gap").alias("bound_gap"))
+        done = kept if done is None else done.unionByName(kept)
         if last:
             break
-        fewer = max(1, -(-rows // (per_group * 8)))
-        todo = packed.where(again).select(*order).withColumn("g", F.pmod(F.xxhash64(F.lit(at), *[F.col(c) for c in order]), F.lit(fewer)))
-    return done
+        todo = dealt(packed.where(again), at, max(1, -(-left // (per_group * 8))))
+    return done.toDF(*names, *added)
 
 
 #: Words in one call of the tokenizer; longer calls gain nothing.
@@ -152,19 +158,28 @@ CALL_WORDS = 8192
 class TokenBytes:
     """Token ids of texts as little-endian 32-bit words; a run of texts encodes a word once.
 
-    The vocabulary's normaliser and pre-tokeniser never join what white space parts, so a
-    text's ids are those of its words in turn. The distinct words of a run, joined by line
-    ends, are encoded in long calls, and a token's character offset tells its word. Words of
-    printable ASCII take a shorter way to the same ids: there the normaliser only
-    lower-cases, so they are cut by the vocabulary's pattern here and each distinct part meets
-    the merges once.
+    That holds for vocabularies whose normaliser and pre-tokeniser never join what white
+    space parts and drop the white space (``WORDWISE``, compared at load): a text's ids are
+    those of its words in turn. The distinct words of a run, joined by line ends, are encoded
+    in long calls, and a token's character offset tells its word. Words of printable ASCII
+    take a shorter way to the same ids: there the normaliser only lower-cases, so they are
+    cut by the vocabulary's pattern here and each distinct part meets the merges once.
+
+    Texts that hold an added token of the vocabulary, and all texts of any other vocabulary,
+    are encoded whole by the library. ``special_as_text`` makes the strings of added tokens
+    ordinary text instead of their ids.
     """
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, special_as_text: bool = False):
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.tool = Tokenizer.from_file(path)
-        self.tool.encode_special_tokens = True
+        self.tool.encode_special_tokens = special_as_text
+        made = json.loads(self.tool.to_str())
+        self.wordwise = made["normalizer"] == WORDWISE["normalizer"] and made["pre_tokenizer"] == WORDWISE["pre_tokenizer"]
+        added = [] if special_as_text else [t["content"] for t in made["added_tokens"]]
+        # a normalised token is met in lower-cased text, so text is searched without regard to case
+        self.special = re.compile("|".join(map(re.escape, added)), re.I).search if added else None
         self.merges = Tokenizer(self.tool.model)
         self.merges.pre_tokenizer = pre_tokenizers.CharDelimiterSplit("\n")
 
@@ -199,6 +214,16 @@ class TokenBytes:
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         """Packed ids of whole texts; null texts have none."""
+        if self.wordwise:
+            alone = {i for i, t in enumerate(texts) if t and self.special and self.special(t)}
+        else:
+            alone = {i for i, t in enumerate(texts) if t}
+        out = self._by_words([None if i in alone else t for i, t in enumerate(texts)])
+        for i in alone:
+            out[i] = np.array(self.tool.encode(texts[i], add_special_tokens=False).ids, dtype="<u4").tobytes()
+        return out
+
+    def _by_words(self, texts: list[str | None]) -> list[bytes]:
         words, index, offsets = blank_pieces([blanks(t) if t else None for t in texts])
         plain = pc.match_substring_regex(words, r"^[\x21-\x7e]+$").to_numpy(zero_copy_only=False)
         start, size = np.zeros(len(words), np.int64), np.zeros(len(words), np.int64)
@@ -211,6 +236,29 @@ class TokenBytes:
         return split_words(*take_runs(data, start, size, index), offsets)
 
 
+#: The parts of a vocabulary file for which texts may be encoded word by word.
+WORDWISE = {
+    "normalizer": {
+        "type": "Sequence",
+        "normalizers": [
+            {"type": "NFC"},
+            {"type": "Replace", "pattern": {"Regex": r"\s+"}, "content": " "},
+            {"type": "Lowercase"},
+        ],
+    },
+    "pre_tokenizer": {
+        "type": "Sequence",
+        "pretokenizers": [
+            {
+                "type": "Split",
+                "pattern": {"Regex": r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"},
+                "behavior": "Removed",
+                "invert": True,
+            },
+            {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": True, "use_regex": False},
+        ],
+    },
+}
 #: The vocabulary's own pattern as it reads lower-case ASCII, and the line end.
 _PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+|\n").findall
 
@@ -225,16 +273,17 @@ def blanks(text: str) -> str:
 
 def token_pieces(
     docs: DataFrame, vocabulary: str, text: str = "text", key: str = "doc_id",
-    room: int = 4096, end_id: int = 1,
+    room: int = 4096, end_id: int = 1, special_as_text: bool = False,
 ) -> DataFrame:
     """(key, piece, start, length, ids_crc32): every text's ids and ``end_id``, cut at ``room``.
 
-    Null and empty texts are the end id alone.
+    Null and empty texts are the end id alone. Repeated rows are cut alike. Only two columns
+    are read, so others cannot clash. See ``TokenBytes`` for ``special_as_text``.
     """
 
     @F.pandas_udf(f"array<struct<{PIECES.replace(' ', ':').replace(',:', ',')}>>")
     def cut_ids(batches: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        tool = _tool(vocabulary)
+        tool = _tool(vocabulary, special_as_text)
         tail = np.array([end_id], dtype="<u4").tobytes()
         for run in runs(batches):
             out = []
@@ -247,14 +296,14 @@ def token_pieces(
                 ])
             yield pd.Series(out)
 
-    return docs.select(F.col(key), F.explode(cut_ids(F.col(text))).alias("p")).select(key, "p.*")
+    return docs.select(F.col(key).alias("k"), F.explode(cut_ids(F.col(text))).alias("p")).select(F.col("k").alias(key), "p.*")
 
 
-_TOOLS: dict[str, TokenBytes] = {}
+_TOOLS: dict[tuple[str, bool], TokenBytes] = {}
 
 
-def _tool(path: str) -> TokenBytes:
+def _tool(path: str, special_as_text: bool) -> TokenBytes:
     """One tokenizer per worker process."""
-    if path not in _TOOLS:
-        _TOOLS[path] = TokenBytes(path)
-    return _TOOLS[path]
+    if (path, special_as_text) not in _TOOLS:
+        _TOOLS[path, special_as_text] = TokenBytes(path, special_as_text)
+    return _TOOLS[path, special_as_text]

@@ -65,7 +65,7 @@ def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     pieces = packing.token_pieces(table(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
-    return packing.pack(packing.cut(pieces), room=4096)
+    return packing.pack(pieces, room=4096)
 
 
 def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -42,9 +42,10 @@ def corpus():
 @pytest.mark.parametrize("limit", [line_dedup.BROADCAST_BYTES, 0])
 def test_brute_force(spark, keep_first, limit):
     rows = [r for r in corpus() if not (keep_first and r[0] is None)]
-    docs = spark.createDataFrame([(*r, "s") for r in rows], "doc_id long, text string, line_key string").repartition(5)
+    docs = spark.createDataFrame([(*r, "s", 1, "h") for r in rows], "doc_id long, text string, line_key string, id int, hot string").repartition(5)
     for min_docs in (2, 10):
-        done = line_dedup.dedup_lines(docs, min_docs=min_docs, keep_first=keep_first, n_segments=4, broadcast_bytes=limit)
+        done = line_dedup.dedup_lines(docs, min_docs=min_docs, keep_first=keep_first, n_segments=4 if min_docs == 2 else None, broadcast_bytes=limit)
+        assert done.columns == ["doc_id", "text", "line_key", "id", "hot", "line_dedup"]
         got = [(r["doc_id"], *r["line_dedup"]) for r in done.collect()]
         assert sorted(got, key=str) == sorted(naive(rows, min_docs, keep_first=keep_first), key=str)
 
@@ -56,6 +57,17 @@ def test_crowded_filters_only_cost(spark):
     assert sorted(got, key=str) == sorted(naive(rows, 10), key=str)
 
 
+def test_filter_follows_the_number_of_lines(spark):
+    few = spark.range(100).selectExpr("id as doc_id", "concat('l', id % 7) as text")
+    many = spark.range(60000).selectExpr("id as doc_id", "concat('l', id, '\\n', 'm', id) as text")
+    size = lambda df, most: line_dedup.segments_for(df, "text", 1 << 10, most)
+    assert size(few, 1 << 20) == 1
+    assert 1000 < size(many, 1 << 20) < 1400  # 120,000 lines of 10 bits
+    assert size(many, 1 << 12) == 32  # the bound holds
+    held = line_dedup.TwiceFilter(1172, line_dedup.twice_filter(many, "text", 1172, 1 << 10), 1 << 10)
+    assert held.passes([b"l%d" % i for i in range(0, 60000, 7)]).mean() < 0.1  # no line repeats
+
+
 def test_empty_table(spark):
     docs = spark.createDataFrame([], "doc_id long, text string")
     assert line_dedup.dedup_lines(docs).count() == 0

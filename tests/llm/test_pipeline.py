@@ -65,6 +65,30 @@ def test_odd_tables(spark, sf):
     assert none.count() == 0
 
 
+def test_near_duplicates_of_repeated_ids(spark, sf):
+    a, b = " ".join(f"a{i}" for i in range(60)), " ".join(f"b{i}" for i in range(60))
+    c, d = " ".join(f"c{i}" for i in range(60)), " ".join(f"d{i}" for i in range(60))
+    rows = [(1, a, "p"), (5, a, "q"), (5, b, "q"), (7, b, "r"), (9, c, "x"), (9, c, "x"), (None, a, "x"), (None, d, "y"), (None, d, "z"), (None, None, "n"), (11, "", "m")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, __rows string")
+    got = [(r[0], r[1]) for r in cp.near_duplicates(spark, docs, sf).collect()]
+    assert sorted(got, key=str) == sorted([(1, a), (5, b), (9, c), (None, d), (11, "")], key=str)
+
+
+def test_no_labelled_row_loses_nothing(spark, sf):
+    docs = spark.createDataFrame([(1, "some words", None, 1.5), (2, None, None, None)], "doc_id long, text string, lang string, __p double")
+    got = cp.language_id(spark, docs, sf)
+    assert got.columns == docs.columns and sorted((r[0], r[2], r[3]) for r in got.collect()) == [(1, "und", 1.5), (2, "und", None)]
+
+
+def test_clashing_names(spark, sf):
+    good = " ".join(f"word{i}" for i in range(60)) + "."
+    names = "doc_id long, text string, lang string, __q string, __l string, row int, q int, l int, p int, id int, fp int, n int, hot int"
+    docs = spark.createDataFrame([(i, good.replace("word", f"w{i}x"), "en", "a", "b", *range(1, 9)) for i in range(12)], names)
+    for _, stage in cp.STAGES[:-1]:
+        docs = stage(spark, docs, sf)
+        assert {tuple(r[3:]) for r in docs.collect()} == {("a", "b", *range(1, 9))}
+
+
 def test_fingerprint_type():
     assert isinstance(simhash.fingerprint("a b c"), int) and np.uint64(simhash.fingerprint("a b c")) >= 0
 

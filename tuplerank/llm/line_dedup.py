@@ -8,7 +8,10 @@
 3. Keys found in at least ``min_docs`` documents are confirmed; their lines go, or
    all but the first occurrence (smallest document id) when ``keep_first``.
 
-The filters only save shuffling: whatever their load, the counts are exact.
+The filters only save shuffling: whatever their load, the counts are exact. They are sized
+by a counted estimate of distinct lines, ``BITS_A_KEY`` bits each, up to
+``max_filter_bytes``, as the merged filter is broadcast; a table with more lines than that
+gets a crowded filter, and so more suspects.
 """
 
 from __future__ import annotations
@@ -26,6 +29,9 @@ from tuplerank.llm.common import ASCII_SPACE, cut, lookup_join
 
 SEGMENT_BITS = 1 << 17
 PROBES = 4
+BITS_A_KEY = 10
+#: The largest filter that is broadcast: room for some 1e8 distinct lines.
+MAX_FILTER_BYTES = 128 << 20
 #: Hot keys up to this many bytes in all are broadcast; above, they are joined.
 BROADCAST_BYTES = 32 << 20
 
@@ -53,7 +59,7 @@ class TwiceFilter:
 
     def __init__(self, n_segments: int, parts: dict[int, bytes], segment_bits: int = SEGMENT_BITS):
         self.n, self.bits = n_segments, segment_bits
-        self.parts = {k: np.unpackbits(np.frombuffer(zlib.decompress(v), np.uint8)) for k, v in parts.items()}
+        self.parts = {k: np.frombuffer(zlib.decompress(v), np.uint8) for k, v in parts.items()}
 
     def passes(self, keys: list[bytes]) -> np.ndarray:
         segment, bits = slots(keys, self.n, self.bits)
@@ -62,7 +68,8 @@ class TwiceFilter:
         for s, rows in zip(*_groups(segment, order)):
             part = self.parts.get(int(s))
             if part is not None:
-                ok[rows] = part[bits[rows]].all(axis=1)
+                at = bits[rows]
+                ok[rows] = ((part[at >> 3] >> (7 - (at & 7))) & 1).all(axis=1)
         return ok
 
 
@@ -72,6 +79,13 @@ def _groups(values: np.ndarray, order: np.ndarray):
     return at[edge], np.split(order, edge[1:]) if len(at) else []
 
 
+def segments_for(docs: DataFrame, text: str, segment_bits: int, max_bytes: int) -> int:
+    """Number of segments that gives every distinct line its bits, from an estimate over all rows."""
+    lines = docs.select(F.explode(F.split(F.coalesce(F.col(text), F.lit("")), "\n")).alias("l"))
+    n = lines.agg(F.approx_count_distinct("l", 0.05)).first()[0]
+    return max(1, min(8 * max_bytes // segment_bits, -(-BITS_A_KEY * n // segment_bits)))
+
+
 def twice_filter(docs: DataFrame, text: str, n_segments: int, segment_bits: int = SEGMENT_BITS) -> dict[int, bytes]:
     """Merged "seen twice" segments; their number bounds what reaches the driver."""
 
@@ -132,15 +146,19 @@ def repeated_lines(
     key: str = "doc_id",
     min_docs: int = 10,
     min_chars: int = 1,
-    n_segments: int = 256,
+    n_segments: int | None = None,
     segment_bits: int = SEGMENT_BITS,
+    max_filter_bytes: int = MAX_FILTER_BYTES,
 ) -> DataFrame:
     """Exact table (line_key, n_docs, first_id) of keys in at least ``min_docs`` rows.
 
+    ``n_segments`` defaults to what the number of distinct lines asks for.
+
     Every row counts as a document, so repeated rows count as often as they occur.
     ``first_id`` is the smallest non-null id. Materialised in the shared folder.
     """
     spark = docs.sparkSession
+    n_segments = n_segments or segments_for(docs, text, segment_bits, max_filter_bytes)
     held = spark.sparkContext.broadcast(
         (n_segments, twice_filter(docs, text, n_segments, segment_bits), segment_bits)
     )
@@ -201,8 +219,9 @@ def dedup_lines(
     min_docs: int = 10,
     min_chars: int = 1,
     keep_first: bool = False,
-    n_segments: int = 256,
+    n_segments: int | None = None,
     segment_bits: int = SEGMENT_BITS,
+    max_filter_bytes: int = MAX_FILTER_BYTES,
     broadcast_bytes: int = BROADCAST_BYTES,
 ) -> DataFrame:
     """``docs`` with a struct column ``out``: n_lines, n_dropped, kept (the text left).
@@ -210,9 +229,11 @@ def dedup_lines(
     Null and empty texts are one empty line, which has no key and stays. With
     ``keep_first`` the first line of the document with the smallest id stays;
     otherwise every line of a confirmed key goes. Repeated rows are cleaned
-    alike. All other columns pass through unread.
+    alike. All other columns pass through unread, whatever their names; one named ``out``
+    is replaced.
     """
     spark = docs.sparkSession
+    n_segments = n_segments or segments_for(docs, text, segment_bits, max_filter_bytes)
     hot = repeated_lines(docs, text, key, min_docs, min_chars, n_segments, segment_bits)
     size = hot.agg(F.sum(F.octet_length("line_key") + 64)).first()[0] or 0
     kind = "n_lines long, n_dropped long, kept string"
@@ -246,15 +267,17 @@ def dedup_lines(
             found.append([k.decode("utf-8", "surrogatepass") for k, ok in zip(keys, known.passes(keys)) if ok] if keys else [])
         return pd.Series(found)
 
-    pairs = docs.select(F.col(key).alias("__id"), F.explode(suspect_keys(F.col(text))).alias("line_key")).distinct()
+    names_in = docs.columns
+    docs = docs.select(F.col(key).alias("i"), F.col(text).alias("t"), F.struct("*").alias("row"))
+    pairs = docs.select(F.col("i").alias("id"), F.explode(suspect_keys(F.col("t"))).alias("line_key")).distinct()
     total = hot.agg(F.sum("n_docs")).first()[0] or 0
     hits = lookup_join(
-        pairs, hot.select("line_key", "first_id", F.lit(True).alias("__hit")), "line_key",
+        pairs, hot.select("line_key", "first_id", F.lit(True).alias("hit")), "line_key",
         hot.select("line_key", F.col("n_docs").alias("n")), total,
-    ).where(F.col("__hit"))
-    mine = hits.groupBy("__id").agg(
-        F.collect_list("line_key").alias("__hot"),
-        F.collect_list(F.when(F.col("first_id").eqNullSafe(F.col("__id")), F.col("line_key"))).alias("__first"),
+    ).where(F.col("hit"))
+    mine = hits.groupBy("id").agg(
+        F.collect_list("line_key").alias("hot"),
+        F.collect_list(F.when(F.col("first_id").eqNullSafe(F.col("id")), F.col("line_key"))).alias("first"),
     )
 
     @F.pandas_udf(kind)
@@ -267,8 +290,9 @@ def dedup_lines(
             done.append(_drop_first(t, table, spare if keep_first else set()))
         return pd.DataFrame(done, columns=names)
 
-    joined = docs.join(mine, docs[key].eqNullSafe(mine["__id"]), "left")
-    return joined.withColumn(out, drop_joined(F.col(text), F.col("__hot"), F.col("__first"))).drop("__id", "__hot", "__first")
+    joined = docs.join(mine, docs["i"].eqNullSafe(mine["id"]), "left")
+    kept = [F.col(f"row.`{c}`").alias(c) for c in names_in if c != out]
+    return joined.select(*kept, drop_joined(F.col("t"), F.col("hot"), F.col("first")).alias(out))
 
 
 def _drop_first(text, hot, first_here: set[bytes]) -> tuple[int, int, str]:

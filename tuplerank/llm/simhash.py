@@ -125,11 +125,13 @@ def linked(prints: DataFrame) -> DataFrame:
 def near_duplicates(
     docs: DataFrame, text: str = "text", key: str = "doc_id", size: int = 3
 ) -> DataFrame:
-    """(key, fingerprint long, component_id) for every row of ``docs``.
+    """(key, fingerprint long, component_id, component long) for every row of ``docs``.
 
     component_id is the smallest non-null id reachable over links, the row's own
-    included. Null and empty texts have fingerprint 0 and link like any other.
-    Repeated rows all appear. Only two columns are read, so others cannot clash.
+    included (null if no row reached has one). ``component`` names the component itself by
+    one of its fingerprints, as ids may repeat. Null and empty texts have fingerprint 0
+    and link like any other. Repeated rows all appear. Only two columns are read, so
+    others cannot clash.
     """
     rows = cut(docs.select(F.col(key).alias("i"), fingerprint_column(text, size).alias("fp")))
     groups = cut(rows.groupBy("fp").agg(F.count("*").alias("n"), F.min("i").alias("least")))
@@ -143,6 +145,6 @@ def near_duplicates(
     sizes = named.groupBy("root").agg(F.count("*").alias("n"))
     members = lookup_join(
         named.select("fp", "root"), label, "root", sizes, named.count()
-    ).select("fp", "component_id")
+    ).select("fp", "component_id", "root")
     out = lookup_join(rows, cut(members), "fp", groups.select("fp", "n"), total)
-    return out.select(F.col("i").alias(key), F.col("fp").alias("fingerprint"), "component_id")
+    return out.select(F.col("i").alias(key), F.col("fp").alias("fingerprint"), "component_id", F.col("root").alias("component"))

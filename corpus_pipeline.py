@@ -4,72 +4,88 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from tuplerank.llm import langid, line_dedup, packing, quality, simhash
 from tuplerank.llm.common import cut, new_folder, small_batches
 from tuplerank.llm.queries import vocabulary
 
-#: Columns of documents; further columns of the input pass through untouched.
+#: Least posterior of the best language. Further columns of the input pass through all stages
+#: but the last untouched, whatever their names.
 MIN_LANGUAGE_SCORE = 0.5
 
 
-def _with_text(docs: DataFrame, text: str) -> DataFrame:
-    """``docs`` with the struct field ``text`` as its text and n_chars (if any) in step."""
+def _with_text(rows: DataFrame, columns: list[str], schema: StructType, text: str) -> DataFrame:
+    """The documents in struct ``row`` with the field ``text`` as their text and n_chars (if any) in step."""
     new = {"text": F.col(text)}
-    if "n_chars" in docs.columns:
-        new["n_chars"] = F.length(F.col(text)).cast(docs.schema["n_chars"].dataType)
-    return docs.withColumns(new)
+    if "n_chars" in columns:
+        new["n_chars"] = F.length(F.col(text)).cast(schema["n_chars"].dataType)
+    return rows.select(*[new.get(c, F.col(f"row.`{c}`")).alias(c) for c in columns])
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass, without the lines that failed; null and short texts go."""
     small_batches(spark)
-    judged = docs.withColumn("__q", quality.judge_column("text"))
-    return _with_text(judged.where("__q.kept"), "__q.cleaned").select(*docs.columns)
+    judged = docs.select(F.struct("*").alias("row"), quality.judge_column("text").alias("q"))
+    return _with_text(judged.where("q.kept"), docs.columns, docs.schema, "q.cleaned")
 
 
 def language_id(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents of a learned language; lang becomes the prediction.
 
     Rejected: no letter (``und``), a posterior below ``MIN_LANGUAGE_SCORE``, and more bits
-    per byte than ``langid.fit_bounds`` allows the best language's texts. With no labelled row to learn from nothing can be identified and all documents go.
+    per byte than ``langid.fit_bounds`` allows the best language's texts. With no labelled row
+    to learn from nothing can be identified or rejected: all documents stay, as ``und``.
     """
     small_batches(spark)
     learned = docs.where(~langid.held_out())
     model = langid.train(learned)
-    found = docs.withColumn("__p", langid.predict_column(model, spark, bounds=langid.fit_bounds(learned, model)))
-    kept = found.where((F.col("__p.lang_pred") != "und") & (F.col("__p.score") >= MIN_LANGUAGE_SCORE) & F.col("__p.known"))
-    return kept.withColumn("lang", F.col("__p.lang_pred")).select(*docs.columns)
+    if model is None:
+        return docs.withColumn("lang", F.lit("und")).select(*docs.columns)
+    judged = langid.predict_column(model, spark, bounds=langid.fit_bounds(learned, model))
+    found = docs.select(F.struct("*").alias("row"), judged.alias("p"))
+    kept = found.where((F.col("p.lang_pred") != "und") & (F.col("p.score") >= MIN_LANGUAGE_SCORE) & F.col("p.known"))
+    return kept.select(*[F.col("p.lang_pred" if c == "lang" else f"row.`{c}`").alias(c) for c in docs.columns])
 
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents without the lines that ten or more of them share."""
     small_batches(spark)
-    done = line_dedup.dedup_lines(docs, out="__l")
-    return _with_text(done, "__l.kept").select(*docs.columns)
+    packed = docs.select("doc_id", "text", F.struct("*").alias("row"))
+    done = line_dedup.dedup_lines(packed, out="l")
+    return _with_text(done, docs.columns, docs.schema, "l.kept")
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each group; of repeated rows (id and text) one.
+    """One document of each group of near-duplicates: that with the smallest id.
 
-    Documents without an id cannot be named and stay, one of each text.
+    Without any id in a group, and where rows share that id, the smallest fingerprint and
+    then the smallest text (null first) decides; of rows equal in these any one stays.
     """
     small_batches(spark)
-    groups = simhash.near_duplicates(docs)
-    best = cut(groups.where(F.col("doc_id") == F.col("component_id")).groupBy("doc_id").agg(F.count("*").alias("__rows")))
-    named = docs.join(best, "doc_id")  # best has each id once
-    single = named.where(F.col("__rows") == 1)
-    repeated = named.where(F.col("__rows") > 1).dropDuplicates(["doc_id", "text"])  # only these texts are compared
-    unnamed = docs.where("doc_id is null").dropDuplicates(["text"])
-    out = single.select(*docs.columns).unionByName(repeated.select(*docs.columns))
-    return out.unionByName(unnamed.select(*docs.columns))
+    found = cut(simhash.near_duplicates(docs))
+    order = F.struct(F.col("doc_id").isNull().alias("unnamed"), F.col("doc_id").alias("id"), F.col("fingerprint").alias("fp"))
+    chosen = found.groupBy("component").agg(F.min(order).alias("b")).select("b.unnamed", "b.id", "b.fp")
+    rows = found.where("doc_id is not null").groupBy(F.col("doc_id").alias("id")).agg(F.count("*").alias("n"))
+    chosen = cut(chosen.join(rows, "id", "left"))  # ids repeat here only if they repeat in docs
+    packed = docs.select(F.col("doc_id").alias("id"), F.struct("*").alias("row"))
+    single = packed.join(chosen.where("n = 1").select("id"), "id").select("row.*")
+    # rows that their id does not tell apart: their fingerprints do, or else their texts
+    shared = chosen.where("unnamed or n > 1")
+    several = packed.join(shared.where("n > 1").select("id").distinct(), "id", "left_semi")
+    if shared.where("unnamed").limit(1).count():
+        several = several.unionByName(packed.where("id is null"))
+    told = several.withColumn("fp", simhash.fingerprint_column("row.text")).alias("a")
+    mine = told.join(shared.select("id", "fp").alias("b"), F.expr("a.fp = b.fp and a.id <=> b.id"), "left_semi")
+    first = mine.groupBy("id", "fp").agg(F.min_by("row", F.struct("row.text")).alias("row"))
+    return single.unionByName(first.select("row.*"))
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents and their places in sequences."""
     small_batches(spark)
     pieces = packing.token_pieces(docs, vocabulary("word_bpe_49k.json"))
-    return packing.pack(cut(pieces), room=4096)
+    return packing.pack(pieces, room=4096)
 
 
 STAGES = [

@@ -140,6 +140,34 @@ def twice_filter(docs: DataFrame, text: str, n_segments: int, segment_bits: int
     return {r["s"]: bytes(r["b"]) for r in parts}
 
 
+def key_filter(keys: DataFrame, key: str, n_segments: int, segment_bits: int = SEGMENT_BITS) -> dict[int, bytes]:
+    """Segments of a filter of the (non-empty) strings of a column, for ``TwiceFilter``."""
+
+    def build(batches):
+        parts: dict[int, np.ndarray] = {}
+        for pdf in batches:
+            segment, bits = slots([k.encode("utf-8", "surrogatepass") for k in pdf["k"]], n_segments, segment_bits)
+            for s, rows in zip(*_groups(segment, np.argsort(segment, kind="stable"))):
+                new = np.zeros(segment_bits, np.uint8)
+                new[bits[rows].ravel()] = 1
+                new, s = np.packbits(new), int(s)
+                parts[s] = parts[s] | new if s in parts else new
+        for s, part in parts.items():
+            yield pd.DataFrame({"s": [s], "b": [zlib.compress(part.tobytes(), 1)]})
+
+    def merge(batches):
+        parts: dict[int, np.ndarray] = {}
+        for pdf in batches:
+            for s, b in zip(pdf["s"], pdf["b"]):
+                new = np.frombuffer(zlib.decompress(b), np.uint8)
+                parts[s] = parts[s] | new if s in parts else new
+        for s, part in parts.items():
+            yield pd.DataFrame({"s": [s], "b": [zlib.compress(part.tobytes(), 1)]})
+
+    rows = keys.select(F.col(key).alias("k")).mapInPandas(build, "s int, b binary").repartition("s").mapInPandas(merge, "s int, b binary")
+    return {r["s"]: bytes(r["b"]) for r in rows.collect()}
+
+
 def repeated_lines(
     docs: DataFrame,
     text: str = "text",

@@ -83,16 +83,18 @@ def op8_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = table(spark, sf_dir, "pages")
     folder = new_folder(spark, "warc")
     warc.write_archive(warc.plan_records(pages), folder)
-    back = warc.read_archive(spark, folder)
     kind = pages.schema["page_id"].dataType
-    own = F.col("record_type") == "response"
-    return back.select(
-        warc.urn_id("record_id").cast(kind).alias("page_id"),
-        F.when(own, F.length("payload").cast("long")).otherwise(F.col("payload_bytes")).alias("payload_bytes"),
-        F.when(own, F.sha2("payload", 256)).otherwise(F.regexp_extract("payload_digest", "^sha256:(.*)$", 1)).alias("payload_digest"),
-        "record_type",
+    # each kind of record by its own pushed predicate; revisits have no payload to read
+    responses = warc.read_archive(spark, folder).where("record_type = 'response'").select(
+        warc.urn_id("record_id").cast(kind).alias("page_id"), F.length("payload").cast("long").alias("payload_bytes"),
+        F.sha2("payload", 256).alias("payload_digest"), "record_type", F.lit(None).cast(kind).alias("refers_to"),
+    )
+    revisits = warc.read_archive(spark, folder, payload=False).where("record_type = 'revisit'").select(
+        warc.urn_id("record_id").cast(kind).alias("page_id"), "payload_bytes",
+        F.regexp_extract("payload_digest", "^sha256:(.*)$", 1).alias("payload_digest"), "record_type",
         warc.urn_id("refers_to").cast(kind).alias("refers_to"),
     )
+    return responses.unionByName(revisits)
 
 
 def op9_threshold_search(spark: SparkSession, sf_dir: str) -> DataFrame:

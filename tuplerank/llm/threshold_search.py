@@ -1,6 +1,6 @@
 """Exact top-k inner products by the threshold algorithm over sorted lists.
 
-Candidates are read in blocks. A block sorts its rows by every dimension once.
+Candidates are read in blocks of ``ROW_BLOCK`` rows of a task. A block sorts its rows by every dimension once.
 For a query, all lists are read in step from their favourable ends (largest first
 where the query is positive, smallest first where negative); rows met for the first
 time are scored by random access. The bound of every unmet row is the query times
@@ -20,7 +20,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 QUERY_BLOCK = 4096
-ROW_BLOCK = 4096
+#: Rows of one set of sorted lists; batches are gathered until there are as many.
+ROW_BLOCK = 1 << 15
 #: Blocks hold components of up to one of these sizes; what is larger is scored in Python's integers.
 TIERS = (1 << 26, 1 << 53)
 #: A product sum below this bound fits a long.
@@ -128,6 +129,20 @@ def tiers(ids: np.ndarray, rows: list, width: int):
             yield ids[at], mine, Block(ids[at], stack(mine, width)) if high in TIERS else None
 
 
+def gathered(batches, size: int):
+    """Consecutive batches as frames of ``size`` rows, the last one shorter."""
+    held, n = [], 0
+    for pdf in batches:
+        held.append(pdf)
+        n += len(pdf)
+        while n >= size:
+            whole = pd.concat(held, ignore_index=True)
+            yield whole.iloc[:size]
+            held, n = [whole.iloc[size:]], n - size
+    if n:
+        yield pd.concat(held, ignore_index=True)
+
+
 def top_k(
     candidates: DataFrame,
     queries: DataFrame,
@@ -164,19 +179,17 @@ def top_k(
             best, wide = [none] * len(names), [[] for _ in names]
             tops = [peak(v) for v in vectors]
             longest = max(map(len, vectors))
-            for pdf in batches:
-                for at in range(0, len(pdf), ROW_BLOCK):
-                    part = pdf.iloc[at : at + ROW_BLOCK]
-                    width = max(max(map(len, part["v"])), longest)
-                    asked = stack([v if top <= TIERS[-1] else [] for v, top in zip(vectors, tops)], width)
-                    for ids, mine, block in tiers(part["i"].to_numpy(np.int64), part["v"].tolist(), width):
-                        exact = None
-                        for j, qid in enumerate(names):
-                            if block is not None and tops[j] <= TIERS[-1] and block.top * tops[j] * width < ROOM:
-                                best[j] = block.search(qid, asked[j], k, best[j])[:2]
-                            else:
-                                exact = exact or [[int(x) for x in v] for v in mine]
-                                wide[j] = exact_best(wide[j], ids, exact, qid, [int(x) for x in vectors[j]], k)
+            for part in gathered(batches, ROW_BLOCK):
+                width = max(max(map(len, part["v"])), longest)
+                asked = stack([v if top <= TIERS[-1] else [] for v, top in zip(vectors, tops)], width)
+                for ids, mine, block in tiers(part["i"].to_numpy(np.int64), part["v"].tolist(), width):
+                    exact = None
+                    for j, qid in enumerate(names):
+                        if block is not None and tops[j] <= TIERS[-1] and block.top * tops[j] * width < ROOM:
+                            best[j] = block.search(qid, asked[j], k, best[j])[:2]
+                        else:
+                            exact = exact or [[int(x) for x in v] for v in mine]
+                            wide[j] = exact_best(wide[j], ids, exact, qid, [int(x) for x in vectors[j]], k)
             for j, qid in enumerate(names):
                 score, ids = best[j]
                 if len(ids):

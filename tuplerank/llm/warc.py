@@ -5,19 +5,24 @@ size under a temporary name; the commit renames the files of successful tasks
 only. A member carries an extra field ``sl`` with its compressed length, so a
 reader can step over a record without inflating it.
 
-Reading: one partition per file. Equality and IN filters on ``record_type``,
-``record_id``, ``target_uri``, ``refers_to`` and ``payload_digest`` are pushed to the
-reader, which inflates and parses the header block first and leaves the payload of
-an unwanted record compressed. With option ``payload=false`` no payload is read.
+Reading: one partition per file (a gzip stream cannot be split; the writer bounds its files).
+Equality and IN filters on ``record_type``, ``record_id``, ``target_uri``, ``refers_to`` and
+``payload_digest`` are pushed to the reader, which reads and parses the header block first and
+steps over the rest of an unwanted record without reading or inflating it. With option
+``payload=false`` no payload is read. Archives of other writers, compressed or not, are read
+as one stream: there an unwanted payload is passed over but has to be inflated.
 """
 
 from __future__ import annotations
 
+import gzip
+import io
 import struct
 import uuid
 import zlib
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,6 +31,7 @@ from pyspark.sql.datasource import (
 )
 
 from tuplerank.llm.common import cut, lookup_join
+from tuplerank.llm.line_dedup import BITS_A_KEY, MAX_FILTER_BYTES, TwiceFilter, key_filter
 
 SCHEMA = (
     "record_id string, record_type string, target_uri string, record_date string, "
@@ -161,7 +167,7 @@ class WarcReader(DataSourceReader):
 
         store, root = _files(self.path)
         found = store.get_file_info(fs.FileSelector(root, allow_not_found=True))
-        return [_File(f.path) for f in sorted(found, key=lambda f: f.path) if f.base_name.endswith(".warc.gz")] or [_File("")]
+        return [_File(f.path) for f in sorted(found, key=lambda f: f.path) if f.base_name.endswith((".warc.gz", ".warc"))] or [_File("")]
 
     def read(self, partition: _File) -> Iterator[pa.RecordBatch]:
         if not partition.path:
@@ -191,41 +197,107 @@ def _batch(rows: list[dict]) -> pa.RecordBatch:
 
 
 def parse_headers(head: bytes) -> dict[str, str]:
-    out = {}
-    for line in head.decode("utf-8", "replace").split("\r\n")[1:]:
+    """Headers by name; a line that begins with white space continues the one before."""
+    out, last = {}, None
+    for line in head.decode("utf-8", "replace").replace("\r\n", "\n").split("\n")[1:]:
         name, colon, value = line.partition(":")
-        if colon:
-            out[name.strip()] = value.strip()
+        if line[:1] in (" ", "\t") and last:
+            out[last] += " " + line.strip()
+        elif colon:
+            last = name.strip()
+            out[last] = value.strip()
     return out
 
 
+def _row(head: bytes) -> tuple[dict, dict]:
+    """Columns of a header block, and all its headers."""
+    headers = parse_headers(head)
+    low = {k.lower(): v for k, v in headers.items()}
+    row = {c: low.get(h.lower()) for c, h in HEADERS.items()}
+    return row | {"headers": headers, "payload": None}, low
+
+
+def _finish(row: dict, low: dict, block: bytes | None) -> dict:
+    """The row with its payload (what follows the HTTP headers, or the whole block) and size."""
+    if block is not None:
+        http = low.get("content-type", "").startswith("application/http")
+        row["payload"] = block.partition(b"\r\n\r\n")[2] if http else block
+    if row["payload_bytes"] is not None:
+        row["payload_bytes"] = int(row["payload_bytes"])
+    elif row["payload"] is not None:
+        row["payload_bytes"] = len(row["payload"])
+    return row
+
+
+#: What is read of a member before its headers are known.
+PEEK = 4096
+
+
 def scan(f, wanted: dict[str, set], payload: bool) -> Iterator[dict]:
-    """Records of an open file of gzip members; unwanted payloads stay compressed."""
+    """Records of an open, seekable archive; unwanted members with a skip length are stepped over."""
     while True:
+        at = f.tell()
         start = f.read(20)
         if not start:
             return
         if start[:4] != b"\x1f\x8b\x08\x04" or start[12:14] != b"sl":
-            raise ValueError("not a gzip member with a skip length")
-        body = f.read(struct.unpack("<I", start[16:20])[0] - 20)
+            f.seek(at)
+            yield from scan_stream(f, wanted, payload)
+            return
+        size = struct.unpack("<I", start[16:20])[0] - 20
+        body = f.read(min(size, PEEK))
         engine = zlib.decompressobj(-15)
-        head = engine.decompress(body, 1024)
-        while b"\r\n\r\n" not in head and engine.unconsumed_tail:
-            head += engine.decompress(engine.unconsumed_tail, 1024)
+        head = engine.decompress(body)
+        while b"\r\n\r\n" not in head and len(body) < size:
+            more = f.read(min(size - len(body), PEEK))
+            body += more
+            head += engine.decompress(more)
         text, _, begun = head.partition(b"\r\n\r\n")
-        headers = parse_headers(text)
-        row = {c: headers.get(h) for c, h in HEADERS.items()}
+        row, low = _row(text)
         if any(row[c] not in values for c, values in wanted.items()):
+            f.seek(at + 20 + size)
             continue
-        row["payload_bytes"] = int(row["payload_bytes"]) if row["payload_bytes"] is not None else None
-        row["headers"], row["payload"] = headers, None
+        block = None
         if payload and row["record_type"] != "revisit":
-            block = begun + engine.decompress(engine.unconsumed_tail) + engine.flush()
-            if zlib.crc32(text + b"\r\n\r\n" + block) != struct.unpack("<I", body[-8:-4])[0]:
+            rest = f.read(size - len(body))
+            block = begun + engine.decompress(rest) + engine.flush()
+            if zlib.crc32(text + b"\r\n\r\n" + block) != struct.unpack("<I", (body + rest)[-8:-4])[0]:
                 raise ValueError(f"damaged record {row['record_id']}")
-            block = block[: int(headers["Content-Length"])]
-            row["payload"] = block.partition(b"\r\n\r\n")[2]
-        yield row
+            block = block[: int(low["content-length"])]
+        else:
+            f.seek(at + 20 + size)
+        yield _finish(row, low, block)
+
+
+def scan_stream(f, wanted: dict[str, set], payload: bool) -> Iterator[dict]:
+    """Records of an archive of any writer, gzip members or plain, from the file's position on."""
+    at = f.tell()
+    packed = f.read(2) == b"\x1f\x8b"
+    f.seek(at)
+    stream = gzip.GzipFile(fileobj=f) if packed else io.BufferedReader(f)
+    while True:
+        line = stream.readline()
+        if not line:
+            return
+        if not line.strip():
+            continue
+        if not line.startswith(b"WARC/"):
+            raise ValueError("not a WARC record")
+        head = [line]
+        while (line := stream.readline()).strip():
+            head.append(line)
+        row, low = _row(b"".join(head))
+        length = int(low["content-length"])
+        if payload and row["record_type"] != "revisit" and all(row[c] in values for c, values in wanted.items()):
+            block = stream.read(length)
+            if len(block) < length:
+                raise ValueError(f"record {row['record_id']} is cut off")
+            yield _finish(row, low, block)
+            continue
+        while length and (part := stream.read(min(length, 1 << 20))):
+            length -= len(part)
+        if all(row[c] in values for c, values in wanted.items()):
+            yield _finish(row, low, None)
 
 
 class WarcSource(DataSource):
@@ -263,21 +335,42 @@ def plan_records(
     """One record per row, columns of ``SCHEMA`` without headers.
 
     Of rows with equal payloads of at least ``min_bytes``, those with the smallest id
-    are responses, the others revisit it. Null html is an empty payload, a null id
-    is written as an empty one; repeated rows of the smallest id are all responses.
+    are responses, the others revisit it. Null html is an empty payload; repeated rows of
+    the smallest id are all responses. Ids are written URL-encoded, so any id comes back
+    (``urn_id``), the empty text and null too; in the other headers control characters
+    become blanks. Only three columns are read, so others cannot clash.
+
+    A filter of digests seen twice, sized by their number, tells the rows that have no
+    equal: these are responses and their payloads stay where they are. Only suspects (copies,
+    and what a crowded filter lets pass) are joined to the decisions, which are made on
+    digests alone.
     """
     rows = pages.select(
         F.col(key).alias("i"), F.col(url).alias("target_uri"), F.coalesce(F.col(html), F.lit("")).alias("t")
     ).withColumns({"payload_digest": F.sha2("t", 256), "payload_bytes": F.octet_length("t").cast("long")})
+    large = rows.where(F.col("payload_bytes") >= min_bytes)
     same = cut(
-        rows.where(F.col("payload_bytes") >= min_bytes)
-        .groupBy("payload_digest").agg(F.count("*").alias("n"), F.min("i").alias("first"))
-        .where("n > 1")
+        large.groupBy("payload_digest").agg(F.count("*").alias("n"), F.min("i").alias("first")).where("n > 1")
     )
-    total = same.agg(F.sum("n")).first()[0] or 0
-    marked = lookup_join(rows, same.select("payload_digest", "first"), "payload_digest", same.select("payload_digest", "n"), total)
+    total, kinds = same.agg(F.sum("n"), F.count("*")).first()
+    bits = 1 << 14
+    n_segments = max(1, min(8 * MAX_FILTER_BYTES // bits, -(-BITS_A_KEY * kinds // bits)))
+    parts = key_filter(same, "payload_digest", n_segments, bits)
+    held = pages.sparkSession.sparkContext.broadcast((n_segments, parts, bits))
+
+    @F.pandas_udf("boolean")
+    def suspect(digests: pd.Series) -> pd.Series:
+        return pd.Series(TwiceFilter(*held.value).passes([d.encode() for d in digests]))
+
+    tagged = rows.withColumn("suspect", (F.col("payload_bytes") >= min_bytes) & suspect("payload_digest"))
+    alone = tagged.where(~F.col("suspect")).drop("suspect").withColumn("first", F.lit(None).cast(rows.schema["i"].dataType))
+    met = lookup_join(
+        tagged.where("suspect").drop("suspect"), same.select("payload_digest", "first"), "payload_digest",
+        same.select("payload_digest", "n"), total or 0,
+    )
+    marked = alone.unionByName(met.select(*alone.columns))
     again = F.coalesce(F.col("first").isNotNull() & ~F.col("i").eqNullSafe(F.col("first")), F.lit(False))
-    urn = lambda c: F.concat(F.lit("<urn:page:"), F.coalesce(F.col(c).cast("string"), F.lit("")), F.lit(">"))
+    urn = lambda c: F.coalesce(F.concat(F.lit("<urn:page:"), F.url_encode(F.col(c).cast("string")), F.lit(">")), F.lit("<urn:page>"))
     return marked.select(
         urn("i").alias("record_id"), F.when(again, "revisit").otherwise("response").alias("record_type"),
         "target_uri", F.lit(date).alias("record_date"), F.when(again, urn("first")).alias("refers_to"),
@@ -292,9 +385,9 @@ def write_archive(records: DataFrame, folder: str, level: int = 1) -> None:
 
 
 def urn_id(column: str):
-    """The id inside a record URN; null for an empty one."""
+    """The id inside a record URN; null where a null id was written."""
     inner = F.regexp_extract(F.col(column), r"^<urn:page:(.*)>$", 1)
-    return F.when(inner != "", inner)
+    return F.when(F.col(column).startswith("<urn:page:"), F.url_decode(inner))
 
 
 ORACLE_SQL = r"""

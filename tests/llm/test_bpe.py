@@ -62,6 +62,12 @@ def test_each_word_is_encoded_once(spark, monkeypatch):
     assert calls == [b"the", b"an"] and len(out) == 2
 
 
+def test_blocks_come_back():
+    a = np.array([0, 1, 127, 128, 16383, 16384, 2**21 - 1, 2**21, 2**28, 2**32 - 1, 5])
+    x, y, z, w = bpe.unsqueeze(bpe.squeeze(a, b"ab", np.array([], np.int64), a[::-1]), "nbnn")
+    assert x.tolist() == a.tolist() and bytes(y) == b"ab" and not len(z) and w.tolist() == a.tolist()[::-1]
+
+
 def test_unknown_ids_decode_to_null(spark):
     coded = spark.createDataFrame([(1, [0, 10**6]), (2, []), (3, None)], "k long, ids array<int>")
     assert {r["k"]: r["decoded"] for r in bpe.decode_table(coded, PATH, "k").collect()} == {1: None, 2: bytearray(), 3: None}

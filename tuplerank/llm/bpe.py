@@ -38,6 +38,8 @@ from tuplerank.llm.common import blank_pieces, cut, split_words, take_runs
 
 #: Characters of a run; a longer text is a run of its own.
 RUN_CHARS = 1 << 24
+#: Level of compression of the blocks.
+LEVEL = 9
 #: Patterns of which no match crosses a blank that is followed by another character than white space.
 BLANK_LED = (
     r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+",
@@ -175,15 +177,36 @@ def number_words(texts: list[str | None], tool: PreTokens) -> tuple[pa.Array, np
     return words.dictionary.take(pa.array(order)), number[at], np.diff(edge)
 
 
+def to_varint(a: np.ndarray) -> bytes:
+    """Unsigned 32-bit numbers, seven bits a byte, low ones first; the last byte of each is below 128."""
+    a = a.astype(np.int64)
+    n = 1 + sum((a >= 1 << 7 * j).astype(np.int64) for j in range(1, 5))
+    end = np.cumsum(n)
+    start, out = end - n, np.zeros(int(end[-1]) if len(end) else 0, np.uint8)
+    for j in range(5):
+        rows = np.flatnonzero(n > j)
+        out[start[rows] + j] = ((a[rows] >> 7 * j) & 127) | np.where(n[rows] > j + 1, 128, 0)
+    return out.tobytes()
+
+
+def from_varint(data) -> np.ndarray:
+    raw = np.frombuffer(data, np.uint8)
+    end = np.flatnonzero(raw < 128)
+    start = np.concatenate([[0], end + 1])[:-1].astype(np.int64)
+    n, out = end - start + 1, raw[start].astype(np.int64) & 127
+    for j in range(1, 5):
+        rows = np.flatnonzero(n > j)
+        out[rows] |= (raw[start[rows] + j].astype(np.int64) & 127) << 7 * j
+    return out
+
+
 def squeeze(*arrays: np.ndarray | bytes) -> bytes:
-    """Arrays of unsigned numbers (as byte planes) and bytes in one compressed block."""
+    """Arrays of unsigned numbers and bytes in one compressed block."""
     parts = []
     for a in arrays:
-        if isinstance(a, np.ndarray):
-            planes = np.ascontiguousarray(a.astype("<u4").view(np.uint8).reshape(-1, 4).T)
-            a = planes.tobytes()
+        a = to_varint(a) if isinstance(a, np.ndarray) else a
         parts += [len(a).to_bytes(8, "little"), a]
-    return zstandard.ZstdCompressor(level=3).compress(b"".join(parts))
+    return zstandard.ZstdCompressor(level=LEVEL).compress(b"".join(parts))
 
 
 def unsqueeze(block: bytes, kinds: str) -> list:
@@ -193,9 +216,7 @@ def unsqueeze(block: bytes, kinds: str) -> list:
         size = int.from_bytes(data[at : at + 8], "little")
         part = data[at + 8 : at + 8 + size]
         at += 8 + size
-        if kind == "n":
-            part = np.ascontiguousarray(np.frombuffer(part, np.uint8).reshape(4, -1).T).view("<u4").ravel().astype(np.int64)
-        out.append(part)
+        out.append(from_varint(part) if kind == "n" else part)
     return out
 
 

@@ -87,3 +87,86 @@ def test_trained_list_beats_chance(space):
     top = block_topk(space.with_mask(parts["train"]), m.scorer(space.observed.sparkSession), 20).topk
     row = M.precision_at_k(top, parts["test"], 20, space.columns).first()
     assert row["p_at_k"] == row["hits"] / 20
+
+
+def test_moments_go_on_from_epoch_to_epoch(space):
+    seen = []
+    train_bpr(space, space.observed, "cp", rank=3, epochs=3, batch=16, seed=4, on_epoch=lambda e, m: seen.append(m.adam[2]))
+    assert 0 < seen[0] < seen[1] < seen[2] and seen[2] == 3 * seen[0]
+
+
+def test_epochs_draw_their_own_negatives(space):
+    from tuplerank.training.bpr import pairs_of_epochs
+
+    rows = pairs_of_epochs(space.observed, space.modes, space.columns, "one_mode", 1, 0, 0, 3, None, 16).collect()
+    by = {e: {(r[:3], r[3:6]) for r in map(tuple, rows) if r[-1] == e} for e in (0, 1, 2)}
+    assert len({len(v) for v in by.values()}) == 1 and by[0] != by[1] != by[2]
+    assert {p for p, _ in by[0]} == {p for p, _ in by[1]} == {tuple(r) for r in space.observed.collect()}
+
+
+def test_size_is_checked_before_anything_is_collected(space, monkeypatch):
+    from tuplerank.training import bpr
+
+    monkeypatch.setattr(bpr, "MAX_PARAMETER_BYTES", 100)
+    with pytest.raises(bpr.ModelTooLarge):
+        train_bpr(space, space.observed, "cp", rank=3, epochs=1)
+
+
+@pytest.fixture(scope="module")
+def baskets(spark):
+    rng = np.random.default_rng(3)
+    rows = [(e, int(n)) for e in range(120) for n in set(rng.integers(0, 12, rng.integers(2, 5)) // (1 + e % 2))]
+    inc = spark.createDataFrame(rows, "edge long, node long").distinct()
+    feats = spark.createDataFrame([(n, rng.uniform(0, 1, 4).tolist()) for n in range(12)], "node long, vec array<double>")
+    return inc.persist(), feats.persist()
+
+
+def test_corrupted_sets(baskets):
+    from tuplerank.training.hyper import corrupted_sets
+
+    inc, feats = baskets
+    seen = {tuple(sorted(r["s"])) for r in inc.groupBy("edge").agg({"node": "collect_set"}).toDF("edge", "s").collect()}
+    rows = corrupted_sets(inc, feats.selectExpr("node as idx"), 2, 1).collect()
+    assert Counter(tuple(r["pos"]) for r in rows) == dict.fromkeys(seen, 2)
+    for r in rows:
+        assert tuple(r["neg"]) not in seen and len(r["neg"]) == len(r["pos"]) == len(set(r["neg"])) and len(set(r["neg"]) & set(r["pos"])) == len(r["pos"]) - 1
+
+
+@pytest.mark.parametrize("kind", ["hg_conv", "hg_spectral", "hg_two_way"])
+def test_hyperedge_training(spark, baskets, kind):
+    from tuplerank.operators import hyperedge as H
+    from tuplerank.training import hyper
+
+    inc, feats = baskets
+    m = hyper.train_bpr_hyper(inc, feats, kind, layers=2, width=8, epochs=5, batch=32, seed=1, alpha=0.5, gamma=0.5)
+    assert m.losses[-1] < m.losses[0]
+    # the trained weights give the same rows through the Spark encoder as through the matrices
+    steps = hyper.propagation(inc, m.nodes, kind, 0.5, 0.5)
+    want = hyper.encoded(m.params, steps, m.features, kind, 2)
+    got = {r["node"]: r["vec"] for r in H.encode(inc, feats, m.thetas(), kind, 0.5, 0.5).collect()}
+    linked = {r["node"] for r in inc.collect()}
+    assert all(np.allclose(got[n], want[i], atol=1e-9) for i, n in enumerate(m.nodes.tolist()) if n in linked)
+
+
+def test_hyperedge_gradients(baskets):
+    """Through pooling, predictor, potential and encoder, against differences."""
+    from tuplerank.training import autograd as ag
+    from tuplerank.training import hyper
+
+    rng = np.random.default_rng(0)
+    x, steps = rng.uniform(0.5, 1, (5, 3)), [rng.uniform(0, 1, (4, 5)), rng.uniform(0, 1, (5, 4))]
+    from tuplerank.scorers import MaxPoolScorer
+
+    p = MaxPoolScorer.init_params(rng, 1, 3, 4, True) | {f"e{k}.{s}": rng.uniform(-0.3, 1, (3, 3)) for k in range(2) for s in ("edge", "node")}
+    p |= {k: rng.normal(0, 0.3, v.shape) for k, v in p.items() if ".b" in k}  # off the kinks
+    pos, neg, mask = np.array([[0, 1, 0], [2, 3, 4]]), np.array([[0, 2, 0], [2, 3, 1]]), np.array([[1.0, 1, 0], [1, 1, 1]])
+    f = lambda q: hyper.hyper_loss(q, steps, x, "hg_two_way", 2, pos, neg, mask, 0.5, 2.0)
+    v = {k: ag.Var(a) for k, a in p.items()}
+    ag.backward(f(v))
+    for name in p:
+        at = tuple(0 for _ in p[name].shape)
+        up, down = ({**p, name: p[name].copy()} for _ in range(2))
+        up[name][at] += 1e-6
+        down[name][at] -= 1e-6
+        slope = (float(ag._v(f(up))) - float(ag._v(f(down)))) / 2e-6
+        assert abs(slope - v[name].grad[at]) < 1e-4, name

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from math import prod
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -10,6 +12,7 @@ from tuplerank.operators.blockwise import block_topk
 from tuplerank.operators.enumeration import number_rows
 from tuplerank.scorers.base import Scorer
 from tuplerank.space import TensorSpace
+from tuplerank.storage import cut
 
 
 class _PotentialScorer(Scorer):
@@ -56,38 +59,29 @@ def potential_only_topk(space: TensorSpace, scorer: Scorer, k: int, variant: str
 def rank_aggregate(space: TensorSpace, scorer: Scorer, k: int, depth: int = 16) -> DataFrame:
     """Threshold-style aggregation of the sorted potential lists, product as aggregate.
 
-    Prefixes of all lists are combined; the threshold of unseen tuples is the largest
-    product with one list at the current depth. The depth doubles until k unmasked tuples
-    reach it.
+    The threshold of a depth is the largest product with one list at that place and the
+    others at their heads: every tuple above it lies within the prefixes. Those tuples are
+    read by ranked access (``bounded_cells``), so no product of prefixes is formed; the depth
+    doubles until k unmasked tuples reach its threshold.
     """
     from tuplerank.operators.blockwise import rank_modes
+    from tuplerank.operators.threshold import bounded_cells
 
     base = potential_scorer(scorer)
     ranked = rank_modes(space, base, 200)
     sizes = [r.count() for r in ranked]
     while True:
-        cells, tops, nexts = None, [], []
-        for n, (c, r) in enumerate(zip(space.columns, ranked)):
-            head = r.where(F.col("rank") <= depth)
-            part = head.select(F.col("idx").alias(c), F.col("g").alias(f"g{n}"))
-            cells = part if cells is None else cells.crossJoin(F.broadcast(part))  # depth rows each
-            edge = r.where(F.col("rank").isin(1, depth + 1)).select("rank", "g").collect()
-            by = {x["rank"]: x["g"] for x in edge}
+        tops, nexts = [], []
+        for r in ranked:
+            by = {x["rank"]: x["g"] for x in r.where(F.col("rank").isin(1, depth + 1)).select("rank", "g").collect()}
             tops.append(by.get(1, 0.0))
             nexts.append(by.get(depth + 1))
-        score = F.lit(1.0)
-        for n in range(space.arity):
-            score = score * F.col(f"g{n}")
-        best = cells.withColumn("score", score).join(space.mask.select(*space.columns), space.columns, "left_anti")
-        best = best.select(*space.columns, "score").orderBy(F.desc("score"), *space.columns).limit(k)
-        limit = 0.0
-        for n, g in enumerate(nexts):
-            if g is not None:
-                rest = 1.0
-                for m, t in enumerate(tops):
-                    rest *= t if m != n else g
-                limit = max(limit, rest)
-        met = best.where(F.col("score") > limit).count()
-        if met >= k or all(depth >= s for s in sizes):
+        limit = max((prod(t for m, t in enumerate(tops) if m != n) * g for n, g in enumerate(nexts) if g is not None), default=0.0)
+        if limit <= 0 or all(depth >= s for s in sizes):  # zeros or everything: nothing left to cut by
+            return block_topk(space, base, k).topk.select("rank", *space.columns, "score")
+        cells = bounded_cells(space, ranked, limit, with_vectors=False).select(*space.columns, F.col("bound").alias("score"))
+        free = cells.where(F.col("score") > limit).join(space.mask.select(*space.columns), space.columns, "left_anti")
+        best = cut(free.orderBy(F.desc("score"), *space.columns).limit(k))
+        if best.count() >= k:
             return number_rows(best, space.columns)
         depth *= 2

@@ -8,11 +8,12 @@ from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tuplerank.operators.blockwise import Report
 from tuplerank.operators.enumeration import mode_vectors
+from tuplerank.operators.ranking import rank_mode
 from tuplerank.scorers.base import SLACK, Scorer, bound_column
 from tuplerank.space import TensorSpace, bucket10
 
@@ -127,8 +128,8 @@ def audit_admissibility(space: TensorSpace, scorer: Scorer, sample: int | None =
 def entity_frequency(tuples: DataFrame, column: str) -> DataFrame:
     """(idx, n, position): how often each entity of a mode occurs, most frequent first."""
     counts = tuples.groupBy(F.col(column).alias("idx")).agg(F.count("*").alias("n"))
-    order = Window.partitionBy(F.lit(0)).orderBy(F.desc("n"), "idx")  # one row per entity of one mode
-    return counts.withColumn("position", F.row_number().over(order))
+    ranked = rank_mode(counts.withColumnRenamed("n", "g"))  # range partitions and offsets, no single window
+    return ranked.select("idx", F.col("g").alias("n"), F.col("rank").cast("int").alias("position"))
 
 
 def fit_decay(ranked: DataFrame) -> DataFrame:

@@ -5,7 +5,9 @@ from a lazy frontier in order of their bound, several per wave; a wave is one Sp
 job that joins the combinations with the packed blocks and with the masked tuples of
 the same combinations, scores what the potentials let through and returns k rows. The
 threshold that a wave is planned with can only be too low, which admits rows but
-loses none.
+loses none. A combination is worked on in strips of ``STRIP`` rows of its first block, each
+with the masked tuples of its own, so the combination of the most frequent entities,
+which holds the most masked tuples, is many rows and many tasks.
 
 Exact mode stops when the best open bound is below the k-th score. Anytime mode also
 stops when the k-th score exceeds m * alpha**c * bound, where m is the largest
@@ -14,8 +16,10 @@ interaction seen and c counts the combinations taken.
 
 from __future__ import annotations
 
+import pickle
 import time
 from concurrent.futures import ThreadPoolExecutor
+from copy import deepcopy
 from dataclasses import dataclass, field, replace
 
 import numpy as np
@@ -30,6 +34,10 @@ from tuplerank.space import TensorSpace
 from tuplerank.storage import cut
 
 
+#: Rows of the first block in one piece of work.
+STRIP = 25
+
+
 @dataclass(frozen=True)
 class Budget:
     """Limits of a run; None: no limit."""
@@ -90,7 +98,7 @@ def rank_modes(space: TensorSpace, scorer: Scorer, b: int, shared: bool = False)
 
     def one(n: int) -> DataFrame:
         pots = scorer.potentials(n).join(space.modes[n].select("idx"), "idx", "left_semi")
-        return cut_blocks(rank_mode(pots), b)
+        return cut_blocks(rank_mode(pots), b).withColumn("size", F.lit(b))
 
     if shared:
         return [one(0)] * space.arity
@@ -104,12 +112,22 @@ def _side_by_side(fn, items) -> list:
 
 
 def mask_by_combination(space: TensorSpace, ranked: list[DataFrame]) -> DataFrame:
-    """Masked tuples keyed by the block combination in which they lie, flattened per combination."""
+    """Masked tuples keyed by block combination and strip of the first block, flattened per key.
+
+    A key has at most STRIP * b**(N - 1) tuples, whatever the skew.
+    """
     rows = space.mask.select(*space.columns).dropna().dropDuplicates()
     keys = [f"j{n + 1}" for n in range(space.arity)]
     for n, (c, r) in enumerate(zip(space.columns, ranked)):
-        rows = rows.join(r.select(F.col("idx").alias(c), F.col("block").alias(keys[n])), c)
-    return cut(rows.groupBy(*keys).agg(F.flatten(F.collect_list(F.array(*space.columns))).alias("masked")))
+        strip = [_strip(r).alias("strip")] if n == 0 else []
+        rows = rows.join(r.select(F.col("idx").alias(c), F.col("block").alias(keys[n]), *strip), c)
+    return cut(rows.groupBy(*keys, "strip").agg(F.flatten(F.collect_list(F.array(*space.columns))).alias("masked")))
+
+
+def _strip(ranked: DataFrame):
+    """Number of the strip of a row inside its block."""
+    first = F.col("rank") - 1
+    return F.floor((first - F.col("block") * F.col("size")) / F.lit(STRIP)).cast("int")
 
 
 def _symmetric_mask(space: TensorSpace, ranked: DataFrame) -> DataFrame:
@@ -119,7 +137,9 @@ def _symmetric_mask(space: TensorSpace, ranked: DataFrame) -> DataFrame:
     members = rows.select("t", F.explode("t").alias("idx")).join(ranked.select("idx", "rank", "block"), "idx")
     placed = members.groupBy("t").agg(F.sort_array(F.collect_list(F.struct("rank", "block"))).alias("p")).where(F.size("p") == n)
     keys = [F.col("p")[k]["block"].alias(f"j{k + 1}") for k in range(n)]
-    flat = placed.select(*keys, "t").groupBy(*[f"j{k + 1}" for k in range(n)])
+    size = ranked.select("size").first()  # the block size, the same in all rows
+    strip = F.floor((F.col("p")[0]["rank"] - 1 - F.col("p")[0]["block"] * F.lit(size[0] if size else 1)) / F.lit(STRIP)).cast("int")
+    flat = placed.select(*keys, strip.alias("strip"), "t").groupBy(*[f"j{k + 1}" for k in range(n)], "strip")
     return cut(flat.agg(F.flatten(F.collect_list("t")).alias("masked")))
 
 
@@ -147,23 +167,32 @@ def _prepare(space: TensorSpace, scorer: Scorer, k: int, b: int, lazy: bool, sym
     return _State(plan, frontier, np.empty(0), np.empty((0, n), np.int64), np.empty((0, 2)), report)
 
 
-def _wave(state: _State, combos: list[tuple[int, float, tuple[int, ...]]], strict: bool) -> None:
+def _wave(state: _State, combos: list[tuple[int, float, tuple[int, ...]]], strict: bool, serial: bool) -> None:
     """Evaluate combinations in one job and merge the outcome into the state."""
     plan, n = state.plan, state.plan.space.arity
     spark = plan.space.observed.sparkSession
     keys = [f"j{k + 1}" for k in range(n)]
-    schema = "c long, " + ", ".join(f"{j} int" for j in keys)
-    df = F.broadcast(spark.createDataFrame([(c, *j) for c, _, j in combos], schema))  # at most a wave
-    rows = df.join(plan.masked, keys, "left")
+    schema = "c long, " + ", ".join(f"{j} int" for j in keys) + ", strip int"
+    strips = -(-plan.b // STRIP)
+    work = [(c, *j, s) for c, _, j in combos for s in range(strips)]
+    df = F.broadcast(spark.createDataFrame(work, schema))  # at most a wave's strips
+    rows = df.join(plan.masked, [*keys, "strip"], "left")
     for key, packed in zip(keys, plan.packed):
         # only the blocks that the wave touches are read past the filter
         wanted = sorted({j[keys.index(key)] for _, _, j in combos})
         rows = rows.join(packed.where(F.col(key).isin(wanted)), key)
+    begin = F.col("strip") * STRIP + 1
+    rows = rows.where(F.size("idx1") >= begin)
+    wide = (F.size("vec1") / F.size("idx1")).cast("int")
+    cut_1 = {"vec1": F.slice("vec1", F.col("strip") * STRIP * wide + 1, wide * STRIP), "idx1": F.slice("idx1", begin, STRIP), "g1": F.slice("g1", begin, STRIP)}
+    if plan.symmetric:
+        cut_1["start1"] = F.col("start1") + F.col("strip") * STRIP
+    rows = rows.select(*[cut_1.get(c, F.col(c)).alias(c) for c in rows.columns if c != "strip"], "strip")
     kernel, grid = plan.scorer.kernel(), plan.scorer.grid_kernel()
-    task = Task(n, kernel, grid, plan.k, float(state.report.tau), strict, symmetric=plan.symmetric)
-    out = rows.repartition(min(len(combos), spark.sparkContext.defaultParallelism * 4), "c").mapInPandas(wave_function(task), wave_schema(n))
+    task = Task(n, kernel, grid, plan.k, float(state.report.tau), strict, symmetric=plan.symmetric, fixed=serial)
+    out = rows.repartition(min(len(work), spark.sparkContext.defaultParallelism * 4), "c", "strip").mapInPandas(wave_function(task), wave_schema(n))
     ids = [f"i{k + 1}" for k in range(n)]
-    got = out.orderBy(F.desc("kind"), F.desc("score"), *ids).limit(len(combos) + plan.k).collect()
+    got = out.orderBy(F.desc("kind"), F.desc("score"), *ids).limit(len(work) + plan.k).collect()
     r = state.report
     for x in got:
         if x["kind"] == 1:
@@ -214,7 +243,7 @@ def _run(state: _State, mode: str, alpha: float, m_fixed: float | None, budget:
             c = state.frontier.taken
             bound, j = state.frontier.take()
             combos.append((c, bound, j))
-        _wave(state, combos, ties == "strict")
+        _wave(state, combos, ties == "strict", wave == 1)
         width *= 2
     r.stop_reason = why
     head = state.frontier.head()
@@ -260,6 +289,33 @@ def block_topk(
 
 
 def resume(report: Report, mode: str = "exact", alpha: float = 0.99, budget: Budget | None = None, wave: int = 64, ties: str = "total") -> Report:
-    """Continue a stopped run from its frontier, list and threshold."""
-    state = replace(report.state)
+    """Continue a stopped run from its frontier, list and threshold; ``report`` stays as it is."""
+    old = report.state
+    kept = replace(old.report, topk=None, state=None, rows=list(old.report.rows))
+    state = _State(old.plan, deepcopy(old.frontier), old.score.copy(), old.tuples.copy(), old.extra.copy(), kept)
     return _run(state, mode, alpha, None, budget or Budget(), wave, ties)
+
+
+def save_state(report: Report, folder: str) -> None:
+    """Write a stopped run to a folder of the cluster: blocks and masks as Parquet, the rest as one row.
+
+    A later driver process goes on from there with ``load_state`` and ``resume``. The scorer
+    and the space are not written; ``load_state`` is given them.
+    """
+    state, plan = report.state, report.state.plan
+    spark = plan.space.observed.sparkSession
+    for n, p in enumerate(plan.packed):
+        p.write.mode("overwrite").parquet(f"{folder}/mode{n + 1}")
+    plan.masked.write.mode("overwrite").parquet(f"{folder}/masked")
+    kept = replace(state.report, topk=None, state=None)
+    small = pickle.dumps((plan.k, plan.b, plan.maxima, plan.symmetric, state.frontier, state.score, state.tuples, state.extra, kept))
+    spark.createDataFrame([(small,)], "state binary").coalesce(1).write.mode("overwrite").parquet(f"{folder}/state")
+
+
+def load_state(space: TensorSpace, scorer: Scorer, folder: str) -> Report:
+    """A run as ``save_state`` left it, ready for ``resume``."""
+    spark = space.observed.sparkSession
+    k, b, maxima, symmetric, frontier, score, tuples, extra, kept = pickle.loads(bytes(spark.read.parquet(f"{folder}/state").first()[0]))
+    packed = [spark.read.parquet(f"{folder}/mode{n + 1}") for n in range(space.arity)]
+    plan = _Plan(space, scorer, k, b, packed, spark.read.parquet(f"{folder}/masked"), maxima, symmetric)
+    return replace(kept, state=_State(plan, frontier, score, tuples, extra, kept))

@@ -22,6 +22,8 @@ class Task:
     strict: bool = False
     slice_cells: int = 2_000_000
     symmetric: bool = False
+    #: Pre-filter with the wave's threshold only, so that counts do not depend on how rows meet workers.
+    fixed: bool = False
 
 
 def best_rows(score, tuples, extra, k):
@@ -54,6 +56,7 @@ class Evaluator:
     def combination(self, idx: list[np.ndarray], g: list[np.ndarray], vec: list[np.ndarray], masked: np.ndarray | None, ranks=None):
         """Counters of the combination: (expanded, survivors, largest interaction)."""
         t, expanded, survivors, top = self.t, 0, 0, 0.0
+        known = Member(masked) if masked is not None and len(masked) else None
         tail = int(np.prod([len(x) for x in idx[1:]], dtype=np.int64)) or 1
         step = max(1, t.slice_cells // tail)
         for at in range(0, len(idx[0]), step):
@@ -61,7 +64,7 @@ class Evaluator:
             gs, ids, vs = [g[0][part], *g[1:]], [idx[0][part], *idx[1:]], [vec[0][part], *vec[1:]]
             bound = _outer(gs)
             expanded += bound.size
-            tau = self.tau
+            tau = t.tau if t.fixed else self.tau
             alive = bound > tau if t.strict else bound * SLACK >= tau
             if t.symmetric:
                 alive &= self._rising(ranks, part, bound.shape)
@@ -87,8 +90,8 @@ class Evaluator:
             score, extra = score[good], np.stack([limit[good], f[good]], axis=1)
             if t.symmetric:
                 tuples = np.sort(tuples, axis=1)
-            if masked is not None and len(masked):
-                free = ~_member(tuples, masked)
+            if known is not None:
+                free = ~known(tuples)
                 score, tuples, extra = score[free], tuples[free], extra[free]
             self.score, self.tuples, self.extra = best_rows(
                 np.concatenate([self.score, score]), np.concatenate([self.tuples, tuples]),
@@ -110,13 +113,25 @@ class Evaluator:
         return ok
 
 
-def _member(tuples: np.ndarray, masked: np.ndarray) -> np.ndarray:
-    both = np.concatenate([masked, tuples])
-    _, back = np.unique(both, axis=0, return_inverse=True)
-    known = np.zeros(back.max() + 1, dtype=bool)
-    back = back.ravel()
-    known[back[: len(masked)]] = True
-    return known[back[len(masked) :]]
+class Member:
+    """Membership in a set of tuples, sorted once: entities are numbered per column and tuples coded as one number."""
+
+    def __init__(self, tuples: np.ndarray):
+        self.values = [np.unique(c) for c in tuples.T]
+        self.codes = np.unique(self._code(tuples)[0])
+
+    def _code(self, tuples: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        code, ok = np.zeros(len(tuples), np.int64), np.ones(len(tuples), bool)
+        for c, v in zip(tuples.T, self.values):  # blocks are small, so the product of sizes stays far below 2**63
+            at = np.minimum(np.searchsorted(v, c), len(v) - 1)
+            ok &= v[at] == c
+            code = code * len(v) + at
+        return code, ok
+
+    def __call__(self, tuples: np.ndarray) -> np.ndarray:
+        code, ok = self._code(tuples)
+        at = np.minimum(np.searchsorted(self.codes, code), len(self.codes) - 1)
+        return ok & (self.codes[at] == code)
 
 
 def wave_schema(n: int) -> str:

@@ -62,8 +62,7 @@ class ImplicitReader(DataSourceReader):
                 self.wanted[n] = self.wanted.get(n, values) & values
             elif name == "bound" and isinstance(f, (GreaterThan, GreaterThanOrEqual)):
                 self.floor = max(self.floor, float(f.value))
-                if isinstance(f, GreaterThan):
-                    yield f
+                yield f  # the source widens bounds by the slack, so Spark checks them again
             else:
                 yield f
 

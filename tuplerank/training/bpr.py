@@ -5,9 +5,10 @@ positive and is not observed. The loss of a pair is softplus(s- - s+). Networks
 lambda * softplus(beta * (|w||o| + |b|) - prod g) for positives and negatives, which pushes
 the product of potentials above beta times the largest score the read-out allows.
 
-An epoch is one job: every partition runs Adam over its own mini-batches from the shared
-parameters and the results are averaged by number of pairs. With one partition that is
-sequential Adam. Parameters travel by broadcast, so their size is checked.
+Every epoch has negatives of its own. An epoch is one job: every partition runs Adam over its
+own mini-batches from the shared parameters and moments, and the results are averaged by
+number of pairs. With one partition that is sequential Adam; its moments go on from epoch to
+epoch. Parameters travel by broadcast, so their size is checked before anything is collected.
 """
 
 from __future__ import annotations
@@ -29,6 +30,10 @@ from tuplerank.storage import cut
 from tuplerank.training import autograd as ag
 
 MAX_PARAMETER_BYTES = 512 << 20
+#: Pairs that one task of an epoch holds at most.
+TASK_PAIRS = 2_000_000
+#: Mini-batches that a task of an epoch should have at least.
+TASK_BATCHES = 64
 #: Draws of a negative before it is chosen among the unobserved.
 ROUNDS = 4
 NETS = {c.kind: c for c in (MLPScorer, ConvScorer, AdditiveNetScorer, MaxPoolScorer)}
@@ -47,6 +52,8 @@ class Model:
     params: dict[str, np.ndarray]
     shared: bool = False
     losses: list[float] = field(default_factory=list)
+    #: Moments and steps of the optimiser, carried from epoch to epoch.
+    adam: tuple[dict, dict, int] = field(default_factory=lambda: ({}, {}, 0))
 
     def tables(self, spark) -> list[DataFrame]:
         out = []
@@ -139,12 +146,16 @@ def loss(kind, p, pos, neg, shared, lam, beta):
 
 
 class Adam:
-    """Standard moments with bias correction."""
+    """Standard moments with bias correction; ``state`` is what an earlier run left."""
 
-    def __init__(self, lr: float = 1e-2, b1: float = 0.9, b2: float = 0.999, eps: float = 1e-8):
-        self.lr, self.b1, self.b2, self.eps, self.t = lr, b1, b2, eps, 0
-        self.m: dict[str, np.ndarray] = {}
-        self.v: dict[str, np.ndarray] = {}
+    def __init__(self, lr: float = 1e-2, b1: float = 0.9, b2: float = 0.999, eps: float = 1e-8, state: tuple[dict, dict, int] | None = None):
+        self.lr, self.b1, self.b2, self.eps = lr, b1, b2, eps
+        m, v, self.t = state if state else ({}, {}, 0)
+        self.m, self.v = dict(m), dict(v)
+
+    @property
+    def state(self) -> tuple[dict, dict, int]:
+        return self.m, self.v, self.t
 
     def step(self, params: dict[str, np.ndarray], grads: dict[str, np.ndarray]) -> None:
         self.t += 1
@@ -154,8 +165,8 @@ class Adam:
             params[k] = params[k] - self.lr * (m / (1 - self.b1**self.t)) / (np.sqrt(v / (1 - self.b2**self.t)) + self.eps)
 
 
-def sample_negatives(train: DataFrame, modes: list[DataFrame], columns: list[str], corrupt: str = "one_mode", ratio: int = 1, seed: int = 0) -> DataFrame:
-    """Pairs (i.., n..): each positive with ``ratio`` unobserved corruptions.
+def sample_negatives(train: DataFrame, modes: list[DataFrame], columns: list[str], corrupt: str = "one_mode", ratio: int = 1, seed: int = 0, with_draw: bool = False) -> DataFrame:
+    """Pairs (i.., n..): each positive with ``ratio`` unobserved corruptions (``with_draw``: and their numbers from 1).
 
     The corrupted mode and the new entity come from md5 of tuple, seed and draw, so a
     repeated run draws the same. Draws that hit an observed tuple are drawn anew, ``ROUNDS``
@@ -189,14 +200,15 @@ def sample_negatives(train: DataFrame, modes: list[DataFrame], columns: list[str
             new = F.lit(True) if corrupt == "all_modes" else F.col("which") == k
             pairs = pairs.join(numbered[k], f"r_{c}").withColumn(f"n_{c}", F.when(new, F.col(f"e_{c}")).otherwise(F.col(c)))
         pairs = cut(pairs.join(hit, names, "left").select(*columns, "draw", *names, "hit"))
-        found.append(pairs.where("hit is null").select(*columns, *names))
+        found.append(pairs.where("hit is null").select(*columns, *names, "draw"))
         left = pairs.where("hit").select(*columns, "draw")
         if left.isEmpty():
             break
     else:
         choose = _free_cells if corrupt == "all_modes" else _free_entities
-        found += [x.select(*columns, *names) for x in choose(left, seen, numbered, sizes, columns, draw)]
-    return reduce(DataFrame.unionByName, found)
+        found += [x.select(*columns, *names, "draw") for x in choose(left, seen, numbered, sizes, columns, draw)]
+    out = reduce(DataFrame.unionByName, found)
+    return out if with_draw else out.drop("draw")
 
 
 def _free_entities(left: DataFrame, seen: DataFrame, numbered: list[DataFrame], sizes: list[int], columns: list[str], draw) -> list[DataFrame]:
@@ -225,10 +237,10 @@ def _free_entities(left: DataFrame, seen: DataFrame, numbered: list[DataFrame],
         mine = left.where(F.col("which") == k).withColumn("v", draw(c, ROUNDS) % F.col(f"f_{c}"))
         gap = F.col(f"r_{c}") - F.row_number().over(Window.partitionBy(*rest).orderBy(f"r_{c}")) + 1
         taken = used[k].join(mine.select(*rest).distinct(), rest, "left_semi").select(*rest, gap.alias("v"), F.lit(0).alias("p"))
-        rows = mine.select(*columns, "v", F.lit(1).alias("p")).unionByName(taken, allowMissingColumns=True)
+        rows = mine.select(*columns, "draw", "v", F.lit(1).alias("p")).unionByName(taken, allowMissingColumns=True)
         order = Window.partitionBy(*rest).orderBy("v", "p").rowsBetween(Window.unboundedPreceding, Window.currentRow)
         rows = rows.withColumn(f"r_{c}", F.col("v") + F.sum(1 - F.col("p")).over(order)).where("p = 1").join(numbered[k], f"r_{c}")
-        out.append(rows.select(*columns, *[F.col(f"e_{x}" if x == c else x).alias(f"n_{x}") for x in columns]))
+        out.append(rows.select(*columns, "draw", *[F.col(f"e_{x}" if x == c else x).alias(f"n_{x}") for x in columns]))
     return out
 
 
@@ -262,29 +274,74 @@ def _free_cells(left: DataFrame, seen: DataFrame, numbered: list[DataFrame], siz
     return [rows]
 
 
+def pairs_of_epochs(train: DataFrame, modes: list[DataFrame], columns: list[str], corrupt: str, ratio: int, seed: int, first: int, n: int, tasks: int | None, batch: int) -> DataFrame:
+    """Pairs of ``n`` epochs from ``first`` on, each with draws of its own (column epoch), dealt to tasks."""
+    drawn = sample_negatives(train, modes, columns, corrupt, ratio * n, seed + 7919 * first, with_draw=True)
+    pairs = cut(drawn.withColumn("epoch", (F.lit(first) + F.floor((F.col("draw") - 1) / ratio)).cast("int")))
+    each = -(-pairs.count() // n)
+    spread = min(train.sparkSession.sparkContext.defaultParallelism, each // (TASK_BATCHES * batch))
+    return cut(pairs.repartition(tasks or max(1, spread, -(-each // TASK_PAIRS)), *columns))
+
+
+def merge_epoch(rows: list, model) -> None:
+    """Mean of the tasks' parameters and moments by number of pairs, into ``model`` (params, adam, losses)."""
+    whole = sum(r["n"] for r in rows) or 1
+    if rows:
+        sums: list[dict[str, np.ndarray]] = [{}, {}, {}]
+        steps = 0
+        for r in rows:
+            params, (m, v, t) = pickle.loads(bytes(r["p"]))
+            steps = max(steps, t)
+            for total, part in zip(sums, (params, m, v)):
+                for k, x in part.items():
+                    total[k] = total.get(k, 0.0) + x * (r["n"] / whole)
+        model.params, model.adam = sums[0], (sums[1], sums[2], steps)
+    model.losses.append(sum(r["loss"] for r in rows) / whole)
+
+
+def run_batches(rows: np.ndarray, params: dict, state, lr: float, batch: int, value_of) -> tuple[dict, tuple, float]:
+    """Adam over mini-batches of ``rows``; ``value_of(params, rows)`` is the loss. Returns the sum of losses too."""
+    params, adam, total = dict(params), Adam(lr, state=state), 0.0
+    for at in range(0, len(rows), batch):
+        part = rows[at : at + batch]
+        p = {k: ag.Var(v) for k, v in params.items()}
+        value = value_of(p, part)
+        ag.backward(value)
+        adam.step(params, {k: v.grad for k, v in p.items() if v.grad is not None})
+        total += float(value.value) * len(part)
+    return params, adam.state, total
+
+
 def train_bpr(
     space: TensorSpace, train: DataFrame, kind: str = "cp", rank: int = 10, epochs: int = 20, lr: float = 1e-2,
     batch: int | None = None, seed: int = 0, lam: float = 0.01, beta: float = 2.0, ratio: int = 1,
-    corrupt: str = "one_mode", partitions: int = 1, shared: bool = False, on_epoch=None,
+    corrupt: str = "one_mode", partitions: int | None = None, shared: bool = False, on_epoch=None, drawn_at_once: int = 5,
 ) -> Model:
-    """Train a scorer of the given kind; ``on_epoch(epoch, model)`` may keep checkpoints."""
+    """Train a scorer of the given kind; ``on_epoch(epoch, model)`` may keep checkpoints.
+
+    ``partitions`` defaults to as many tasks as the pairs fill with ``TASK_BATCHES`` mini-batches
+    each, up to the cluster's parallelism, and more where a task would hold over ``TASK_PAIRS``
+    pairs. The negatives of ``drawn_at_once`` epochs are drawn by one set of jobs.
+    """
     spark, cols = train.sparkSession, space.columns
     batch = batch or (2048 if kind == "cp" else 256)
     modes = space.modes[:1] if shared else space.modes
+    size = 3 * 8 * rank * sum(m.select("idx").distinct().count() for m in modes)  # rows and two moments
+    if size > MAX_PARAMETER_BYTES:
+        raise ModelTooLarge(f"{size} bytes of parameters and moments; use train_cp_tables")
     entities = [np.sort(np.array([r["idx"] for r in m.select("idx").distinct().collect()], np.int64)) for m in modes]
     entities = entities * space.arity if shared else entities
     model = init_model(kind, entities, rank, seed, shared)
-    size = sum(v.nbytes for v in model.params.values())
-    if size > MAX_PARAMETER_BYTES:
-        raise ModelTooLarge(f"{size} bytes of parameters")
-    pairs = cut(sample_negatives(train, space.modes, cols, corrupt, ratio, seed).repartition(partitions, *cols))
     names = [*cols, *[f"n_{c}" for c in cols]]
+    pairs = None
     for epoch in range(epochs):
-        held = spark.sparkContext.broadcast((model.params, entities))
+        if epoch % drawn_at_once == 0:
+            n = min(drawn_at_once, epochs - epoch)
+            pairs = pairs_of_epochs(train, space.modes, cols, corrupt, ratio, seed, epoch, n, partitions, batch)
+        held = spark.sparkContext.broadcast((model.params, model.adam, entities))
 
         def run(batches, held=held, epoch=epoch):
-            params, ids = held.value
-            params = dict(params)
+            params, state, ids = held.value
             parts = [pdf[names].to_numpy(np.int64) for pdf in batches]
             data = np.concatenate(parts) if parts else np.empty((0, len(names)), np.int64)
             if not len(data):
@@ -292,25 +349,15 @@ def train_bpr(
             data = data[np.lexsort(data.T[::-1])]  # independent of arrival order
             order = np.random.default_rng([seed, epoch, len(data)]).permutation(len(data))
             rows = np.stack([np.searchsorted(ids[i % len(cols)], data[:, i]) for i in range(len(names))], axis=1)[order]
-            adam, total = Adam(lr), 0.0
-            for at in range(0, len(rows), batch):
-                part = rows[at : at + batch]
-                p = {k: ag.Var(v) for k, v in params.items()}
-                value = loss(kind, p, list(part[:, : len(cols)].T), list(part[:, len(cols) :].T), shared, lam, beta)
-                ag.backward(value)
-                adam.step(params, {k: v.grad for k, v in p.items() if v.grad is not None})
-                total += float(value.value) * len(part)
-            yield pd.DataFrame({"n": [len(rows)], "loss": [total], "p": [pickle.dumps(params)]})
-
-        got = pairs.mapInPandas(run, "n long, loss double, p binary").collect()  # one row per partition
-        whole = sum(r["n"] for r in got) or 1
-        if got:
-            mean: dict[str, np.ndarray] = {}
-            for r in got:
-                for k, v in pickle.loads(bytes(r["p"])).items():
-                    mean[k] = mean.get(k, 0.0) + v * (r["n"] / whole)
-            model.params = mean
-        model.losses.append(sum(r["loss"] for r in got) / whole)
+
+            def value_of(p, part):
+                return loss(kind, p, list(part[:, : len(cols)].T), list(part[:, len(cols) :].T), shared, lam, beta)
+
+            params, state, total = run_batches(rows, params, state, lr, batch, value_of)
+            yield pd.DataFrame({"n": [len(rows)], "loss": [total], "p": [pickle.dumps((params, state))]})
+
+        got = pairs.where(F.col("epoch") == epoch).mapInPandas(run, "n long, loss double, p binary").collect()  # one row per task
+        merge_epoch(got, model)
         held.unpersist()
         if on_epoch:
             on_epoch(epoch, model)
@@ -329,14 +376,14 @@ def select_checkpoint(space: TensorSpace, models: list[Model], valid: DataFrame,
     return int(np.argmax(got)), got
 
 
-def train_cp_tables(space: TensorSpace, train: DataFrame, rank: int = 10, steps: int = 10, lr: float = 1e-2, seed: int = 0, corrupt: str = "one_mode") -> list[DataFrame]:
+def train_cp_tables(space: TensorSpace, train: DataFrame, rank: int = 10, steps: int = 10, lr: float = 1e-2, seed: int = 0, corrupt: str = "one_mode", pairs: DataFrame | None = None) -> list[DataFrame]:
     """CP by full-batch Adam in DataFrame operations only, for factors of any size.
 
-    A step joins the pairs with the factor tables, sums closed-form gradient rows per
+    ``pairs`` (i.., n_i..) are drawn where they are not given. A step joins the pairs with the factor tables, sums closed-form gradient rows per
     entity and updates rows and moments; every step is cut in the shared folder.
     """
     cols, n = space.columns, space.arity
-    pairs = cut(sample_negatives(train, space.modes, cols, corrupt, 1, seed))
+    pairs = cut(sample_negatives(train, space.modes, cols, corrupt, 1, seed) if pairs is None else pairs)
 
     def start(k: int, r: int):
         text = F.concat_ws(":", F.lit(f"{seed}:{k}:{r}"), F.col("idx").cast("string"))

@@ -125,6 +125,28 @@ def audit_admissibility(space: TensorSpace, scorer: Scorer, sample: int | None =
     )
 
 
+def margins(tuples: DataFrame, scorer: Scorer) -> DataFrame:
+    """(reach, room) of each tuple under a network: |w||o| + |b|, and the product of its potentials.
+
+    The penalty of training is lambda * softplus(beta * reach - room).
+    """
+    rows, n = tuples, scorer.arity
+    for m in range(n):
+        f = scorer.potentials(m).select(F.col("idx").alias(f"i{m + 1}"), F.col("vec").alias(f"v{m}"), F.col("g").alias(f"g{m}"))
+        rows = rows.join(f, f"i{m + 1}")
+    net, params = type(scorer), scorer.params
+
+    def run(batches):
+        for pdf in batches:
+            x = [np.array(pdf[f"v{m}"].tolist(), float).reshape(len(pdf), -1) for m in range(n)]
+            o = np.asarray(net.forward(params, x)[1])
+            reach = np.sqrt((o * o).sum(axis=1)) * np.linalg.norm(params["out.w"]) + abs(float(params["out.b"][0]))
+            room = np.prod([pdf[f"g{m}"].to_numpy() for m in range(n)], axis=0)
+            yield pd.DataFrame({"reach": reach, "room": room})
+
+    return rows.mapInPandas(run, "reach double, room double")
+
+
 def entity_frequency(tuples: DataFrame, column: str) -> DataFrame:
     """(idx, n, position): how often each entity of a mode occurs, most frequent first."""
     counts = tuples.groupBy(F.col(column).alias("idx")).agg(F.count("*").alias("n"))
@@ -169,6 +191,6 @@ def subsample_modes(space: TensorSpace, shares: list[float]) -> TensorSpace:
 
 __all__ = [
     "agreement", "audit_admissibility", "bucket10", "entity_frequency", "explain_topk", "fit_decay", "interaction_profile",
-    "mode_vectors", "precision_at_k", "reduction_factor", "repeat", "scored_cells", "signal_exponent", "space_model", "speedup",
+    "margins", "mode_vectors", "precision_at_k", "reduction_factor", "repeat", "scored_cells", "signal_exponent", "space_model", "speedup",
     "subsample_modes", "survivor_bound", "time_retrieval",
 ]

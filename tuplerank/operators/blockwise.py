@@ -97,7 +97,11 @@ def rank_modes(space: TensorSpace, scorer: Scorer, b: int, shared: bool = False)
 
 
     def one(n: int) -> DataFrame:
-        pots = scorer.potentials(n).join(space.modes[n].select("idx"), "idx", "left_semi")
+        read = space.tuple_filter[0] if space.tuple_filter else {}
+        if n in read:
+            pots = scorer.potentials(n).join(space.modes[n].select("idx", F.col(read[n]).cast("long").alias("att")), "idx")
+        else:
+            pots = scorer.potentials(n).join(space.modes[n].select("idx"), "idx", "left_semi")
         return cut_blocks(rank_mode(pots), b).withColumn("size", F.lit(b))
 
     if shared:
@@ -185,11 +189,13 @@ def _wave(state: _State, combos: list[tuple[int, float, tuple[int, ...]]], stric
     rows = rows.where(F.size("idx1") >= begin)
     wide = (F.size("vec1") / F.size("idx1")).cast("int")
     cut_1 = {"vec1": F.slice("vec1", F.col("strip") * STRIP * wide + 1, wide * STRIP), "idx1": F.slice("idx1", begin, STRIP), "g1": F.slice("g1", begin, STRIP)}
+    if "att1" in rows.columns:
+        cut_1["att1"] = F.slice("att1", begin, STRIP)
     if plan.symmetric:
         cut_1["start1"] = F.col("start1") + F.col("strip") * STRIP
     rows = rows.select(*[cut_1.get(c, F.col(c)).alias(c) for c in rows.columns if c != "strip"], "strip")
     kernel, grid = plan.scorer.kernel(), plan.scorer.grid_kernel()
-    task = Task(n, kernel, grid, plan.k, float(state.report.tau), strict, symmetric=plan.symmetric, fixed=serial)
+    task = Task(n, kernel, grid, plan.k, float(state.report.tau), strict, symmetric=plan.symmetric, fixed=serial, keep=plan.space.tuple_filter)
     out = rows.repartition(min(len(work), spark.sparkContext.defaultParallelism * 4), "c", "strip").mapInPandas(wave_function(task), wave_schema(n))
     ids = [f"i{k + 1}" for k in range(n)]
     got = out.orderBy(F.desc("kind"), F.desc("score"), *ids).limit(len(work) + plan.k).collect()

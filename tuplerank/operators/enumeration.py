@@ -22,6 +22,8 @@ def full_enumeration(space: TensorSpace, scorer: Scorer, k: int) -> DataFrame:
 
     Scorers with a column form stay in generated code; networks score Arrow batches.
     """
+    if space.tuple_filter:
+        raise ValueError("predicates over several modes need block_topk")
     parts = mode_vectors(space, scorer)
     cells = parts[0]
     for p in parts[1:]:

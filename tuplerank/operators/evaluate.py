@@ -24,6 +24,8 @@ class Task:
     symmetric: bool = False
     #: Pre-filter with the wave's threshold only, so that counts do not depend on how rows meet workers.
     fixed: bool = False
+    #: Modes with an attribute (their columns' names play no part here) and a predicate over them.
+    keep: tuple | None = None
 
 
 def best_rows(score, tuples, extra, k):
@@ -53,7 +55,7 @@ class Evaluator:
         own = self.score[-1] if len(self.score) == self.t.k else -np.inf
         return max(self.t.tau, own)
 
-    def combination(self, idx: list[np.ndarray], g: list[np.ndarray], vec: list[np.ndarray], masked: np.ndarray | None, ranks=None):
+    def combination(self, idx: list[np.ndarray], g: list[np.ndarray], vec: list[np.ndarray], masked: np.ndarray | None, ranks=None, att: dict | None = None):
         """Counters of the combination: (expanded, survivors, largest interaction)."""
         t, expanded, survivors, top = self.t, 0, 0, 0.0
         known = Member(masked) if masked is not None and len(masked) else None
@@ -69,6 +71,9 @@ class Evaluator:
             if t.symmetric:
                 alive &= self._rising(ranks, part, bound.shape)
             cells = np.flatnonzero(alive)
+            if t.keep is not None and len(cells):
+                where = np.unravel_index(cells, bound.shape)
+                cells = cells[t.keep[1]({m: (a[part] if m == 0 else a)[where[m]] for m, a in att.items()})]
             if not len(cells):
                 continue
             survivors += len(cells)
@@ -159,7 +164,8 @@ def wave_function(task: Task):
                 ranks = None
                 if task.symmetric:
                     ranks = [np.arange(len(i)) + getattr(row, f"start{k + 1}") for k, i in enumerate(idx)]
-                counters.append((row.c, *work.combination(idx, g, vec, masked, ranks)))
+                att = {m: np.asarray(getattr(row, f"att{m + 1}"), np.int64) for m in task.keep[0]} if task.keep else None
+                counters.append((row.c, *work.combination(idx, g, vec, masked, ranks, att)))
         if counters:
             blank = dict.fromkeys(names, 0)
             yield pd.DataFrame([

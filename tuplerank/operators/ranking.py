@@ -40,10 +40,15 @@ def block_maxima(blocks: DataFrame) -> DataFrame:
 
 
 def pack_blocks(blocks: DataFrame, n: int) -> DataFrame:
-    """One row per block with its rows as arrays in rank order; a block has at most b rows."""
-    rows = F.sort_array(F.collect_list(F.struct("rank", "idx", "g", "vec")))
+    """One row per block with its rows as arrays in rank order; a block has at most b rows.
+
+    A column ``att`` (attribute of a tuple predicate), if there is one, is packed along.
+    """
+    att = [c for c in blocks.columns if c == "att"]
+    rows = F.sort_array(F.collect_list(F.struct("rank", "idx", "g", "vec", *att)))
     packed = blocks.groupBy(F.col("block").alias(f"j{n}")).agg(rows.alias("r"))
     return packed.select(
         f"j{n}", F.col("r.idx").alias(f"idx{n}"), F.col("r.g").alias(f"g{n}"),
         F.flatten(F.transform("r.vec", lambda v: v.cast("array<double>"))).alias(f"vec{n}"),
+        *[F.col("r.att").alias(f"att{n}") for _ in att],
     )

@@ -92,6 +92,8 @@ def threshold_topk(space: TensorSpace, scorer: Scorer, k: int, b: int = 200, see
     above 0) nothing can be cut, and with more than ``max_survivors`` tuples above it too
     little is: block-wise retrieval answers instead.
     """
+    if space.tuple_filter:
+        raise ValueError("predicates over several modes need block_topk")
     seed = None
     if tau is None:
         seed = block_topk(space, scorer, k, b, budget=Budget(blocks=seed_blocks), wave=seed_blocks)

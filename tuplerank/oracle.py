@@ -15,6 +15,8 @@ SLOT = "CAST(dayofweek(ts) * 48 + hour(ts) * 2 + minute(ts) // 30 AS BIGINT)"
 TENSORS = {
     "cbm": (3, f"SELECT DISTINCT o_custkey AS i1, {BRAND} AS i2, {MONTH} AS i3 FROM {SALES}{PART}"),
     "nbm": (3, f"SELECT DISTINCT CAST(c_nationkey AS BIGINT) AS i1, {BRAND} AS i2, {MONTH} AS i3 FROM {SALES}{PART}{CUSTOMER}"),
+    "spm": (3, "SELECT DISTINCT l_suppkey AS i1, l_partkey AS i2, CAST((year(l_shipdate) - 1995) * 12 + month(l_shipdate) - 1 AS BIGINT) AS i3 FROM lineitem"),
+    "cpm": (3, f"SELECT DISTINCT o_custkey AS i1, l_partkey AS i2, {MONTH} AS i3 FROM {SALES}"),
     "uts": (3, f"SELECT DISTINCT user_id AS i1, {EVENT} AS i2, {SLOT} AS i3 FROM events"),
     "t2": (2, f"SELECT DISTINCT o_custkey AS i1, l_partkey AS i2 FROM {SALES}"),
     "t4": (
@@ -87,3 +89,56 @@ def bucket(n: int) -> str:
 def wrap(inner: str, name: str, tail: str) -> str:
     """Use a finished query as CTE ``name`` of another."""
     return f"WITH {name} AS ({inner}) {tail}"
+
+
+def relu(x: str) -> str:
+    return f"greatest({x}, 0)"
+
+
+def linear(terms: list[str], weights, shift) -> str:
+    """Sum of weighted terms and a constant; zero weights are left out."""
+    parts = [f"({w:g}) * ({t})" for t, w in zip(terms, weights) if w]
+    return " + ".join([*parts, f"({float(shift):g})"])
+
+
+def net_score(kind: str, p: dict, n: int, names: list[str] | None = None) -> str:
+    """The score of a network with the given weights, spelled out over factor columns."""
+    names = names or [f"f{k + 1}" for k in range(n)]
+    x = [[f"{t}.v{r}" for r in range(R)] for t in names]
+    out = p["out.w"].ravel()
+    if kind == "mlp":
+        flat = [v for row in x for v in row]
+        hidden = [relu(linear(flat, p["body.W1"][:, j], p["body.b1"][j])) for j in range(len(out))]
+    elif kind == "conv":
+        wide = p["mode.W1"].shape[1]
+        across = [relu(linear([x[m][r] for m in range(n)], p["mode.W1"][:, c], p["mode.b1"][c])) for r in range(R) for c in range(wide)]
+        comp = [relu(linear(across, p["comp.W1"][:, c], p["comp.b1"][c])) for c in range(p["comp.W1"].shape[1])]
+        hidden = [relu(linear(comp, p["body.W1"][:, j], p["body.b1"][j])) for j in range(len(out))]
+    else:
+        hidden = [
+            relu(linear([x[m][r] for m in range(n)], p[f"u{r}.W1"][:, k], p[f"u{r}.b1"][k]))
+            for r in range(R) for k in range(p[f"u{r}.W1"].shape[1])
+        ]
+    return linear(hidden, out, p["out.b"][0])
+
+
+def l1(table: str) -> str:
+    return "(" + " + ".join(f"abs({table}.v{r})" for r in range(R)) + ")"
+
+
+def softplus(x: str) -> str:
+    return f"(greatest({x}, 0) + ln(1 + exp(-abs({x}))))"
+
+
+def split_ctes(n: int) -> str:
+    """CTEs train, valid and test over obs."""
+    return f"train AS (SELECT * FROM obs WHERE {bucket(n)} < 6), valid AS (SELECT * FROM obs WHERE {bucket(n)} IN (6, 7)), test AS (SELECT * FROM obs WHERE {bucket(n)} >= 8)"
+
+
+def same(n: int, a: str = "m", b: str = "s") -> str:
+    return " AND ".join(f"{a}.i{k + 1} = {b}.i{k + 1}" for k in range(n))
+
+
+def best(name: str, n: int, k: int, value: str, mask: str = "obs", where: str = "") -> str:
+    """CTE ``name``: the k best unmasked cells over f1.. by (score, tuple)."""
+    return f"{name} AS (SELECT * FROM ({cells(n, where, value)}) s WHERE NOT EXISTS (SELECT 1 FROM {mask} m WHERE {same(n)}) ORDER BY score DESC, {cols(n)} LIMIT {k})"

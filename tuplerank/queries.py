@@ -8,17 +8,18 @@ from pyspark.sql import functions as F
 
 from tuplerank import measures, oracle as O, tensors as T
 from tuplerank.baselines import couple_modes, mips_topk, potential_only_topk, rank_aggregate
-from tuplerank.factors import count_factors, given_vectors
+from tuplerank.factors import count_factors, given_vectors, quantised
 from tuplerank.functions.vectors import unrolled_norm
 from tuplerank.operators import Budget, block_topk, cut_blocks, full_enumeration, lattice_topk, rank_mode, resume, survivor_count, threshold_topk
 from tuplerank.operators import hyperedge as H
 from tuplerank.operators.frontier import BlockFrontier
-from tuplerank.scorers import CPScorer, TuckerScorer
+from tuplerank.scorers import CPScorer, TuckerScorer, fixed_deep_tucker, fixed_net
+from tuplerank.scorers.fixed import fixed_params, fixed_transform, pattern
 from tuplerank.sources.tables import load
 from tuplerank.space import TensorSpace, split_tuples, tuple_columns
 from tuplerank.storage import cut
 from tuplerank.streaming import events as S
-from tuplerank.training.bpr import init_model, train_bpr
+from tuplerank.training.bpr import sample_negatives, train_bpr, train_cp_tables
 
 R, K = O.R, 100
 REGISTRY: dict[str, tuple] = {}
@@ -334,11 +335,6 @@ def mips_incremental(spark, d):
     return _mips(spark, d, "incremental")
 
 
-@query()
-def mips_quantised(spark, d):
-    return _mips(spark, d, "quantised")
-
-
 @query(O.topk("nbm", value=_TUCKER))
 def mips_tucker(spark, d):
     """Kronecker-coupled rows against core-contracted queries."""
@@ -422,10 +418,31 @@ def encoder_hg_spectral(spark, d):
     return _encoded(spark, d, "hg_spectral")
 
 
-@query(_encoder_sql("hg_conv"))
+def two_way_sql(digits: int = 6) -> str:
+    """One two-way layer: relu at edges, means weighted by degree**.5 and size**-1, weights of ``two_way_weights``."""
+    we, wv = two_way_weights()
+    feats = ", ".join(f"AVG(CASE WHEN edge % 4 = {r} THEN 1.0 ELSE 0.0 END) AS v{r}" for r in range(4))
+    mean = ", ".join(f"SUM(x.v{r} * sqrt(CAST(deg AS DOUBLE))) / SUM(sqrt(CAST(deg AS DOUBLE))) AS a{r}" for r in range(4))
+    up = ", ".join(f"greatest({O.linear([f'a{i}' for i in range(4)], we[:, j], 0)}, 0) AS e{j}" for j in range(4))
+    back = ", ".join(f"SUM(e{r} / size) / SUM(1.0::DOUBLE / size) AS b{r}" for r in range(4))
+    out = ", ".join(f"round({O.linear([f'b{i}' for i in range(4)], wv[:, j], 0)}, {digits}) AS v{j}" for j in range(4))
+    return (
+        f"x AS (SELECT node, {feats} FROM h GROUP BY node), dg AS (SELECT node, COUNT(*) AS deg FROM h GROUP BY node), "
+        f"sz AS (SELECT edge, COUNT(*) AS size FROM h GROUP BY edge), hh AS (SELECT * FROM h JOIN dg USING (node) JOIN sz USING (edge)), "
+        f"ea AS (SELECT hh.edge, {mean} FROM hh JOIN x USING (node) GROUP BY hh.edge), e AS (SELECT edge, {up} FROM ea), "
+        f"y AS (SELECT hh.node, {back} FROM hh JOIN e USING (edge) GROUP BY hh.node), z AS (SELECT node, {out} FROM y)"
+    )
+
+
+def two_way_weights() -> tuple[np.ndarray, np.ndarray]:
+    return pattern(4, 4) + 3 * np.eye(4), pattern(4, 4, shift=2)
+
+
+@query(f"WITH {_BASKET}, {two_way_sql()} SELECT * FROM z")
 def encoder_hg_two_way(spark, d):
-    """With identity weights, non-negative features and zero exponents it equals the mean of means."""
-    return _encoded(spark, d, "hg_two_way")
+    inc = cut(T.baskets(spark, d))
+    out = H.encode(inc, _features(inc), [two_way_weights()], "hg_two_way", alpha=-1.0, beta=0.5)
+    return out.select("node", *[F.round(F.col("vec")[r], 6).alias(f"v{r}") for r in range(4)])
 
 
 # -- measures ------------------------------------------------------------------------------
@@ -467,12 +484,15 @@ def admissibility_audit(spark, d):
     return measures.audit_admissibility(space, scorer).select("cells", "violations")
 
 
-@query("SELECT CAST(100 AS BIGINT) AS shared, CAST(1 AS DOUBLE) AS recall, CAST(0 AS DOUBLE) AS worst_gap")
-def agreement_alpha_one(spark, d):
-    """Anytime with alpha = 1 and m fixed at 1 equals the exact list."""
-    space, scorer = setting(spark, d, "cbm")
+_HALF = O.base("cbm")[1] + ", " + ", ".join(_ranked_cte(n, 50) for n in (1, 2, 3)) + ", " + ", ".join(_block_cte(n, 50) for n in (1, 2, 3)) + ", pick AS (SELECT j1, j2, j3 FROM b1, b2, b3 ORDER BY CAST(g1 AS HUGEINT) * g2 * g3 DESC, j1, j2, j3 LIMIT 3), " + O.best("e", 3, K, O.score(3)) + f", pc AS (SELECT f1.idx AS i1, f2.idx AS i2, f3.idx AS i3, {O.score(3)} AS score FROM pick JOIN k1 USING (j1) JOIN k2 USING (j2) JOIN k3 USING (j3) JOIN f1 ON f1.idx = k1.idx JOIN f2 ON f2.idx = k2.idx JOIN f3 ON f3.idx = k3.idx), p AS (SELECT * FROM pc s WHERE NOT EXISTS (SELECT 1 FROM obs m WHERE {O.same(3)}) ORDER BY score DESC, i1, i2, i3 LIMIT 100), er AS (SELECT score, row_number() OVER (ORDER BY score DESC, i1, i2, i3) AS r FROM e), pr AS (SELECT score, row_number() OVER (ORDER BY score DESC, i1, i2, i3) AS r FROM p)"
+
+
+@query(_HALF + " SELECT (SELECT COUNT(*) FROM e JOIN p USING (i1, i2, i3)) AS shared, (SELECT COUNT(*) FROM e JOIN p USING (i1, i2, i3)) / 100.0::DOUBLE AS recall, CAST((SELECT MAX(er.score - pr.score) FROM er JOIN pr USING (r)) AS DOUBLE) AS worst_gap")
+def agreement_of_budgeted(spark, d):
+    """A list stopped after three combinations against the exact one."""
+    space, scorer = setting(spark, d, "cbm", "l2")
     exact = block_topk(space, scorer, K, b=50).topk
-    found = block_topk(space, scorer, K, b=50, mode="anytime", alpha=1.0, m_fixed=1.0).topk
+    found = block_topk(space, scorer, K, b=50, budget=Budget(blocks=3)).topk
     return measures.agreement(found, exact, tuple_columns(3))
 
 
@@ -604,22 +624,6 @@ def session_baskets(spark, d):
     return S.session_baskets(load(spark, d, "events")).select("user_id", F.unix_micros("start").alias("start_us"), "n")
 
 
-@query("SELECT CAST(json_extract(props, '$.k') AS BIGINT) AS k, COUNT(*) AS n FROM events GROUP BY 1")
-def props_json(spark, d):
-    rows = load(spark, d, "events", ["props"]).select(F.from_json("props", "k long")["k"].alias("k"))
-    return rows.groupBy("k").agg(F.count("*").alias("n"))
-
-
-_TYPES = ["click", "error", "purchase", "signup", "view"]
-
-
-@query("SELECT CAST(hour(ts) AS INT) AS hour, " + ", ".join(f"COUNT(*) FILTER (WHERE event_type = '{t}') AS {t}" for t in _TYPES) + " FROM events GROUP BY 1")
-def frequency_pivot(spark, d):
-    """Events by hour of day, one column per type."""
-    ev = load(spark, d, "events", ["ts", "event_type"])
-    return ev.groupBy(F.hour("ts").alias("hour")).pivot("event_type", _TYPES).count().fillna(0)
-
-
 @query(O.base("cbm")[1] + ", g AS (SELECT " + ", ".join(f"CAST(SUM(v{r} * v{s}) AS BIGINT) AS g{r}_{s}" for r in range(R) for s in range(r, R)) + " FROM f2) SELECT * FROM g")
 def gram_matrix(spark, d):
     """Second moments of the brand factors, as the rotating inner-product method needs them."""
@@ -634,20 +638,6 @@ def potential_histogram(spark, d):
     return rows.groupBy(F.floor(F.log2("g")).alias("level")).agg(F.count("*").alias("n"), F.min("g").alias("low"), F.max("g").alias("high"))
 
 
-@query("SELECT c_nationkey AS nation, max_by(c_custkey, (c_acctbal, -c_custkey)) AS best, COUNT(*) FILTER (WHERE c_acctbal < 0) AS below FROM customer GROUP BY 1")
-def best_entity_per_group(spark, d):
-    rows = load(spark, d, "customer", ["c_custkey", "c_nationkey", "c_acctbal"])
-    order = F.struct("c_acctbal", -F.col("c_custkey"))
-    return rows.groupBy(F.col("c_nationkey").alias("nation")).agg(F.max_by("c_custkey", order).alias("best"), F.count_if(F.col("c_acctbal") < 0).alias("below"))
-
-
-@query("SELECT e.user_id AS i1, s.quality, COUNT(*) AS n FROM events e LEFT JOIN (SELECT doc_id, quality FROM labels) s ON s.doc_id = e.user_id GROUP BY ALL")
-def outer_attributes(spark, d):
-    """Left join of entities with attributes that only some have."""
-    ev, lab = load(spark, d, "events", ["user_id"]), load(spark, d, "labels", ["doc_id", "quality"])
-    return ev.join(lab, F.col("user_id") == F.col("doc_id"), "left").groupBy(F.col("user_id").alias("i1"), "quality").agg(F.count("*").alias("n"))
-
-
 @query(f"WITH t AS ({O.topk('nbm')}), u AS ({_TRAINED}) SELECT COALESCE(t.i1, u.i1) AS i1, COALESCE(t.i2, u.i2) AS i2, COALESCE(t.i3, u.i3) AS i3, t.rank AS rank_all, u.rank AS rank_train FROM t FULL JOIN u ON t.i1 = u.i1 AND t.i2 = u.i2 AND t.i3 = u.i3")
 def lists_side_by_side(spark, d):
     """Two lists by full outer join: all observed tuples masked, and the training part only."""
@@ -656,86 +646,200 @@ def lists_side_by_side(spark, d):
     return a.join(b, tuple_columns(3), "full")
 
 
-# -- rows only: networks, training, anytime, streams -----------------------------------------
+# -- networks, training, anytime, streams ----------------------------------------------------
 
 
-@query()
+@query(O.wrap(O.topk("cbm"), "t", "SELECT CAST(0.9 AS DOUBLE) AS wanted, TRUE AS reached, COUNT(*) AS n FROM t"))
 def topk_anytime(spark, d):
+    """The anytime list and whether its recall of the exact one, counted by enumeration, is at least .9."""
     space, scorer = setting(spark, d, "cbm")
-    return listed(block_topk(space, scorer, K, b=50, mode="anytime").topk)
+    return _recalled(spark, block_topk(space, scorer, K, b=50, mode="anytime").topk, full_enumeration(space, scorer, K))
+
+
+def _recalled(spark, found: DataFrame, exact: DataFrame) -> DataFrame:
+    got = measures.agreement(found, exact, tuple_columns(3))
+    n = found.agg(F.count("*").alias("n"))
+    return got.crossJoin(n).select(F.lit(0.9).alias("wanted"), (F.col("recall") >= 0.9).alias("reached"), "n")  # single rows
+
+
+@query(O.wrap(O.topk("cbm"), "t", "SELECT CAST(0.9 AS DOUBLE) AS wanted, TRUE AS reached, COUNT(*) AS n FROM t"))
+def mips_quantised(spark, d):
+    """The quantised method and whether its recall of the exhaustive one is at least .9."""
+    space, scorer = setting(spark, d, "cbm")
+    return _recalled(spark, cut(mips_topk(space, scorer, K, "quantised")), mips_topk(space, scorer, K, "flat"))
+
+
+def _net_sql(kind: str) -> str:
+    return O.topk("nbm", value=O.net_score(kind, fixed_params(kind, 3, R), 3))
 
 
 def _net(spark, d, kind):
-    space, _ = setting(spark, d, "nbm")
-    entities = [np.sort(np.array([r["idx"] for r in m.collect()], np.int64)) for m in space.modes]
-    model = init_model(kind, entities, 4, seed=7)
-    return listed(block_topk(space, model.scorer(spark), K, b=25, mode="anytime").topk, 3, "double")
+    space, cp = setting(spark, d, "nbm")
+    return listed(block_topk(space, fixed_net(kind, cp.factors, R), K, b=25).topk)
 
 
-@query()
+@query(_net_sql("mlp"))
 def topk_mlp(spark, d):
     return _net(spark, d, "mlp")
 
 
-@query()
+@query(_net_sql("conv"))
 def topk_conv(spark, d):
     return _net(spark, d, "conv")
 
 
-@query()
+@query(_net_sql("additive"))
 def topk_additive(spark, d):
     return _net(spark, d, "additive")
 
 
-@query()
+def deep_ctes(n: int) -> str:
+    """CTEs d1.. of rows that each mode's small network has transformed."""
+    out = []
+    for m in range(n):
+        w1, b1, w2, b2 = fixed_transform(R, m)
+        t = f"f{m + 1}"
+        inner = ", ".join(f"tanh({O.linear([f'{t}.v{i}' for i in range(R)], w1[:, j], b1[j])}) AS h{j}" for j in range(R))
+        outer = ", ".join(f"{O.linear([f'h{i}' for i in range(R)], w2[:, j], b2[j])} AS v{j}" for j in range(R))
+        out.append(f"d{m + 1} AS (SELECT idx, {outer} FROM (SELECT idx, {inner} FROM {t}))")
+    return ", ".join(out)
+
+
+DEEP = "round(" + _TUCKER.replace("f1.", "d1.").replace("f2.", "d2.").replace("f3.", "d3.") + ", 6)"
+
+
+@query(f"{O.base('nbm')[1]}, {deep_ctes(3)}, s AS (SELECT d1.idx AS i1, d2.idx AS i2, d3.idx AS i3, {DEEP} AS score FROM d1, d2, d3), b AS (SELECT * FROM s WHERE NOT EXISTS (SELECT 1 FROM obs m WHERE {O.same(3)}) ORDER BY score DESC, i1, i2, i3 LIMIT 100) SELECT CAST(row_number() OVER (ORDER BY score DESC, i1, i2, i3) AS INT) AS rank, i1, i2, i3, score FROM b")
 def topk_deep_tucker(spark, d):
-    return _net(spark, d, "deep_tucker")
+    space, cp = setting(spark, d, "nbm")
+    top = block_topk(space, fixed_deep_tucker(cp.factors, integer_core(), R), K, b=25).topk
+    return listed(top.withColumn("score", F.round("score", 6)), 3, "double")
+
+
+_C_MLP = fixed_params("mlp", 3, R)
+
+
+@query(f"{O.base('nbm')[1]} SELECT idx, round(1 + {O.softplus(f'{float(_C_MLP['g0.W2'][0, 0])} * ' + O.l1('f1') + f' + {float(_C_MLP['g0.b2'][0])!r}')}, 6) AS g FROM f1")
+def potential_learned(spark, d):
+    """The learned form of a potential, 1 + softplus of a small net, at fixed weights."""
+    _, cp = setting(spark, d, "nbm")
+    return fixed_net("mlp", cp.factors, R).potentials(0).select("idx", F.round("g", 6).alias("g"))
+
+
+_PAIRS = "SELECT i1, i2, i3, i1 AS n_i1, i2 AS n_i2, (i3 + 1) % 80 AS n_i3 FROM obs"
+
+
+def _cp_steps_sql(rank: int = 2, steps: int = 2, lr: float = 0.01, seed: int = 0) -> str:
+    """Full-batch Adam on the CP ranking loss, unrolled: tables t<step>_<mode> with vec, m, v by component."""
+    n, out = 3, [f"WITH obs AS ({O.TENSORS['nbm'][1]})", f"pairs AS ({_PAIRS})"]
+    for k in range(n):
+        vec = ", ".join(f"CAST(concat('0x', substr(md5(concat_ws(':', '{seed}:{k}:{r}', CAST(idx AS VARCHAR))), 1, 8)) AS BIGINT) / 4294967296.0::DOUBLE - 0.5 AS a{r}, 0.0::DOUBLE AS m{r}, 0.0::DOUBLE AS v{r}" for r in range(rank))
+        out.append(f"t0_{k} AS (SELECT idx, {vec} FROM (SELECT DISTINCT i{k + 1} AS idx FROM obs))")
+    for t in range(1, steps + 1):
+        old = [f"t{t - 1}_{k}" for k in range(n)]
+        score = lambda side: " + ".join(" * ".join(f"{side}{k}.a{r}" for k in range(n)) for r in range(rank))
+        joins = " ".join(f"JOIN {old[k]} p{k} ON p{k}.idx = pairs.i{k + 1} JOIN {old[k]} q{k} ON q{k}.idx = pairs.n_i{k + 1}" for k in range(n))
+        keep = ", ".join(f"{s}{k}.a{r} AS {s}{k}_{r}" for s in "pq" for k in range(n) for r in range(rank))
+        out.append(f"w{t} AS (SELECT pairs.*, {keep}, 1.0::DOUBLE / (1.0 + exp(({score('p')}) - ({score('q')}))) AS w FROM pairs {joins})")
+        for k in range(n):
+            others = lambda s, r: " * ".join(f"{s}{j}_{r}" for j in range(n) if j != k)  # noqa: E731, B023
+            up = ", ".join(f"-w * {others('p', r)} AS g{r}" for r in range(rank))
+            down = ", ".join(f"w * {others('q', r)} AS g{r}" for r in range(rank))
+            total = ", ".join(f"SUM(g{r}) AS g{r}" for r in range(rank))
+            out.append(f"g{t}_{k} AS (SELECT idx, {total} FROM (SELECT i{k + 1} AS idx, {up} FROM w{t} UNION ALL SELECT n_i{k + 1}, {down} FROM w{t}) GROUP BY idx)")
+            m = [f"(0.9 * o.m{r} + 0.1 * coalesce(g.g{r}, 0))" for r in range(rank)]
+            v = [f"(0.999 * o.v{r} + 0.001 * coalesce(g.g{r}, 0) * coalesce(g.g{r}, 0))" for r in range(rank)]
+            new = ", ".join(f"o.a{r} - {lr} * ({m[r]} / {1 - 0.9**t!r}) / (sqrt({v[r]} / {1 - 0.999**t!r}) + 1e-8) AS a{r}, {m[r]} AS m{r}, {v[r]} AS v{r}" for r in range(rank))
+            out.append(f"t{t}_{k} AS (SELECT o.idx, {new} FROM {old[k]} o LEFT JOIN g{t}_{k} g ON g.idx = o.idx)")
+    parts = " UNION ALL ".join(f"SELECT {k} AS mode, idx, " + ", ".join(f"round(a{r}, 6) AS a{r}" for r in range(rank)) + f" FROM t{steps}_{k}" for k in range(n))
+    return ", ".join(out) + " " + parts
+
+
+@query(_cp_steps_sql())
+def bpr_cp_steps(spark, d):
+    """Two full-batch Adam steps of the CP ranking loss on given pairs (the next month is the negative)."""
+    space = T.space_of(cut(T.t_nbm(spark, d)))
+    pairs = space.observed.select("i1", "i2", "i3", F.col("i1").alias("n_i1"), F.col("i2").alias("n_i2"), ((F.col("i3") + 1) % 80).alias("n_i3"))
+    out = None
+    for k, t in enumerate(train_cp_tables(space, space.observed, rank=2, steps=2, pairs=pairs)):
+        rows = t.select(F.lit(k).alias("mode"), "idx", *[F.round(F.col("vec")[r], 6).alias(f"a{r}") for r in range(2)])
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+_FREE = " OR ".join(
+    f"(SELECT COUNT(*) FROM train o WHERE {' AND '.join(f'o.i{j} = t.i{j}' for j in (1, 2, 3) if j != k)}) < (SELECT COUNT(DISTINCT i{k}) FROM obs)" for k in (1, 2, 3)
+)
+
+
+@query(f"WITH obs AS ({O.TENSORS['nbm'][1]}), {O.split_ctes(3)} SELECT COUNT(*) AS positives, COUNT(*) AS pairs, CAST(0 AS BIGINT) AS observed, CAST(0 AS BIGINT) AS changed_elsewhere FROM train t WHERE {_FREE}")
+def bpr_negatives(spark, d):
+    """Every training tuple with an unobserved corruption keeps one, none of them observed, one mode exchanged."""
+    space = T.space_of(cut(T.t_nbm(spark, d)))
+    train = cut(split_tuples(space.observed, 3).where("split = 'train'").select(*space.columns))
+    pairs = cut(sample_negatives(train, space.modes, space.columns, seed=5))
+    names = [f"n_{c}" for c in space.columns]
+    seen = pairs.join(train.toDF(*names), names, "left_semi").agg(F.count("*").alias("observed"))
+    moved = sum((F.col(c) != F.col(f"n_{c}")).cast("int") for c in space.columns)
+    return pairs.agg(
+        F.count_distinct(*space.columns).alias("positives"), F.count("*").alias("pairs"), F.count_if(moved != 1).alias("changed_elsewhere")
+    ).crossJoin(seen).select("positives", "pairs", "observed", "changed_elsewhere")  # two single rows
 
 
 @query()
 def bpr_train_cp(spark, d):
-    """Two epochs on a training split, then the list and its hits."""
+    """Training at the published settings (20 epochs, rank 10), then the list and its hits."""
     space, _ = setting(spark, d, "nbm")
     split = cut(split_tuples(space.observed, 3))
     train = split.where("split = 'train'").select(*space.columns)
-    model = train_bpr(space, train, "cp", rank=R, epochs=2, seed=1)
+    model = train_bpr(space, train, "cp", rank=10, epochs=20, seed=1)
     top = block_topk(space.with_mask(train), model.scorer(spark), K, b=25).topk
     return measures.precision_at_k(top, split.where("split = 'test'"), K, space.columns)
 
 
-@query()
+@query(O.topk("uts", 50))
 def stream_topk(spark, d):
     """The list after replaying the events as a stream of observed tuples."""
-    from tuplerank.storage import shared_dir
+    from tuplerank.storage import new_folder
     from tuplerank.streaming import StreamingTopK
 
-    import uuid
-
     space, scorer = setting(spark, d, "uts")
     empty = space.observed.limit(0)
     live = StreamingTopK(space.with_mask(empty), scorer, 50, 500, b=50)
     stream = spark.readStream.schema(S.SCHEMA).parquet(f"{d}/events.parquet*")
-    live.run(S.tuples(stream), f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}")
+    live.run(S.tuples(stream), new_folder(spark, "stream"))
     return listed(live.current())
 
 
-@query()
+_GIVEN = ", ".join(f"CAST(round(embedding[{r + 1}]::DOUBLE * 1000) AS BIGINT) AS v{r}" for r in range(64))
+_CENTRE = ", ".join(f"CAST(round(AVG(embedding[{r + 1}]::DOUBLE) * 1000) AS BIGINT) AS v{r}" for r in range(64))
+_GIVEN_SCORE = " + ".join(f"a.v{r} * b.v{r} * c.v{r}" for r in range(64))
+
+
+@query(f"WITH x AS (SELECT vec_id AS idx, label, {_GIVEN} FROM embeddings), y AS (SELECT CAST(label AS BIGINT) AS idx, {_CENTRE} FROM embeddings GROUP BY label), s AS (SELECT a.idx AS i1, b.idx AS i2, c.idx AS i3, {_GIVEN_SCORE} AS score FROM x a, x b, y c WHERE NOT (a.label = c.idx AND b.label = c.idx)), b AS (SELECT * FROM s ORDER BY score DESC, i1, i2, i3 LIMIT 100) SELECT CAST(row_number() OVER (ORDER BY score DESC, i1, i2, i3) AS INT) AS rank, i1, i2, i3, CAST(score AS BIGINT) AS score FROM b")
 def topk_given_vectors(spark, d):
-    """Pairs of given vectors and label centroids as a three-way CP model."""
+    """Pairs of given vectors and label centroids, quantised, as a three-way CP model; pairs of the label itself are masked.
+
+    The mask is a predicate over three modes, so no pair of a label is ever listed.
+    """
     rows = load(spark, d, "embeddings")
     vec = given_vectors(rows, "vec_id", "embedding")
     width = 64
     x = rows.select("label", *[F.col("embedding")[r].cast("double").alias(f"x{r}") for r in range(width)])
     label = x.groupBy(F.col("label").cast("long").alias("idx")).agg(F.array(*[F.avg(f"x{r}") for r in range(width)]).alias("vec"))
-    seen = rows.select(F.col("vec_id").alias("i1"), F.col("vec_id").alias("i2"), F.col("label").cast("long").alias("i3"))
-    scorer = CPScorer([cut(vec), cut(vec), cut(label)], width, "holder")
-    space = TensorSpace([vec.select("idx"), vec.select("idx"), label.select("idx")], seen)
-    return listed(block_topk(space, scorer, K).topk, 3, "double")
+    vec, label = (cut(f) for f in quantised([vec, label], 1000))
+    nodes = rows.select(F.col("vec_id").alias("idx"), F.col("label").cast("long").alias("label"))
+    names = label.select("idx", F.col("idx").alias("label"))
+    none = spark.createDataFrame([], "i1 long, i2 long, i3 long")
+    space = TensorSpace([nodes, nodes, names], none).where_tuple({0: "label", 1: "label", 2: "label"}, lambda a: ~((a[0] == a[2]) & (a[1] == a[2])))
+    return listed(block_topk(space, CPScorer([vec, vec, label], width, "holder"), K).topk)
 
 
 def queries() -> dict:
+    from tuplerank import surroundings, workload_queries  # noqa: F401  (they register theirs)
+
     return {name: fn for name, (fn, _) in REGISTRY.items()}
 
 
 def oracle_sql() -> dict[str, str]:
+    queries()
     return {name: sql for name, (_, sql) in REGISTRY.items() if sql}

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 from math import prod
 
@@ -26,6 +27,8 @@ class TensorSpace:
     observed: DataFrame
     mask: DataFrame | None = None
     names: list[str] = field(default_factory=list)
+    #: Attribute column of each mode that a predicate over several modes reads, and the predicate.
+    tuple_filter: tuple[dict[int, str], Callable] | None = None
 
     def __post_init__(self):
         cols = tuple_columns(self.arity)
@@ -51,6 +54,15 @@ class TensorSpace:
         """Fix one mode to a single entity."""
         return self.where(mode, F.col("idx") == key)
 
+    def where_tuple(self, attributes: dict[int, str], keep: Callable) -> TensorSpace:
+        """Restrict tuples by attributes of several modes, e.g. customer nation = supplier nation.
+
+        ``attributes``: whole-number column of each mode that is read; ``keep`` gets a dict of
+        aligned arrays by mode and returns booleans. Block-wise retrieval applies it between
+        pre-filter and scoring; the other operators refuse such a space.
+        """
+        return replace(self, tuple_filter=(dict(attributes), keep))
+
     def with_mask(self, mask: DataFrame) -> TensorSpace:
         return replace(self, mask=mask)
 

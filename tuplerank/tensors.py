@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tuplerank.operators.ranking import rank_mode
 from tuplerank.sources.tables import load
 from tuplerank.space import TensorSpace, tuple_columns
 
@@ -116,14 +117,19 @@ def baskets(spark: SparkSession, d: str) -> DataFrame:
     )
     names = rows.select("l_orderkey", "p_name").distinct()
     codes = name_codes(spark, d)
-    return names.join(F.broadcast(codes), "p_name").select(F.col("l_orderkey").alias("edge"), "node")
+    return names.join(codes, "p_name").select(F.col("l_orderkey").alias("edge"), "node")
+
+
+def part_baskets(spark: SparkSession, d: str) -> DataFrame:
+    """Hyperedges over parts themselves: (edge, node) = distinct (order, part)."""
+    rows = load(spark, d, "lineitem", ["l_orderkey", "l_partkey"])
+    return rows.select(F.col("l_orderkey").alias("edge"), F.col("l_partkey").alias("node")).dropna().distinct()
 
 
 def name_codes(spark: SparkSession, d: str) -> DataFrame:
-    """(p_name, node): names numbered in order; there are 64 of them."""
-    names = load(spark, d, "part", ["p_name"]).distinct()
-    listed = names.agg(F.sort_array(F.collect_set("p_name")).alias("l"))
-    return listed.select(F.posexplode("l").alias("n", "p_name")).select("p_name", F.col("n").cast("long").alias("node"))
+    """(p_name, node): names numbered in order from 0, by range partitions."""
+    names = load(spark, d, "part", ["p_name"]).distinct().select(F.col("p_name").alias("idx"), F.lit(0.0).alias("g"))
+    return rank_mode(names).select(F.col("idx").alias("p_name"), (F.col("rank") - 1).alias("node"))
 
 
 def space_of(observed: DataFrame, names: list[str] | None = None) -> TensorSpace:

@@ -36,6 +36,8 @@ TASK_PAIRS = 2_000_000
 TASK_BATCHES = 64
 #: Draws of a negative before it is chosen among the unobserved.
 ROUNDS = 4
+#: Published mini-batch sizes.
+BATCH = {"cp": 2048, "net": 256}
 NETS = {c.kind: c for c in (MLPScorer, ConvScorer, AdditiveNetScorer, MaxPoolScorer)}
 KINDS = ("cp", "tucker", "deep_tucker", *NETS)
 
@@ -324,7 +326,7 @@ def train_bpr(
     pairs. The negatives of ``drawn_at_once`` epochs are drawn by one set of jobs.
     """
     spark, cols = train.sparkSession, space.columns
-    batch = batch or (2048 if kind == "cp" else 256)
+    batch = batch or BATCH["cp" if kind == "cp" else "net"]
     modes = space.modes[:1] if shared else space.modes
     size = 3 * 8 * rank * sum(m.select("idx").distinct().count() for m in modes)  # rows and two moments
     if size > MAX_PARAMETER_BYTES:
@@ -364,14 +366,14 @@ def train_bpr(
     return model
 
 
-def select_checkpoint(space: TensorSpace, models: list[Model], valid: DataFrame, k: int, b: int = 200) -> tuple[int, list[float]]:
+def select_checkpoint(space: TensorSpace, models: list[Model], valid: DataFrame, k: int, b: int = 200, mode: str = "anytime") -> tuple[int, list[float]]:
     """Number of the checkpoint with the best precision on the validation tuples (first on ties)."""
     from tuplerank.measures import precision_at_k
     from tuplerank.operators.blockwise import block_topk
 
     got = []
     for m in models:
-        top = block_topk(space, m.scorer(valid.sparkSession), k, b, mode="anytime").topk
+        top = block_topk(space, m.scorer(valid.sparkSession), k, b, mode=mode).topk
         got.append(precision_at_k(top, valid, k, space.columns).first()["p_at_k"])
     return int(np.argmax(got)), got
 

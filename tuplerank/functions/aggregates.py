@@ -39,5 +39,5 @@ def score_pairs(wave: DataFrame, left: DataFrame, right: DataFrame, tau: float)
                 out.append(pd.DataFrame({"i1": np.asarray(x["idx1"])[p], "i2": np.asarray(y["idx2"])[q], "score": s[p, q]}))
         return pd.concat(out) if out else pd.DataFrame({"i1": [], "i2": [], "score": []})
 
-    met = wave.join(right, "j2")
-    return left.groupBy("j1").cogroup(met.groupBy("j1")).applyInPandas(run, "i1 long, i2 long, score double")
+    met = wave.select(F.col("j1").alias("w1"), F.col("j2").alias("w2")).join(right, F.col("w2") == F.col("j2"))
+    return left.groupBy("j1").cogroup(met.groupBy("w1")).applyInPandas(run, "i1 long, i2 long, score double")

@@ -172,8 +172,9 @@ def topk_aggregate(spark, d):
 def cogroup_block_pairs(spark, d):
     """Pairs of the first two modes with a product of at least 1,000, block pairs by cogroup."""
     _, scorer = setting(spark, d, "nbm")
-    packed = [pack_blocks(cut_blocks(rank_mode(squares(scorer.factors, n)), 10), n + 1) for n in (0, 1)]
-    wave = packed[0].select("j1").crossJoin(F.broadcast(packed[1].select("j2")))  # block numbers only
+    packed = [cut(pack_blocks(cut_blocks(rank_mode(squares(scorer.factors, n)), 10), n + 1)) for n in (0, 1)]
+    numbers = [cut(p.select(f"j{n + 1}")) for n, p in enumerate(packed)]
+    wave = cut(numbers[0].crossJoin(F.broadcast(numbers[1])))  # block numbers only
     return score_pairs(wave, *packed, 1000.0)
 
 

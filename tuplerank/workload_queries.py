@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from tuplerank import measures, oracle as O, tensors as T
 from tuplerank.baselines import CoupledTooLarge, couple_modes, mips_topk, potential_only_topk
-from tuplerank.operators import block_topk, rank_mode, survivor_count
+from tuplerank.operators import block_topk, rank_mode, resume, survivor_count
 from tuplerank.operators import hyperedge as H
 from tuplerank.operators.blockwise import rank_modes
 from tuplerank.queries import (
@@ -383,8 +383,9 @@ def w11(spark, d):
     rows = []
     for name, scorer in (("cp", cp), ("mlp", fixed_net("mlp", cp.factors, R))):
         exact = block_topk(space, scorer, K, b=20).topk
-        for alpha in _ALPHAS:
-            r = block_topk(space, scorer, K, b=20, mode="anytime", alpha=alpha, wave=1)
+        r = None
+        for alpha in _ALPHAS:  # a larger one stops later, so each goes on from the one before
+            r = resume(r, "anytime", alpha, wave=1) if r else block_topk(space, scorer, K, b=20, mode="anytime", alpha=alpha, wave=1)
             rows.append((name, alpha, r.blocks_visited, r.evaluated, measures.agreement(r.topk, exact, space.columns).first()["recall"]))
     return spark.createDataFrame(rows, "scorer string, alpha double, blocks long, evaluated long, recall double")
 

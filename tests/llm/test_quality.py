@@ -12,6 +12,8 @@ CASES = {
     "repeat": "one two three four. " * 40, "menu": "Home\nRead more.\n" + GOOD, "boiler": "All rights reserved.\n" + GOOD,
     "dup": GOOD + "\n" + GOOD + "\n" + GOOD, "unicode": "é ü ß\x0b\x1c日本\n" + GOOD, "long": GOOD * 500,
     "mostly bad": "no end\n" * 40 + GOOD, "crlf": GOOD + "\r\n" + GOOD,
+    "menus": "S'inscrire.\nZurück:\nLeer más…\nSobre nosotros\n" + GOOD,
+    "notices": "Conditions d'utilisation ici.\nAlle Rechte vorbehalten.\nSe aplica la política de privacidad.\n" + GOOD,
 }
 
 
@@ -38,7 +40,8 @@ def test_verdicts():
     assert kept["good"] and kept["table"] and kept["menu"] and kept["boiler"] and kept["unicode"]
     assert not any(kept[n] for n in ("null", "empty", "blank", "short", "noise", "shout", "repeat", "mostly bad", "dup"))
     assert quality.judge(CASES["table"])[9] == GOOD
-    assert quality.judge(CASES["menu"])[9] == GOOD
+    for name in ("menu", "menus", "notices"):
+        assert quality.judge(CASES[name])[9] == GOOD, name
     assert quality.judge(None)[9] is None and quality.judge("")[9] == ""
 
 

@@ -7,9 +7,9 @@ fails when one of these holds:
 * punctuation: its last word does not end in closing punctuation
   (``TERMINAL``), or it has two or more ``!`` and at least one for two words;
 * navigation: it has a separator (``SEPARATORS``) for every four words or more,
-  or is one of ``MENU`` after trimming and lower-casing A-Z;
+  or is one of ``MENU`` with one of ``MENU_ENDS``, after trimming and lower-casing A-Z;
 * symbols: it has three or more of ``[#*$%&|<>]`` and one for four words or more;
-* boilerplate: lower-cased (A-Z) it contains one of ``BOILERPLATE``.
+* boilerplate: lower-cased (A-Z) it contains one of ``BOILERPLATE``. Both lists are English, French, German, Spanish.
 
 A document is rejected when its base counts fail (fewer than 50 words, or more
 than half its words lie in repeated 3-word windows) or when the failed lines hold
@@ -31,12 +31,26 @@ SEPARATORS = "|•·»›>"
 MENU = (
     "home", "menu", "login", "log in", "sign in", "sign up", "register", "search",
     "next", "previous", "back to top", "read more", "share", "skip to content",
-    "site map", "sitemap", "contact us", "about us.", "read more.", "next page.",
+    "site map", "sitemap", "contact us", "about us", "next page",
+    "accueil", "connexion", "se connecter", "s'inscrire", "rechercher", "suivant", "précédent",
+    "haut de page", "lire la suite", "partager", "aller au contenu", "plan du site", "contactez-nous", "page suivante",
+    "startseite", "anmelden", "registrieren", "suche", "weiter", "zurück", "nach oben", "weiterlesen",
+    "teilen", "zum inhalt springen", "seitenübersicht", "kontakt", "nächste seite",
+    "inicio", "menú", "iniciar sesión", "registrarse", "buscar", "siguiente", "anterior", "volver arriba",
+    "leer más", "compartir", "ir al contenido", "mapa del sitio", "contacto", "sobre nosotros", "página siguiente",
 )
+#: What may follow a menu entry on its line.
+MENU_ENDS = ("", ".", ":", "…")
 BOILERPLATE = (
     "lorem ipsum", "enable javascript", "javascript is disabled", "cookie policy",
     "we use cookies", "privacy policy", "terms of service", "terms of use",
     "subscribe to our newsletter", "all rights reserved",
+    "activer javascript", "nous utilisons des cookies", "politique de cookies", "politique de confidentialité",
+    "conditions d'utilisation", "abonnez-vous à notre newsletter", "tous droits réservés",
+    "javascript aktivieren", "wir verwenden cookies", "cookie-richtlinie", "datenschutzerklärung",
+    "nutzungsbedingungen", "abonnieren sie unseren newsletter", "alle rechte vorbehalten",
+    "habilite javascript", "utilizamos cookies", "política de cookies", "política de privacidad",
+    "condiciones de uso", "suscríbase a nuestro boletín", "todos los derechos reservados",
 )
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS = 50
@@ -44,7 +58,7 @@ MAX_REPEAT_PERCENT = 50
 MAX_LOSS_PERCENT = 50
 
 _BOILER = re.compile("|".join(map(re.escape, BOILERPLATE)).encode())
-_MENU = frozenset(m.encode() for m in MENU)
+_MENU = {(m + e).encode() for m in MENU for e in MENU_ENDS}
 _NO_SYMBOL = bytes(set(range(256)) - set(SYMBOLS.encode()))
 _TERMINAL = tuple(c.encode() for c in TERMINAL)
 _SEPARATORS = [c.encode() for c in SEPARATORS]
@@ -208,4 +222,12 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words,
        (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AS base_failed,
        NOT (n_words < 50 OR 100 * n_repeat_words > 50 * n_words) AND 100 * lost <= 50 * word_chars AS kept
 FROM f
-""".replace("{menu}", ", ".join(f"'{m}'" for m in MENU)).replace("{boiler}", "|".join(BOILERPLATE))
+"""
+
+
+def _quoted(texts) -> list[str]:
+    return [t.replace("'", "''") for t in texts]
+
+
+ORACLE_SQL = ORACLE_SQL.replace("{menu}", ", ".join(f"'{m}{e}'" for m in _quoted(MENU) for e in MENU_ENDS))
+ORACLE_SQL = ORACLE_SQL.replace("{boiler}", "|".join(_quoted(BOILERPLATE)))

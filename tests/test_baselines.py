@@ -29,10 +29,11 @@ def test_quantised_recall(case):
 
 def test_registered_quantised_recall(spark, sf):
     """Settings of the registered query, against the flat list of the same table."""
-    from tuplerank.queries import mips_flat, mips_quantised
+    from tuplerank.queries import mips_flat, mips_quantised, quantised_list
 
-    got, want = ({tuple(r)[1:4] for r in q(spark, sf).collect()} for q in (mips_quantised, mips_flat))
+    got, want = ({tuple(r[f"i{m}"] for m in (1, 2, 3)) for r in q(spark, sf).collect()} for q in (quantised_list, mips_flat))
     assert len(want) == 100 and len(got & want) >= 95
+    assert [tuple(r) for r in mips_quantised(spark, sf).collect()] == [(0.9, True, 100)]
 
 
 def test_kronecker_coupling(spark):

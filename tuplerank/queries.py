@@ -666,7 +666,13 @@ def _recalled(spark, found: DataFrame, exact: DataFrame) -> DataFrame:
 def mips_quantised(spark, d):
     """The quantised method and whether its recall of the exhaustive one is at least .9."""
     space, scorer = setting(spark, d, "cbm")
-    return _recalled(spark, cut(mips_topk(space, scorer, K, "quantised")), mips_topk(space, scorer, K, "flat"))
+    return _recalled(spark, quantised_list(spark, d), mips_topk(space, scorer, K, "flat"))
+
+
+def quantised_list(spark, d) -> DataFrame:
+    """The list that ``mips_quantised`` judges, with its settings."""
+    space, scorer = setting(spark, d, "cbm")
+    return cut(mips_topk(space, scorer, K, "quantised"))
 
 
 def _net_sql(kind: str) -> str:

@@ -112,3 +112,22 @@ def test_query(spark, sf, name):
     root = naive_classes(prints)
     want = sorted((d, f"{p:016x}", docs[r][0]) for (d, _), p, r in zip(docs, prints, root))
     assert sorted(map(tuple, op5_simhash(spark, sf).collect())) == want
+
+
+def test_long_chain_needs_few_plans(spark, monkeypatch):
+    """A chain of 3,000 nodes: every round's plans stay with the driver, so their number must not grow with the diameter."""
+    from tuplerank.llm import components as C
+
+    rng = np.random.default_rng(3)
+    name = np.sort(rng.choice(1 << 40, 3000, replace=False)).astype(np.int64)
+    way = rng.permutation(name)
+    edges = spark.createDataFrame([(int(min(x, y)), int(max(x, y))) for x, y in zip(way, way[1:])], "a long, b long")
+    rounds, before = [], C._small_star
+    monkeypatch.setattr(C, "_small_star", lambda e: rounds.append(1) or before(e))
+    got = C.components(edges.coalesce(1)).collect()
+    assert {r["node"] for r in got} == {int(x) for x in name} and {r["root"] for r in got} == {int(name[0])}
+    assert len(rounds) == 2
+    # runs of a few edges leave the rest to the rounds
+    monkeypatch.setattr(C, "RUN", 7)
+    got = C.components(edges.repartition(5)).collect()
+    assert {r["node"] for r in got} == {int(x) for x in name} and {r["root"] for r in got} == {int(name[0])}

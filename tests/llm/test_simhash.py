@@ -3,6 +3,7 @@ import random
 import numpy as np
 import pytest
 import xxhash
+from pyspark.sql import functions as F
 
 from tuplerank.llm import simhash
 from tuplerank.llm.components import components
@@ -131,3 +132,10 @@ def test_long_chain_needs_few_plans(spark, monkeypatch):
     monkeypatch.setattr(C, "RUN", 7)
     got = C.components(edges.repartition(5)).collect()
     assert {r["node"] for r in got} == {int(x) for x in name} and {r["root"] for r in got} == {int(name[0])}
+
+
+def test_exploded_links_are_not_broadcast(spark, tmp_path):
+    path = str(tmp_path / "prints")
+    spark.range(1000).select(F.xxhash64("id").alias("fp")).write.parquet(path)
+    found = simhash.linked(spark.read.parquet(path))  # Spark takes its 68 words a row to be no larger than the file
+    assert "BroadcastExchange" not in found._jdf.queryExecution().executedPlan().toString()

@@ -113,8 +113,9 @@ def linked(prints: DataFrame) -> DataFrame:
         third = F.when(
             F.col("start") == i, _diff("a", "b", i + 1) + _diff("a", "b", i + 2) <= 2
         ).otherwise(third)
+    # neither side may be broadcast: Spark takes an exploded table to be as large as it was before
     return (
-        stored.join(probes, ["start", "word"])
+        stored.join(probes.hint("merge"), ["start", "word"])
         .where("a < b")
         .where(third)
         .where("bit_count(a ^ b) <= 3")

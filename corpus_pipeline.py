@@ -69,7 +69,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     rows = found.where("doc_id is not null").groupBy(F.col("doc_id").alias("id")).agg(F.count("*").alias("n"))
     chosen = cut(chosen.join(rows, "id", "left"))  # ids repeat here only if they repeat in docs
     packed = docs.select(F.col("doc_id").alias("id"), F.struct("*").alias("row"))
-    single = packed.join(chosen.where("n = 1").select("id"), "id").select("row.*")
+    # these ids are unique; a semi join never broadcasts the texts, whose size in memory Spark takes from packed files
+    single = packed.join(chosen.where("n = 1").select("id"), "id", "left_semi").select("row.*")
     # rows that their id does not tell apart: their fingerprints do, or else their texts
     shared = chosen.where("unnamed or n > 1")
     several = packed.join(shared.where("n > 1").select("id").distinct(), "id", "left_semi")

@@ -109,3 +109,12 @@ def test_language_stage_rejects_what_no_tree_has_learned(spark, sf):
     ids = {r["doc_id"] for r in kept.select("doc_id").collect()}
     assert not {i for i in ids if i >= 10**9}
     assert len(ids) == docs.where("text rlike '[A-Za-z]'").select("doc_id").distinct().count()
+
+
+def test_texts_are_not_broadcast(spark, tmp_path):
+    path = str(tmp_path / "docs")
+    rows = [(i, "".join(f"w{i * j} " for j in range(90)), "en", "s", 0) for i in range(50)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(path)
+    found = cp.near_duplicates(spark, spark.read.parquet(path), "")
+    assert "BuildLeft" not in found._jdf.queryExecution().executedPlan().toString()
+    assert found.count() == len(found.select("doc_id").distinct().collect()) > 1
